@@ -32,6 +32,31 @@ def op3_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.round_trip(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op4_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import embedding_dedup
+
+    return embedding_dedup.near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
+def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import warc
+
+    return warc.round_trip(table(spark, sf_dir, "pages"))
+
+
+OP5_SQL = r"""
+WITH p AS (SELECT page_id, coalesce(html, '') AS b FROM pages),
+q AS (SELECT page_id, octet_length(encode(b))::BIGINT AS payload_bytes, sha1(b) AS h FROM p),
+g AS (SELECT *, max(page_id) OVER (PARTITION BY h, payload_bytes) AS lead FROM q)
+SELECT page_id, payload_bytes,
+  array_to_string(list_transform(range(32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567',
+    1 + CAST((('0x' || substr(h, 1 + 5 * CAST(i // 4 AS INT), 5))::BIGINT >> CAST(15 - 5 * (i % 4) AS INT)) & 31 AS INT), 1)), '') AS payload_digest,
+  CASE WHEN page_id = lead THEN 'response' ELSE 'revisit' END AS record_type,
+  CASE WHEN page_id <> lead THEN lead END AS refers_to
+FROM g
+"""
+
+
 def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import mixing
 
@@ -75,9 +100,11 @@ def queries() -> dict:
         "op1_url_filter": op1_url_filter,
         "op2_toxicity": op2_toxicity,
         "op3_media": op3_media,
+        "op4_embedding_dedup": op4_embedding_dedup,
+        "op5_warc": op5_warc,
         "op10_mixing": op10_mixing,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_mixing": OP10_SQL}
+    return {"op5_warc": OP5_SQL, "op10_mixing": OP10_SQL}

@@ -107,6 +107,13 @@ class UrlModel:
             out[f"rate_{name}"] = F.coalesce(F.try_element_at(F.create_map(*pairs), key), F.lit(self.base_rate))
         return out
 
+    def used(self) -> list[str]:
+        """The features that the trees look at."""
+        def names(node):
+            return {node[0]} | names(node[2]) | names(node[3]) if isinstance(node, tuple) else set()
+
+        return sorted(set().union(*map(names, self.trees)))
+
     def log_odds(self, features: dict[str, Column]) -> Column:
         def walk(node) -> Column:
             if not isinstance(node, tuple):
@@ -121,7 +128,7 @@ class UrlModel:
 
 
 def fit(
-    labelled: DataFrame, url: str = "url", label: str = "label", trees: int = 8, depth: int = 3, bins: int = 16,
+    labelled: DataFrame, url: str = "url", label: str = "label", trees: int = 6, depth: int = 3, bins: int = 16,
     rate: float = 0.5, sample_rows: int = 200_000, suffixes_kept: int = 200, l2: float = 1.0, least_rows: int = 10,
 ) -> UrlModel:
     """Fit on rows (url, label 0/1). Suffix statistics count all labelled rows; of each kind the suffixes_kept most
@@ -220,11 +227,14 @@ def judge(pages: DataFrame, model: UrlModel, url: str = "url", rules=RULES, bloc
     host, path = split_url(F.col(url))
     # the rows that a rule decides and those that the model decides go through the same narrow projection
     out = pages.withColumns({"host": host, "path": path})
+    features = model.feature_columns(F.col(url), F.col("host"), F.col("path"))
+    used = model.used()
+    out = out.withColumns({f"_u_f_{k}": features[k] for k in used})  # each once, before the trees ask for them
     rule, verdict = apply_rules(F.col("host"), F.col("path"), rules)
-    odds = model.log_odds(model.feature_columns(F.col(url), F.col("host"), F.col("path")))
+    odds = model.log_odds({k: F.col(f"_u_f_{k}") for k in used})
     out = out.withColumns({"rule": rule, "score": F.lit(1.0) / (F.lit(1.0) + F.exp(-odds)), "_u_ruled": verdict})
     by_model = F.when(F.col("score") >= block_at, F.lit("block")).otherwise(F.lit("allow"))
-    return out.withColumn("verdict", F.coalesce(F.col("_u_ruled"), by_model)).drop("_u_ruled")
+    return out.withColumn("verdict", F.coalesce(F.col("_u_ruled"), by_model)).drop("_u_ruled", *[f"_u_f_{k}" for k in used])
 
 
 def labelled_by_rules(pages: DataFrame, url: str = "url", rules=RULES) -> DataFrame:
