@@ -44,6 +44,30 @@ def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(table(spark, sf_dir, "pages"))
 
 
+def op6_katz(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import katz
+
+    return katz.score(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
+def op7_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import dac, tokens
+
+    return dac.round_trip(table(spark, sf_dir, "documents").select("doc_id", "text"), tokens.word_bpe())
+
+
+def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import packing, tokens
+
+    return packing.pack(table(spark, sf_dir, "documents").select("doc_id", "text"), tokens.word_bpe())
+
+
+def op9_minhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import minhash_dedup
+
+    return minhash_dedup.near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 OP5_SQL = r"""
 WITH p AS (SELECT page_id, coalesce(html, '') AS b FROM pages),
 q AS (SELECT page_id, octet_length(encode(b))::BIGINT AS payload_bytes, sha1(b) AS h FROM p),
@@ -102,6 +126,10 @@ def queries() -> dict:
         "op3_media": op3_media,
         "op4_embedding_dedup": op4_embedding_dedup,
         "op5_warc": op5_warc,
+        "op6_katz": op6_katz,
+        "op7_token_files": op7_token_files,
+        "op8_packing": op8_packing,
+        "op9_minhash_dedup": op9_minhash_dedup,
         "op10_mixing": op10_mixing,
     }
 
