@@ -42,6 +42,19 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def small_batches(spark: SparkSession, size: int = 8 << 20) -> None:
+    """Bounds the bytes of an Arrow batch, so that long texts and large binary values come few at a time."""
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", size)
+
+
+def release(spark: SparkSession) -> None:
+    """Lets Spark drop the shuffle files of finished steps, whose results lie in the shared folder."""
+    import gc
+
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def partitions(spark: SparkSession) -> int:
     """How many parts a shuffle has: the session's setting, which grows with the cluster and the input."""
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions", "200")))

@@ -15,7 +15,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import partitions, shared_dir, texts
+from .common import partitions, shared_dir, small_batches, texts
 
 MAGIC = b"DAC1"
 STRETCH = 512
@@ -143,6 +143,7 @@ def write(docs: DataFrame, folder: str, path: str, key: str = "doc_id", text: st
     import pyarrow as pa
 
     n = partitions(docs.sparkSession)
+    small_batches(docs.sparkSession)
     ordered = docs.select(F.col(key).cast("long").alias("k"), F.col(text).alias("t")).repartitionByRange(n, "k").sortWithinPartitions("k", "t")
 
     def run(batches):

@@ -21,7 +21,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, materialise, mix64, partitions, unit
+from .common import components, materialise, mix64, partitions
 
 BLOCK = 512
 

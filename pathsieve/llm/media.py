@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import jpeg
-from .common import texts
+from .common import small_batches, texts
 
 BLOCK = 64
 
@@ -52,6 +52,7 @@ def round_trip(docs: DataFrame, key: str = "doc_id", text: str = "text") -> Data
     """
     import pyarrow as pa
 
+    small_batches(docs.sparkSession)
     kind = docs.schema[key].dataType.simpleString()
 
     def one(raw: bytes) -> tuple:

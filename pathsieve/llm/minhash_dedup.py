@@ -27,7 +27,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Ids, components, materialise, mix64, partitions, texts, unit
+from .common import Ids, components, materialise, mix64, partitions, small_batches, texts, unit
 
 BANDS = 24
 ROWS = 5
@@ -138,6 +138,7 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", si
 
     spark = docs.sparkSession
     k = bands * rows
+    small_batches(spark)
     base = docs.select(F.col(key).cast("long").alias("id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     print_of = F.unhex(F.sha2(F.col("text").cast("binary"), 256))
     members = materialise(base.select("id", print_of.alias("print")), "text-prints")

@@ -18,7 +18,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Ids, materialise, partitions, texts
+from .common import Ids, materialise, partitions, small_batches, texts
 
 LENGTH = 2048
 DIMENSIONS = 3
@@ -88,6 +88,7 @@ def pack(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text", le
 
     spark = docs.sparkSession
     n = partitions(spark)
+    small_batches(spark)
 
     def encode(batches):
         from .tokens import Encoder
