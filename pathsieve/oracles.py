@@ -22,8 +22,12 @@ class Sql:
         self.stages = list(stages)
 
     def add(self, *stages: tuple[str, str]) -> "Sql":
-        known = {n for n, _ in self.stages}
-        return Sql(*self.stages, *[x for x in stages if x[0] not in known])
+        known, new = {n for n, _ in self.stages}, []
+        for x in stages:
+            if x[0] not in known:
+                known.add(x[0])
+                new.append(x)
+        return Sql(*self.stages, *new)
 
     def select(self, final: str) -> str:
         return "WITH " + ",\n".join(f"{n} AS ({b})" for n, b in self.stages) + "\n" + final
@@ -65,11 +69,11 @@ def resampled(name: str, d: int) -> Sql:
 def curve(name: str, g: int) -> tuple[list[tuple[str, str]], str]:
     """(stages that lead from `at`(.., c, r) to `named`(.., cell), ..)."""
     if name == "raster":
-        return [("sm", f"SELECT oid, step, x, y, CAST(r * {g} + c AS BIGINT) AS cell FROM at")], "sm"
+        return [("sm", f"SELECT oid, step, x, y, CAST(r * {g} + c AS BIGINT) AS cell FROM spots")], "sm"
     if name == "morton":
         bits = " + ".join(f"((c >> {i}) & 1) * {1 << 2 * i} + ((r >> {i}) & 1) * {2 << 2 * i}" for i in range(g.bit_length() - 1))
-        return [("sm", f"SELECT oid, step, x, y, CAST({bits} AS BIGINT) AS cell FROM at")], "sm"
-    stages, before = [("h0", "SELECT *, c AS hx, r AS hy, CAST(0 AS BIGINT) AS d FROM at")], "h0"
+        return [("sm", f"SELECT oid, step, x, y, CAST({bits} AS BIGINT) AS cell FROM spots")], "sm"
+    stages, before = [("h0", "SELECT *, c AS hx, r AS hy, CAST(0 AS BIGINT) AS d FROM spots")], "h0"
     s, i = g // 2, 0
     while s:
         rx, ry = f"((hx & {s}) // {s})", f"((hy & {s}) // {s})"
@@ -79,7 +83,7 @@ def curve(name: str, g: int) -> tuple[list[tuple[str, str]], str]:
 
 
 def sampled(name: str = "A", d: int = 6 * HOUR, g: int = 32, by: str = "raster") -> Sql:
-    base = resampled(name, d).add(("at", f"SELECT *, least({g - 1}, x * {g} // {SIDE}) AS c, least({g - 1}, y * {g} // {SIDE}) AS r FROM places"))
+    base = resampled(name, d).add(("spots", f"SELECT *, least({g - 1}, x * {g} // {SIDE}) AS c, least({g - 1}, y * {g} // {SIDE}) AS r FROM places"))
     return base.add(*curve(by, g)[0]).add(("train", "SELECT * FROM sm WHERE oid % 5 < 4"), ("test", "SELECT * FROM sm WHERE oid % 5 = 4"))
 
 
@@ -170,7 +174,7 @@ def velocity(g: int = 32) -> list[tuple[str, str]]:
 def travel_times(lag: int) -> list[tuple[str, str]]:
     return [
         ("arrive", "SELECT oid, step AS j, cell AS cell_to FROM (SELECT *, lag(cell) OVER w AS pc, lag(step) OVER w AS ps FROM train WINDOW w AS (PARTITION BY oid ORDER BY step)) WHERE ps = step - 1 AND pc <> cell"),
-        ("left_", f"SELECT a.oid, j, cell_to, t.cell AS cell_from, j - max(t.step) AS steps FROM arrive a JOIN train t ON t.oid = a.oid AND t.step BETWEEN j - {lag} AND j - 1 WHERE t.cell <> cell_to GROUP BY ALL"),
+        ("left_", f"SELECT a.oid, j, cell_to, t.cell AS cell_from, j - max(t.step) AS steps FROM arrive a JOIN train t ON t.oid = a.oid AND t.step BETWEEN j - {lag} AND j - 1 WHERE t.cell <> cell_to GROUP BY a.oid, j, cell_to, t.cell"),
         ("times", "SELECT cell_from, cell_to, avg(steps) AS mean_steps, count(*) AS n FROM left_ GROUP BY ALL"),
     ]
 
