@@ -411,6 +411,35 @@ def _answers(spark, d):
 entry("predictive_range", _vs.select(f"SELECT query_id, oid FROM (SELECT query_id, oid, {_inside} FROM (SELECT query_id, oid, x0 + n * (x0 - x1) AS px, y0 + n * (y0 - y1) AS py, x_lo, x_hi, y_lo, y_hi FROM cand JOIN q USING (query_id) JOIN p0 USING (query_id, oid) JOIN p1 USING (query_id, oid))) WHERE prob >= 0.5"))(_answers)
 
 
+# ---- streams over the events table, run to the end of what has arrived
+
+
+def _arrived(spark, d):
+    from .lineage import shared_path
+    from .streaming import standing
+
+    path = shared_path(spark, "arrivals")
+    standing.slices(tables.table(spark, d, "events"), path, 4)
+    return standing.source(spark, path)
+
+
+_CLOSED = "epoch_us((SELECT max(ts) FROM events)) - 43200000000"
+
+
+@entry("stream_phase_counts", f"SELECT phase_us, event_type, n FROM (SELECT epoch_us(ts) // {A6} * {A6} AS phase_us, event_type, count(*) AS n FROM events GROUP BY ALL) WHERE phase_us + {A6} <= {_CLOSED}")
+def _stream_phases(spark, d):
+    from .streaming import standing
+
+    return standing.run_to_end(standing.phase_counts(standing.deduplicated(_arrived(spark, d))), "phase_us bigint, event_type string, n bigint")
+
+
+@entry("stream_store", o.resampled("A", A6).select(f"SELECT oid, step, x, y FROM places WHERE step * {A6} < (SELECT max(us) FROM rec r WHERE r.oid = places.oid AND us <= {_CLOSED} // 1000 * 1000)"))
+def _stream_store(spark, d):
+    from .streaming import standing
+
+    return standing.run_to_end(standing.store(_arrived(spark, d), A6), standing.SAMPLES)
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = Setting(spark, sf_dir)
     return scores_rounded(e.score(e.candidates(1)))
