@@ -35,8 +35,6 @@ class Encoder:
         return _shared[name]
 
     def learn(self, chunks: set[bytes]) -> None:
-        if len(self.known) + len(chunks) > self.most:
-            self.known.clear()
         new = list(chunks)
         for at in range(0, len(new), 4096):
             part = new[at : at + 4096]
@@ -55,10 +53,10 @@ class Encoder:
             for at in range(0, len(words), 100_000):
                 part = words[at : at + 100_000]
                 if missing := {w for w in part if w not in known}:
-                    before = len(known)
+                    if len(known) + len(missing) > self.most:
+                        known.clear()
+                        missing = set(part)
                     self.learn(missing)
-                    if len(known) < before + len(missing):  # forgotten: the known ones of this piece too
-                        self.learn({w for w in part if w not in known})
                 out.append(b"".join([known[w] for w in part]))
             return np.frombuffer(b"".join(out) + self.end, self.kind)
 
