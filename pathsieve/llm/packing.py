@@ -1,7 +1,7 @@
 """Packing in space-filling-curve order.
 
-A document's words are hashed to random signs along a few directions; the sums, scaled by the length of the word
-counts, are its place, which a Hilbert curve maps to one key. Documents are range-sorted by key, so each task holds a
+A document's token ids are hashed to random signs along a few directions; the sums, scaled by the length of the counts,
+are its place, which a Hilbert curve maps to one key. Documents are range-sorted by key, so each task holds a
 stretch of the curve, and laid one after another into sequences, cut where a sequence is full: neighbours on the curve
 share sequences, and only the last sequence of a stretch stays open. These ends, at most one sequence a task, are laid
 one after another in a second pass in the same order, so that all but one sequence are full.
@@ -18,7 +18,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Ids, materialise, partitions, small_batches, texts
+from .common import materialise, mix64, partitions, small_batches, texts
 
 LENGTH = 2048
 DIMENSIONS = 3
@@ -53,12 +53,12 @@ def hilbert_key(cells: np.ndarray, bits: int) -> np.ndarray:
     return key
 
 
-def place(word_ids: np.ndarray, dimensions: int = DIMENSIONS, bits: int = BITS) -> np.ndarray:
-    """Cell of a document by the signs that the low bits of its words' hashes give; the origin for no words."""
-    if not len(word_ids):
+def place(ids: np.ndarray, dimensions: int = DIMENSIONS, bits: int = BITS) -> np.ndarray:
+    """Cell of a document by the signs that the low bits of its ids' hashes give; the origin for no ids."""
+    if not len(ids):
         return np.zeros(dimensions, np.int64)
-    kinds, counts = np.unique(word_ids, return_counts=True)
-    signs = 1.0 - 2.0 * (kinds[:, None] >> np.arange(dimensions, dtype=np.uint64) & np.uint64(1)).astype(np.float64)
+    kinds, counts = np.unique(ids, return_counts=True)
+    signs = 1.0 - 2.0 * (mix64(kinds)[:, None] >> np.arange(dimensions, dtype=np.uint64) & np.uint64(1)).astype(np.float64)
     v = counts @ signs / np.sqrt((counts.astype(np.float64) ** 2).sum())
     # a logistic curve spreads what is about normal evenly over the cells
     return np.clip((1 / (1 + np.exp(-1.702 * v)) * (1 << bits)).astype(np.int64), 0, (1 << bits) - 1)
@@ -93,12 +93,13 @@ def pack(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text", le
     def encode(batches):
         from .tokens import Encoder
 
-        encoder, ids = Encoder.shared(path), Ids(400_000)
+        encoder = Encoder.shared(path)
         for b in batches:
             cells, blobs = [], []
             for t in texts(b.column(1)):
-                cells.append(place(ids.of(t.lower().split())))
-                blobs.append(encoder.encode(t).astype("<u4" if encoder.kind.itemsize == 4 else "<u2").tobytes())
+                ids = encoder.encode(t)
+                cells.append(place(ids[:-1]))
+                blobs.append(ids.tobytes())
             curve = hilbert_key(np.array(cells).reshape(-1, DIMENSIONS), BITS)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(curve, pa.int64()), pa.array([encoder.kind.itemsize] * len(blobs), pa.int32()), pa.array(blobs, pa.binary())], ["k", "curve", "size", "ids"])
 
