@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 #: Words are runs of anything but these ASCII white-space bytes (0x20, 0x09-0x0D); bytes.split() cuts at just these.
 WORD = r"[^\x20\x09-\x0D]+"
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 _own_dir: dict[str, str] = {}
 
 
@@ -35,10 +36,18 @@ def shared_dir(spark: SparkSession, label: str) -> str:
 
 
 def materialise(df: DataFrame, label: str) -> DataFrame:
-    """Write to the shared folder and read again: cuts the lineage and outlives lost executors."""
+    """Write to the shared folder and read again: cuts the lineage and outlives lost executors.
+
+    The shuffle files of the write go when it is done: nothing reads them again.
+    """
     spark = df.sparkSession
     path = shared_dir(spark, label)
-    df.write.parquet(path)
+    before = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -47,14 +56,6 @@ def small_batches(spark: SparkSession, size: int = 8 << 20) -> None:
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", size)
 
 
-def release(spark: SparkSession) -> None:
-    """Lets Spark drop the shuffle files of finished steps, whose results lie in the shared folder."""
-    import gc
-
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-
-
 def partitions(spark: SparkSession) -> int:
     """How many parts a shuffle has: the session's setting, which grows with the cluster and the input."""
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions", "200")))

@@ -25,10 +25,10 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, mix64, partitions, remainder, texts
+from .common import materialise, mix64, partitions, remainder, small_batches, texts
 
 MOST_DISCOUNTED = 5
-BLOCK_TOKENS = 3_000_000
+BLOCK_TOKENS = 1_500_000
 FIELDS = ["level", "part", "block", "d0", "d1", "d2", "d3", "d4"]
 DDL = "level int, part int, block bigint, d0 binary, d1 binary, d2 binary, d3 binary, d4 binary"
 END, START = np.uint64(0x1F83D9ABFB41BD6B), np.uint64(0x5BE0CD19137E2179)
@@ -45,6 +45,12 @@ def unplanes(data: bytes, kind: str) -> np.ndarray:
     return np.ascontiguousarray(np.frombuffer(data, np.uint8).reshape(size, -1).T).view(kind).ravel()
 
 
+def _several(data: bytes) -> np.ndarray:
+    """(MOST_DISCOUNTED + 1, n) numbers, each row's planes after the other's."""
+    size = len(data) // (MOST_DISCOUNTED + 1)
+    return np.stack([unplanes(data[i * size : (i + 1) * size], "<u4") for i in range(MOST_DISCOUNTED + 1)])
+
+
 def _packed(a: np.ndarray) -> bytes:
     import zstandard
 
@@ -157,13 +163,13 @@ def tokenised(docs: DataFrame, key: str, text: str, modulus: int, held_out: int,
 def pieces(level: int, number: int, keys: np.ndarray, values: list[np.ndarray], parts: int):
     """Rows that send keys and values to the ranges of the hash; keys are sorted first."""
     order = np.argsort(keys, kind="stable")
-    keys, values = keys[order], [v[order] for v in values]
+    keys, values = keys[order], [v[..., order] for v in values]
     part = ((keys >> np.uint64(32)) * np.uint64(parts)) >> np.uint64(32)
     edge = np.searchsorted(part, np.arange(parts + 1, dtype=np.uint64))
     for p in range(parts):
         a, b = edge[p], edge[p + 1]
         if a < b:
-            yield (level, p, number, planes(np.diff(keys[a:b], prepend=np.uint64(0))), *[planes(v[a:b]) for v in values])
+            yield (level, p, number, planes(np.diff(keys[a:b], prepend=np.uint64(0))), *[b"".join(planes(x) for x in v[..., a:b].reshape(-1, b - a)) if v.ndim > 1 else planes(v[a:b]) for v in values])
 
 
 def _merged(rows: list[tuple]):
@@ -194,16 +200,24 @@ def _sum_counts(table):
     return pa.Table.from_batches([_batch([*out, (rows[0][0], rows[0][1], SUMMARY, summary.tobytes())])])
 
 
-def _sum_contexts(table):
-    """A range's contexts: how often each was seen, how its n-grams' counts are spread, and the lower-order mass."""
+def _sum_contexts(model: "Model"):
+    """A range's contexts: how often each was seen and how its n-grams' counts are spread make divisor and backoff weight."""
     import pyarrow as pa
 
-    rows = _rows(table)
-    edge, at, n = _merged(rows)
-    spread = [np.bincount(at, weights=np.concatenate([unplanes(r[4 + i], k) for r in rows]).astype(np.float64), minlength=n) for i, k in enumerate(("<u4", "<f8", "<f8"))]
-    seen, discounted, lower = spread
-    out = [(r[0], r[1], r[2], planes(seen[at[a:b]].astype("<u4")), planes(discounted[at[a:b]]), planes(lower[at[a:b]])) for r, a, b in zip(rows, edge[:-1], edge[1:], strict=True)]
-    return pa.Table.from_batches([_batch(out)])
+    def run(table):
+        rows = _rows(table)
+        edge, at, n = _merged(rows)
+        d = model.d[-rows[0][0]]
+        spread = np.concatenate([_several(r[4]) for r in rows], axis=1)
+        add = lambda w: np.bincount(at, weights=w, minlength=n)
+        kinds, rest = [add(spread[r - 1]) for r in range(1, MOST_DISCOUNTED + 1)], add(spread[-1])
+        seen = sum(r * k for r, k in enumerate(kinds, 1)) + rest
+        discounted = sum(d[r] * r * k for r, k in enumerate(kinds, 1)) + rest
+        divisor, back = model.weights(seen, discounted, add(np.concatenate([unplanes(r[5], "<f8") for r in rows])))
+        out = [(r[0], r[1], r[2], planes(divisor[at[a:b]].astype("<u4")), planes(back[at[a:b]])) for r, a, b in zip(rows, edge[:-1], edge[1:], strict=True)]
+        return pa.Table.from_batches([_batch(out)])
+
+    return run
 
 
 def _returned(rows: list[tuple], level: int, keys: np.ndarray, fields: list[tuple[int, str]]) -> list[np.ndarray]:
@@ -272,9 +286,8 @@ def _probabilities(block: Block, rows: list[tuple], levels: list[Level], model:
         level = levels[n - 1]
         c = _returned(rows, n, level.hashes, [(0, "<u4")])[0].astype(np.int64)
         used = np.unique(level.context)
-        seen, discounted, lower = _returned(rows, -n, level.context_hashes[used], [(0, "<u4"), (1, "<f8"), (2, "<f8")])
         divisor, back = np.ones(len(level.context_hashes)), np.ones(len(level.context_hashes))
-        divisor[used], back[used] = model.weights(seen.astype(np.float64), discounted, lower)
+        divisor[used], back[used] = _returned(rows, -n, level.context_hashes[used], [(0, "<u4"), (1, "<f8")])
         p = np.where(c > 0, model.kept(n, c) / divisor[level.context], back[level.context] * p[level.lower])
         counts.append(c)
     return p, counts
@@ -287,6 +300,7 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", order: int =
 
     spark = docs.sparkSession
     parts = partitions(spark)
+    small_batches(spark)
     corpus = tokenised(docs, key, text, modulus, held_out, block_tokens)
 
     def counted(batches):
@@ -316,17 +330,20 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", order: int =
             c, own = _returned(rows, n, level.hashes, [(0, "<u4"), (1, "bits")])
             c, own = c.astype(np.int64), own.astype(bool)
             size = len(level.context_hashes)
-            at = level.context[own]
-            sums = [np.bincount(at, weights=w, minlength=size) for w in (c[own], model.kept(n, c[own]), lower[own])]
+            context, c, p = level.context[own], c[own], lower[own]
+            spread = [np.bincount(context[c == r], minlength=size) for r in range(1, MOST_DISCOUNTED + 1)]
+            large = c > MOST_DISCOUNTED
+            spread.append(np.bincount(context[large], weights=c[large], minlength=size))
             used = np.unique(level.context)
-            out = [_batch([x]) for x in pieces(-n, rows[0][2], level.context_hashes[used], [sums[0][used].astype("<u4"), sums[1][used], sums[2][used]], parts)]
+            sums = np.stack(spread)[:, used].astype("<u4")
+            out = [_batch([x]) for x in pieces(-n, rows[0][2], level.context_hashes[used], [sums, np.bincount(context, weights=p, minlength=size)[used]], parts)]
             return pa.Table.from_batches(out, schema=_batch([]).schema)
 
         return contexts
 
     for n in range(2, order + 1):
         sent = corpus.unionByName(back.where(F.col("level") <= n)).groupBy("block").applyInArrow(context_sums(n), DDL)
-        back = back.unionByName(materialise(sent.groupBy("level", "part").applyInArrow(_sum_contexts, DDL), "context-weights"))
+        back = back.unionByName(materialise(sent.groupBy("level", "part").applyInArrow(_sum_contexts(model), DDL), "context-weights"))
 
     half = 0.5
     train_tokens, kinds = model.tokens[1], model.kinds[1]
