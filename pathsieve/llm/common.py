@@ -132,7 +132,9 @@ def components(edges: DataFrame, label: str = "components", most_rounds: int = 6
         moved = e.join(least, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
         return moved.unionByName(least.select("a", F.col("m").alias("b")))
 
-    now = materialise(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), label)
+    # the second step comes first once: a node with many hubs keeps one, and its hubs' links to each other coincide
+    drawn = edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+    now = materialise(small(drawn).where("a <> b").distinct(), label)
     before = None
     for _ in range(most_rounds):
         now = materialise(small(large(now).where("a <> b").distinct()).where("a <> b").distinct(), label)
