@@ -15,7 +15,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import partitions, shared_dir, small_batches, texts
+from .common import materialise, partitions, shared_dir, small_batches, texts
 
 MAGIC = b"DAC1"
 STRETCH = 512
@@ -193,7 +193,8 @@ def read(spark, folder: str, sizes: dict[int, int], key: str = "doc_id") -> Data
                     [pa.array(f.keys, pa.int64(), mask=f.missing.astype(bool)), pa.array(f.starts[:-1] + before[shard]), pa.array(np.diff(f.starts)), pa.array(crc, pa.int64())], [key, "start", "n_tokens", "ids_crc32"]
                 )
 
-    return files.repartition(max(1, min(len(sizes), partitions(spark)))).mapInArrow(run, f"{key} bigint, start bigint, n_tokens bigint, ids_crc32 bigint")
+    # a file or a few lie in each partition of the scan: no shuffle of their bytes
+    return files.mapInArrow(run, f"{key} bigint, start bigint, n_tokens bigint, ids_crc32 bigint")
 
 
 def round_trip(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -201,7 +202,7 @@ def round_trip(docs: DataFrame, path: str, key: str = "doc_id", text: str = "tex
     each; an empty table writes no files and gives an empty result."""
     spark = docs.sparkSession
     folder = shared_dir(spark, "tokens")
-    sizes = {r["shard"]: r["ids"] for r in write(docs, folder, path, key, text).collect()}  # a row for each file
+    sizes = {r["shard"]: r["ids"] for r in materialise(write(docs, folder, path, key, text), "token-files").collect()}  # a row for each file
     if not sizes:
         return spark.createDataFrame([], f"{key} bigint, start bigint, n_tokens bigint, ids_crc32 bigint")
     return read(spark, folder, sizes, key)

@@ -12,10 +12,12 @@ import os
 import numpy as np
 
 _shared: dict[str, "Encoder"] = {}
+#: Closing marks, and the first character beyond those whose lower case every library agrees on.
+MARKS, PLAIN = b".,;:!?", "\u0130"
 
 
 class Encoder:
-    def __init__(self, path: str, end: int = 1, most: int = 400_000):
+    def __init__(self, path: str, end: int = 1, most: int = 1_200_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
@@ -24,6 +26,12 @@ class Encoder:
         self.kind = np.dtype("<u2" if size <= 65_536 else "<u4")
         self.end = np.array([end], self.kind).tobytes()
         self.known: dict[bytes, bytes] = {}
+        # word beginnings must not matter, case neither: told by trying
+        probe = [e.ids for e in self.tokenizer.encode_batch(["word", "Éword.,", "éword", ".,", "WORD!"], add_special_tokens=False)]
+        self.folds = probe[1] == probe[2] + probe[3] and probe[4][:-1] == probe[0]
+        special = [(i, t.content) for i, t in self.tokenizer.get_added_tokens_decoder().items() if t.special and t.content.startswith("<|")]
+        self.mark_id, mark = special[0] if special else (None, None)
+        self.mark = mark.encode() if mark else None
         self.most = most
 
     @classmethod
@@ -35,11 +43,46 @@ class Encoder:
         return _shared[name]
 
     def learn(self, chunks: set[bytes]) -> None:
-        new = list(chunks)
+        """Encodes chunks many at a time: a special token, which parts texts before all else, stands between them.
+
+        A chunk of plain Latin letters and closing marks is put together from its word in lower case and its marks,
+        which this kind of tokenizer always parts; words come in several such forms.
+        """
+        whole, made = set(), []
+        for w in chunks:
+            stem = w.rstrip(MARKS)
+            if self.folds and stem and (letters := stem.decode("utf-8")).isalpha() and max(letters) < PLAIN:
+                low, tail = letters.lower().encode(), w[len(stem) :]
+                if low != w:
+                    made.append((w, low, tail))
+                    whole.update(x for x in (low, tail) if x and x not in self.known)
+                    continue
+            whole.add(w)
+        new, odd = [], []
+        for w in whole:
+            (odd if self.mark is None or b"<|" in w else new).append(w)
         for at in range(0, len(new), 4096):
             part = new[at : at + 4096]
-            for w, e in zip(part, self.tokenizer.encode_batch([x.decode("utf-8") for x in part], add_special_tokens=False), strict=True):
-                self.known[w] = np.array(e.ids, self.kind).tobytes()
+            ids = np.array(self.ids([b.decode("utf-8") for b in [self.mark.join(part)]])[0], np.int64)
+            edge = np.flatnonzero(ids == self.mark_id)
+            data, size = ids.astype(self.kind).tobytes(), self.kind.itemsize
+            begin = [0, *((edge + 1) * size).tolist()]
+            stop = [*(edge * size).tolist(), len(data)]
+            if len(begin) != len(part):
+                odd += part
+                continue
+            for w, a, b in zip(part, begin, stop, strict=True):
+                self.known[w] = data[a:b]
+        for at in range(0, len(odd), 4096):
+            part = odd[at : at + 4096]
+            for w, e in zip(part, self.ids([x.decode("utf-8") for x in part]), strict=True):
+                self.known[w] = np.array(e, self.kind).tobytes()
+
+        for w, low, tail in made:
+            self.known[w] = self.known[low] + (self.known[tail] if tail else b"")
+
+    def ids(self, texts: list[str]) -> list[list[int]]:
+        return [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
     def encode(self, text: bytes) -> np.ndarray:
         """Ids of a text and the end id."""
