@@ -67,13 +67,13 @@ def store(stream: DataFrame, delta_us: int, lateness_us: int = 12 * 3_600_000_00
         return p if p < SIDE else 2 * SIDE - 1 - p
 
     def advance(key, frames, state):
-        oid = key[0]
+        oid = int(key[0])
         turn, ux, uy, last, held = json.loads(state.get[0]) if state.exists else [0, (oid % 25 % 5) * 10_000 + 5_000, (oid % 25 // 5) * 10_000 + 5_000, None, []]
         for f in frames:
             held += [[int(a), int(b), float(c), int(d)] for a, b, c, d in zip(f["us"], f["event_id"], f["value"], f["k"], strict=True)]
         held.sort()
         mark = state.getCurrentWatermarkMs() * 1000
-        ready = [r for r in held if state.hasTimedOut or r[0] <= mark]
+        ready = [r for r in held if r[0] <= mark]
         held = held[len(ready) :]
         out = []
         for us, _, value, k in ready:
@@ -90,7 +90,7 @@ def store(stream: DataFrame, delta_us: int, lateness_us: int = 12 * 3_600_000_00
             last = [us, x, y]
         state.update((json.dumps([turn, ux, uy, last, held]),))
         if held:
-            state.setTimeoutTimestamp(max(held[-1][0] // 1000 + 1, state.getCurrentWatermarkMs() + 1))
+            state.setTimeoutTimestamp(max(held[0][0] // 1000 + 1, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame(out, columns=["oid", "step", "x", "y"])
 
     ready = stream.select("ts", "user_id", "event_id", "value", F.unix_micros("ts").alias("us"), F.get_json_object("props", "$.k").cast("int").alias("k"))
