@@ -22,7 +22,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
-from .common import shared_dir
+from .common import materialise, shared_dir
 
 #: Fixed values of the format: version line, base-32 alphabet, profile of revisits.
 VERSION = "WARC/1.1"
@@ -45,10 +45,11 @@ def write(pages: DataFrame, path: str, key: str = "page_id", url: str = "url", p
     """One record a row. Payloads of at least least_bytes are deduplicated by digest and length."""
     rows = pages.select(F.col(key).cast("long").alias("id"), F.coalesce(F.col(url), F.lit("")).alias("url"), F.coalesce(F.col(payload), F.lit("")).alias("body"))
     rows = rows.withColumns({"digest": F.sha1(F.col("body").cast("binary")), "size": F.octet_length("body").cast("long")})
-    # only groups of two or more need to be known; each has one row, whatever its size
-    groups = (
+    # only groups of two or more need to be known; each has one row, whatever its size. As a written table their size is
+    # known when the join is planned: below Spark's limit they are broadcast and no payload is shuffled, else they merge
+    groups = materialise(
         rows.where(F.col("size") >= least_bytes).groupBy("digest", "size").agg(F.max("id").alias("first"), F.count("*").alias("n")).where("n > 1")
-        .select(F.col("digest").alias("_d"), F.col("size").alias("_s"), "first")
+        .select(F.col("digest").alias("_d"), F.col("size").alias("_s"), "first"), "warc-groups",
     )
     told = rows.join(groups, (F.col("digest") == F.col("_d")) & (F.col("size") == F.col("_s")), "left")
     # no window here: a payload that a third of the rows share stays spread over the tasks of the join
