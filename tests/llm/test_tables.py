@@ -44,12 +44,13 @@ DOCS = [(1, "a b c", "s1", 9), (2, None, None, 9), (3, "", "s2", 9), (4, "x " *
 
 def test_mixing_against_sql_and_limits(spark):
     df = spark.createDataFrame(DOCS + [(100 + i, "w " * (i % 90), f"src{i % 4}", 9) for i in range(400)], "doc_id bigint, text string, source string, _m_size int").drop("_m_size")
-    got = mixing.mix(df, columns=["doc_id", "source"]).selectExpr("doc_id", "_m_size size", "_m_source_size source_size", "_m_target target", "_m_size * _m_copies taken").toPandas()
+    mixed = mixing.mix(df, columns=["doc_id", "source"]).selectExpr("doc_id", "_m_size size", "_m_source_size source_size", "_m_target target", "_m_size * _m_copies taken").cache()
+    got = mixed.toPandas()
     con = duckdb.connect()
     documents = df.toArrow()  # noqa: F841  the rows that the SQL reads
-    want = con.sql(queries.OP10_SQL).df()
-    norm = lambda f: sorted((str(r[1]), int(r[2]), int(r[3]), round(r[4], 6), int(r[5])) for r in f.itertuples())
-    assert norm(got) == norm(want)
+    want = con.sql(queries.OP10_SQL).fetchall()
+    norm = lambda rows: sorted((str(r[0]), int(r[1]), int(r[2]), round(r[3], 6), int(r[4])) for r in rows)
+    assert norm(mixed.collect()) == norm(want)
     total = got["size"].sum()
     per = got.drop_duplicates("source_size")
     assert (got["taken"] <= 2 * got["size"]).all() and (per["target"] <= 2 * per["source_size"] + 1e-9).all()
