@@ -2,7 +2,8 @@
 
 Everything is DataFrame and SQL expressions. The trees are grown level by level from histograms that one aggregation
 per level returns; the model is a nest of CASE WHEN, so scoring stays inside generated code. Only split candidates
-(at most nodes x features x bins rows) ever reach the driver.
+(at most nodes x features x bins rows) ever reach the driver. The rates of suffixes are tables in the shared folder,
+joined by key: broadcast where their files are small enough for Spark, shuffled otherwise.
 
 Defined results: a null url, or one without "://", has empty host and path and is scored on its characters (null: as
 the empty text). Repeated rows get equal verdicts. With no labelled row at all, or labels of one kind only, the model
@@ -18,7 +19,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower
+from .common import ascii_lower, materialise
 
 #: Fixed values of the contract: verdict, host, path prefix.
 RULES = [
@@ -92,20 +93,26 @@ def suffixes(host: Column, path: Column) -> dict[str, Column]:
 
 @dataclass
 class UrlModel:
-    """Boosted trees: prior log-odds, suffix rates, and per tree a nest of (feature, threshold, low, high)."""
+    """Boosted trees: prior log-odds, per kind of suffix a table (key, rate), each key once, and per tree a nest of
+    (feature, threshold, low, high)."""
 
     prior: float
-    rates: dict[str, dict[str, float]]
+    rates: dict[str, DataFrame]
     trees: list = field(default_factory=list)
     base_rate: float = 0.5
 
-    def feature_columns(self, url: Column, host: Column, path: Column) -> dict[str, Column]:
-        out = lexical(url, host, path)
-        for name, key in suffixes(host, path).items():
-            known = self.rates.get(name) or {"": self.base_rate}
-            pairs = [x for k, v in known.items() for x in (F.lit(k), F.lit(float(v)))]
-            out[f"rate_{name}"] = F.coalesce(F.try_element_at(F.create_map(*pairs), key), F.lit(self.base_rate))
-        return out
+    def add_features(self, df: DataFrame, url: Column, host: Column, path: Column, names: list[str] | None = None) -> DataFrame:
+        """df with the features (the named ones) as columns _u_f_*. A suffix without labelled rows has the overall rate."""
+        plain = lexical(url, host, path)
+        df = df.withColumns({f"_u_f_{k}": c for k, c in plain.items() if names is None or k in names})
+        for kind, key in suffixes(host, path).items():
+            if names is None or f"rate_{kind}" in names:
+                rate = F.lit(self.base_rate)
+                if kind in self.rates:
+                    df = df.withColumn("_u_key", key).join(self.rates[kind].select(F.col("key").alias("_u_key"), F.col("rate").alias("_u_rate")), "_u_key", "left")
+                    rate = F.coalesce("_u_rate", rate)
+                df = df.withColumn(f"_u_f_rate_{kind}", rate).drop("_u_key", "_u_rate")
+        return df
 
     def used(self) -> list[str]:
         """The features that the trees look at."""
@@ -129,10 +136,10 @@ class UrlModel:
 
 def fit(
     labelled: DataFrame, url: str = "url", label: str = "label", trees: int = 6, depth: int = 3, bins: int = 16,
-    rate: float = 0.5, sample_rows: int = 200_000, suffixes_kept: int = 200, l2: float = 1.0, least_rows: int = 10,
+    rate: float = 0.5, sample_rows: int = 200_000, l2: float = 1.0, least_rows: int = 10,
 ) -> UrlModel:
-    """Fit on rows (url, label 0/1). Suffix statistics count all labelled rows; of each kind the suffixes_kept most
-    frequent are kept (others get the overall rate). The trees see at most about sample_rows rows, taken by hash."""
+    """Fit on rows (url, label 0/1). Suffix statistics count all labelled rows and keep every suffix. The trees see at
+    most about sample_rows rows, taken by hash."""
     host, path = split_url(F.col(url))
     base = labelled.where(F.col(label).isNotNull()).select(F.col(url).alias("_u_url"), F.col(label).cast("double").alias("_u_y"), host.alias("_u_host"), path.alias("_u_path"))
     n, positive = base.agg(F.count("*"), F.coalesce(F.sum("_u_y"), F.lit(0.0))).first()
@@ -140,13 +147,13 @@ def fit(
         return UrlModel(prior=6.0 if n and positive else -6.0, rates={})
     overall = positive / n
     model = UrlModel(prior=math.log(overall / (1 - overall)), rates={}, base_rate=overall)
-    for name, key in suffixes(F.col("_u_host"), F.col("_u_path")).items():
-        top = base.groupBy(key.alias("k")).agg(F.count("*").alias("n"), F.sum("_u_y").alias("p")).orderBy(F.desc("n"), "k").limit(suffixes_kept).collect()
-        model.rates[name] = {r["k"]: (r["p"] + 10 * overall) / (r["n"] + 10) for r in top}
+    for kind, key in suffixes(F.col("_u_host"), F.col("_u_path")).items():
+        counts = base.groupBy(key.alias("key")).agg(F.count("*").alias("n"), F.sum("_u_y").alias("p"))
+        model.rates[kind] = materialise(counts.select("key", ((F.col("p") + F.lit(10 * overall)) / (F.col("n") + 10)).alias("rate")), f"url-{kind}")
     keep = F.lit(True) if n <= sample_rows else F.pmod(F.xxhash64("_u_url"), F.lit(1_000_000)) < int(1_000_000 * sample_rows / n)
-    wide = model.feature_columns(F.col("_u_url"), F.col("_u_host"), F.col("_u_path"))
-    names = list(wide)
-    rows = base.where(keep).select("_u_y", *[c.alias(k) for k, c in wide.items()])
+    wide = model.add_features(base.where(keep), F.col("_u_url"), F.col("_u_host"), F.col("_u_path"))
+    names = [c.removeprefix("_u_f_") for c in wide.columns if c.startswith("_u_f_")]
+    rows = wide.select("_u_y", *[F.col(f"_u_f_{k}").alias(k) for k in names])
     quantiles = rows.agg(*[F.percentile_approx(k, [i / bins for i in range(1, bins)], 10_000).alias(k) for k in names]).first()
     cuts = {k: sorted(set(quantiles[k] or [])) for k in names}
     cuts = {k: v for k, v in cuts.items() if v}
@@ -227,9 +234,8 @@ def judge(pages: DataFrame, model: UrlModel, url: str = "url", rules=RULES, bloc
     host, path = split_url(F.col(url))
     # the rows that a rule decides and those that the model decides go through the same narrow projection
     out = pages.withColumns({"host": host, "path": path})
-    features = model.feature_columns(F.col(url), F.col("host"), F.col("path"))
     used = model.used()
-    out = out.withColumns({f"_u_f_{k}": features[k] for k in used})  # each once, before the trees ask for them
+    out = model.add_features(out, F.col(url), F.col("host"), F.col("path"), used)  # each once, before the trees ask for them
     rule, verdict = apply_rules(F.col("host"), F.col("path"), rules)
     odds = model.log_odds({k: F.col(f"_u_f_{k}") for k in used})
     out = out.withColumns({"rule": rule, "score": F.lit(1.0) / (F.lit(1.0) + F.exp(-odds)), "_u_ruled": verdict})

@@ -113,3 +113,17 @@ def test_base32(spark):
     raw = b"some bytes"
     got = spark.range(1).select(warc.base32(F.sha1(F.lit(raw)))).first()[0]
     assert got == base64.b32encode(hashlib.sha1(raw).digest()).decode()
+
+
+def test_every_labelled_suffix_keeps_its_rate(spark):
+    # 300 domains and sections of four rows each; a domain's rows all have one label, and nothing else tells them apart
+    rows = [(f"http://d{i:03d}.{'com' if j % 2 else 'net'}/s{i:03d}/p", int(i % 2 == 0)) for i in range(300) for j in range(4)]
+    df = spark.createDataFrame(rows, "url string, label int")
+    model = url_filter.fit(df, depth=1, trees=1)
+    assert {k: t.count() for k, t in model.rates.items()} == {"tld": 2, "domain": 600, "extension": 1, "section": 300}
+    rates = {r.key: r.rate for r in model.rates["domain"].collect()}
+    assert abs(rates["d299.net"] - 5 / 12) < 1e-12 and abs(rates["d298.com"] - 7 / 12) < 1e-12
+    judged = url_filter.judge(df.withColumn("n", F.monotonically_increasing_id()), model, rules=[])
+    assert judged.columns == ["url", "label", "n", "host", "path", "rule", "score", "verdict"]
+    got = judged.collect()
+    assert len(got) == len(rows) and all((r.verdict == "block") == bool(r.label) for r in got)
