@@ -56,17 +56,17 @@ def apply_rules(host: Column, path: Column, rules=RULES) -> tuple[Column, Column
 def _entropy(s: Column) -> Column:
     """Shannon entropy in bits of the characters of s."""
     n = F.length(s)
-    # how often each character stands in s: what is lost when it is taken out; each occurrence adds log2(n/count)/n
-    each = F.transform(F.split(s, ""), lambda ch: F.when(F.length(ch) > 0, F.log2(n / F.greatest(n - F.length(F.replace(s, ch, F.lit(""))), F.lit(1)))).otherwise(F.lit(0.0)))
+    # how often each distinct character stands in s: what is lost when it is taken out
+    count = lambda ch: n - F.length(F.replace(s, ch, F.lit("")))
+    each = F.transform(F.filter(F.array_distinct(F.split(s, "")), lambda ch: F.length(ch) > 0), lambda ch: count(ch) * F.log2(n / F.greatest(count(ch), F.lit(1))))
     return F.when(n > 0, F.aggregate(each, F.lit(0.0), lambda a, x: a + x) / n).otherwise(F.lit(0.0))
 
 
 def lexical(url: Column, host: Column, path: Column) -> dict[str, Column]:
-    """The features without suffix statistics. Entropy looks at host and path of up to 2,048 characters each."""
+    """The features without suffix statistics. Entropy is that of the whole host and path."""
     u = F.coalesce(url, F.lit(""))
     query = F.regexp_extract(u, r"\?([^#]*)", 1)
     digits = F.length(F.regexp_replace(u, r"[^0-9]", ""))
-    short = F.substring(F.concat(host, path), 1, 2048)
     return {
         "length": F.length(u).cast("double"),
         "host_length": F.length(host).cast("double"),
@@ -75,7 +75,7 @@ def lexical(url: Column, host: Column, path: Column) -> dict[str, Column]:
         "labels": F.size(F.split(host, "\\.")).cast("double"),
         "digit_ratio": digits / F.greatest(F.length(u), F.lit(1)),
         "hyphens": F.length(F.regexp_replace(host, "[^-]", "")).cast("double"),
-        "entropy": _entropy(short),
+        "entropy": _entropy(F.concat(host, path)),
         "params": F.when(query == "", F.lit(0.0)).otherwise(F.size(F.split(query, "&")).cast("double")),
         "fragment": F.when(F.contains(u, F.lit("#")), F.lit(1.0)).otherwise(F.lit(0.0)),
     }

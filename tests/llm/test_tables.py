@@ -3,6 +3,7 @@
 import base64
 import collections
 import hashlib
+import math
 
 import duckdb
 import pytest
@@ -127,3 +128,13 @@ def test_every_labelled_suffix_keeps_its_rate(spark):
     assert judged.columns == ["url", "label", "n", "host", "path", "rule", "score", "verdict"]
     got = judged.collect()
     assert len(got) == len(rows) and all((r.verdict == "block") == bool(r.label) for r in got)
+
+
+def test_entropy_reads_the_whole_url(spark):
+    paths = ["/" + "a" * 2100, "/" + "a" * 2100 + "bcdefghij" * 40, "", "/é😀é", "/" + "ab" * 30_000]
+    df = spark.createDataFrame([(i, f"http://x.y{p}") for i, p in enumerate(paths)], "i int, url string")
+    host, path = url_filter.split_url(F.col("url"))
+    got = {r.i: r.e for r in df.select("i", url_filter.lexical(F.col("url"), host, path)["entropy"].alias("e")).collect()}
+    for i, p in enumerate(paths):
+        n = len("x.y" + p)
+        assert abs(got[i] - sum(c / n * math.log2(n / c) for c in collections.Counter("x.y" + p).values())) < 1e-9
