@@ -1,11 +1,15 @@
 """Regions, stores, pruners and verifiers on small made-up trajectories; edges of the semantics."""
 
+import collections
+import math
+
 import pytest
 from pyspark.sql import functions as F
 
 from pathsieve.functions.space import GridSpec, assign_cell
 from pathsieve.operators import baseline, chain, metrics, prune, relational, store, verify
 from pathsieve.operators import query as q
+from pathsieve.plans.engine import Engine
 from pathsieve.sources import motion
 
 GRID = GridSpec(8)
@@ -138,3 +142,28 @@ def test_plan_has_no_cross_join_and_no_python(spark, samples, queries):
     found = prune.candidates(samples, queries, prune.generate(chain.learn(samples, 2), 2, queries, GRID, 0.01), 2)
     plan = found._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "NestedLoop" not in plan and "Python" not in plan and "Arrow" not in plan
+
+
+@pytest.mark.parametrize(("k", "ahead", "wanted", "start"), [(1, 2, 3, 1000), (2, 3, 5, 20_000), (2, 1, 100, 1000)])
+def test_nearest_neighbours_against_brute_force(spark, samples, k, ahead, wanted, start):
+    x, y, now = 44_000, 9_000, 8
+    training = samples.where("oid < 25")
+    cells = {(r.oid, r.step): r.cell for r in samples.collect()}
+    nexts, known = collections.defaultdict(collections.Counter), set()
+    for o in range(25):
+        for t in range(12 - k):
+            path = tuple(cells[o, t + i] for i in range(k + 1))
+            nexts[path[:-1]][path[-1]] += 1
+            known |= {path[:-1], path[1:]}
+
+    def expected(path, n):
+        if not n:
+            return math.hypot(path[-1] % 8 * 6250 + 3125 - x, path[-1] // 8 * 6250 + 3125 - y)
+        to = nexts.get(path) or {path[-1]: 1}
+        return sum(c * expected((*path[1:], e), n - 1) for e, c in to.items()) / sum(to.values())
+
+    paths = {o: tuple(cells[o, now - k + 1 + i] for i in range(k)) for o in range(40)}
+    want = sorted((round(expected(p, ahead), 6), o) for o, p in paths.items() if p in known)
+    got = Engine(samples, training, GRID, k).predictive_knn(x, y, now, ahead, wanted, start).collect()
+    assert [(round(r.distance_m, 6), r.oid) for r in got] == want[:wanted]
+    assert [r.oid for r in got[:3]] != sorted(o for _, o in want)[:3]
