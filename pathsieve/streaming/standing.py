@@ -1,7 +1,7 @@
 """Structured Streaming over arriving locations: phases, trips, the trajectory store as keyed state, standing queries.
 
 Sources are Parquet folders that grow. State is bounded: windows close by watermark, an object keeps its heading, its
-last record and what is still out of order.
+last record and what is still out of order. Standing queries and incremental counts keep a log of samples in files.
 """
 
 from __future__ import annotations
@@ -11,8 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions.space import SIDE, GridSpec
 from ..lineage import shared_path
-from ..operators import prune
-from ..operators.chain import merge, s
+from ..operators.chain import grams, merge, s
 from ..sources.tables import micros
 
 EVENTS = "event_id bigint, ts timestamp, user_id bigint, event_type string, value double, props string"
@@ -105,23 +104,42 @@ def run_to_end(df: DataFrame, schema: str, mode: str = "append") -> DataFrame:
     return spark.read.schema(schema).parquet(f"{out}/rows")
 
 
+def fresh_grams(batch: DataFrame, number: int, n: int, grid: GridSpec, log: str) -> DataFrame:
+    """(oid, step, s0..s{n-1}): the paths of n states that a batch completes, whichever batches their samples came in.
+
+    The batch is added to the log of samples, a folder a batch, so that one that is repeated replaces its own. Of earlier
+    batches only objects of this one are taken, and only steps that a path can share with it: samples may come in any
+    order. The log is kept whole; its files are skipped by the steps they hold.
+    """
+    spark = batch.sparkSession
+    batch.select("oid", "step", grid.cell(F.col("x"), F.col("y")).alias("cell")).write.mode("overwrite").parquet(f"{log}/batch={number}")
+    arrived = spark.read.schema("oid bigint, step bigint, cell bigint, batch bigint").parquet(log).where(F.col("batch") <= number)
+    mine = arrived.where(F.col("batch") == number)
+    lo, hi = mine.agg(F.min("step"), F.max("step")).first()
+    near = arrived.where(F.col("step").between(lo - n + 1, hi + n - 1) if lo is not None else F.lit(False)).join(mine.select("oid").distinct(), "oid", "left_semi")
+    paths = grams(near.withColumn("at", F.struct("cell", (F.col("batch") == number).alias("new"))), n, "at")
+    return paths.where(" or ".join(f"{c}.new" for c in s(n))).select("oid", "step", *[F.col(f"{c}.cell").alias(c) for c in s(n)])
+
+
 def standing(stream: DataFrame, queries: DataFrame, paths: DataFrame, grid: GridSpec, k: int, out: str) -> DataFrame:
-    """Standing queries: each batch of lattice samples is joined with candidate paths that were generated beforehand.
-    Alerts (query_id, oid) of a batch go to a folder named by its number, so a batch that is repeated replaces its own."""
+    """Standing queries: the paths that each batch of lattice samples completes are joined with candidate paths that were
+    generated beforehand. Alerts (query_id, oid) of a batch go to a folder named by its number, so a batch that is
+    repeated replaces its own. All batches together give the alerts of all samples at once, each a single time."""
 
     def answer(batch: DataFrame, number: int) -> None:
-        samples = batch.withColumn("cell", grid.cell(F.col("x"), F.col("y")))
-        prune.candidates(samples, queries, paths, k).write.mode("overwrite").parquet(f"{out}/batch={number}")
+        now = queries.select("query_id", F.col("step_now").alias("step"))
+        present = fresh_grams(batch, number, k, grid, f"{out}-log").join(now, "step")
+        present.join(paths, ["query_id", *s(k)], "left_semi").select("query_id", "oid").write.mode("overwrite").parquet(f"{out}/batch={number}")
 
     return stream.writeStream.foreachBatch(answer).option("checkpointLocation", f"{out}-state").trigger(availableNow=True).start()
 
 
 def learn_incrementally(stream: DataFrame, k: int, grid: GridSpec, out: str):
-    """Counts of the grams of each batch, a folder a batch; learnt() merges them. Grams across batches are not counted."""
-    from ..operators.chain import count_grams
+    """Counts of the grams that each batch completes, those across batches too, a folder a batch; learnt() merges them
+    to what all samples at once give."""
 
     def count(batch: DataFrame, number: int) -> None:
-        count_grams(batch.withColumn("cell", grid.cell(F.col("x"), F.col("y"))), k).write.mode("overwrite").parquet(f"{out}/batch={number}")
+        fresh_grams(batch, number, k + 1, grid, f"{out}-log").groupBy(*s(k + 1)).agg(F.count("*").alias("cnt")).write.mode("overwrite").parquet(f"{out}/batch={number}")
 
     return stream.writeStream.foreachBatch(count).option("checkpointLocation", f"{out}-state").trigger(availableNow=True).start()
 
