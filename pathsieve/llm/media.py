@@ -20,10 +20,13 @@ def padded(text: bytes) -> bytes:
 
 
 def decode_column(df: DataFrame, column: str, tensor: str = "rgb") -> DataFrame:
-    """Adds {tensor}_height, {tensor}_width and {tensor} (bytes, row by row, three a pixel) of a JPEG column holding one
-    image a row. Null or malformed images give nulls."""
+    """Adds {tensor}_height, {tensor}_width and {tensor} (bytes, row by row, three a pixel) of a JPEG column. Several
+    images one after another in a value, as long payloads are stored, are joined along the width; so they must be of one
+    height. Null values and those with a malformed image or with images of unequal height give nulls."""
+    import numpy as np
     import pyarrow as pa
 
+    small_batches(df.sparkSession)
     extra = f"{tensor}_height int, {tensor}_width int, {tensor} binary"
     from pyspark.sql.types import StructType
 
@@ -35,8 +38,8 @@ def decode_column(df: DataFrame, column: str, tensor: str = "rgb") -> DataFrame:
             out = []
             for media in b.column(b.schema.get_field_index(column)).to_pylist():
                 try:
-                    t = jpeg.decode(media)[0].rgb() if media is not None else None
-                except (jpeg.JpegError, KeyError, IndexError):
+                    t = np.concatenate([x.rgb() for x in jpeg.images(media)], axis=1) if media is not None else None
+                except (jpeg.JpegError, KeyError, IndexError, ValueError):
                     t = None
                 out.append((None, None, None) if t is None else (t.shape[0], t.shape[1], t.tobytes()))
             arrays = [pa.array([x[i] for x in out], kind) for i, kind in enumerate((pa.int32(), pa.int32(), pa.binary()))]

@@ -119,6 +119,18 @@ def test_media_column(spark):
     assert (got[1].rgb_height, got[1].rgb_width, len(got[1].rgb)) == (16, 16, 768) and got[2].rgb is None and got[3].rgb is None
 
 
+def test_media_column_holds_all_images(spark):
+    most = jpeg.MAX_UNITS * jpeg.UNIT_BLOCKS * 64
+    payload = random.Random(3).randbytes(most + 5_000)
+    value = jpeg.store(payload)
+    row = media.decode_column(spark.createDataFrame([(1, value)], "id int, media binary"), "media").first()
+    units = jpeg.MAX_UNITS + -(-5_000 // (jpeg.UNIT_BLOCKS * 64))
+    assert (row.rgb_height, row.rgb_width) == (16, 16 * units)
+    got = np.frombuffer(row.rgb, np.uint8).reshape(16, -1, 3)
+    parts = [jpeg.decode(jpeg.store(payload[a : a + most]))[0].rgb() for a in (0, most)]
+    assert (got == np.concatenate(parts, axis=1)).all()
+
+
 def test_components(spark):
     rng = random.Random(5)
     edges = [(i, i + 1) for i in range(60)] + [(200 + rng.randrange(30), 200) for _ in range(40)] + [(500, 501), (501, 502), (502, 500), (7, 7)]
