@@ -94,8 +94,9 @@ class Trie:
             best = node["word"]
         return best
 
-    def near(self, token: str, most: int):
-        """(edits, term, weight) of the closest whole-word term within `most` edits, else None."""
+    def near(self, token: str, most: int, allowed=None):
+        """(edits, term, weight) of the closest whole-word term within `most` edits, else None. allowed(term) gives the
+        edits that the term itself may have."""
         automaton = LevenshteinAutomaton(token, most)
         stack, best = [(self.root, automaton.start())], None
         while stack:
@@ -103,7 +104,7 @@ class Trie:
             if "word" in node and (d := automaton.distance(state)) is not None:
                 term, weight = node["word"]
                 found = (d, term, weight)
-                if best is None or (d, -weight, term) < (best[0], -best[2], best[1]):
+                if (allowed is None or d <= allowed(term)) and (best is None or (d, -weight, term) < (best[0], -best[2], best[1])):
                     best = found
             for ch, child in node.items():
                 if len(ch) == 1 and (after := automaton.step(state, ch)):
@@ -138,14 +139,17 @@ class Scanner:
         self.model, self.most, self.seen = model, most, {}
         self.trie = Trie()
         self.halves: set[tuple[int, str]] = set()
+        self.words: dict[str, float] = {}  # the terms that misspellings are looked up for
         for term, weight, beginning in model.terms:
             self.trie.add(term, weight, beginning)
             if not beginning and len(term) >= model.fuzzy_from:
+                self.words[term] = weight
                 # with one edit the first or the last half stays as it is; with two, one third does
                 k = 3 if len(term) >= model.two_edits_from else 2
                 for at in range(k):
                     a, b = len(term) * at // k, len(term) * (at + 1) // k
                     self.halves.add((0, term[a:b]) if at == 0 else (1, term[a:b]) if at == k - 1 else (2, term[a:b]))
+        self.letters = {"".join(sorted(x)) for x in self.words}
         self.firsts = sorted({len(x) for w, x in self.halves if w == 0})
         self.lasts = sorted({len(x) for w, x in self.halves if w == 1})
         self.middles = sorted({len(x) for w, x in self.halves if w == 2})
@@ -157,17 +161,31 @@ class Scanner:
             or any((2, t[i : i + n]) in h for n in self.middles for i in range(1, len(t) - n))
         )
 
+    def swapped(self, t: str):
+        """(1, term, weight) of the strongest term that t is with two neighbouring letters swapped, else None."""
+        if "".join(sorted(t)) not in self.letters:
+            return None
+        terms = {x for i in range(len(t) - 1) if (x := t[:i] + t[i + 1] + t[i] + t[i + 2 :]) != t and x in self.words}
+        return min(((1, x, self.words[x]) for x in terms), key=lambda f: (-f[2], f[1]), default=None)
+
+    def edits(self, term: str) -> int:
+        """How many edits a misspelling of the term may have."""
+        m = self.model
+        return 2 if len(term) >= m.two_edits_from else 1 if len(term) >= m.fuzzy_from else 0
+
     def fuzzy(self, t: str):
-        """A misspelled term: (name, share of its weight, weight)."""
+        """A misspelled term: (name, share of its weight, weight). A swap of two neighbouring letters is one edit where
+        it is the only one."""
         m = self.model
-        if len(t) < m.fuzzy_from - 1 or len(t) > 64 or t in m.ordinary or not self.may_be_near(t):
+        if len(t) < m.fuzzy_from - 1 or len(t) > 64 or t in m.ordinary:
             return None
-        found = self.trie.near(t, 2 if len(t) >= m.two_edits_from - 2 else 1)
-        if found is None or found[0] == 0:
+        found = self.trie.near(t, 2 if len(t) >= m.two_edits_from - 2 else 1, self.edits) if self.may_be_near(t) else None
+        if found is not None and found[0] == 0:
             return None
-        d, term, weight = found
-        if len(term) < m.fuzzy_from or d > (2 if len(term) >= m.two_edits_from else 1):
+        found = min((f for f in (found, self.swapped(t)) if f is not None), key=lambda f: (f[0], -f[2], f[1]), default=None)
+        if found is None:
             return None
+        _, term, weight = found
         return (term, 0.75 if len(term) >= 7 else 0.35, weight)
 
     def look(self, token: bytes):

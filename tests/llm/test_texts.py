@@ -113,6 +113,21 @@ def test_jpeg_general_scans():
         jpeg.decode(head + s1)
 
 
+def test_misspellings_by_each_terms_own_limits():
+    # two edits away from both: the longer one may have two, the shorter and stronger one may not
+    scan = toxicity.ToxicModel(terms=[("abcdefgh", 4.0, False), ("abcdefxyz", 1.0, False)]).scanner()
+    assert scan.trie.near("abcdefxh", 2)[1] == "abcdefgh" and scan.fuzzy("abcdefxy")[0] == "abcdefxyz"
+    scan = toxicity.ToxicModel(terms=[("abcdefgh", 4.0, False), ("abcdefijk", 1.0, False)]).scanner()
+    assert scan.trie.near("abcdefik", 2)[1] == "abcdefijk" and scan.trie.near("abcdefi", 2)[1] == "abcdefgh" and scan.fuzzy("abcdefi")[0] == "abcdefijk"
+    # one swap is one edit, at every place of a term; a four-letter term has no misspellings
+    scan = toxicity.ToxicModel(terms=[("stumble", 3.0, False), ("grime", 2.0, False), ("mean", 2.0, False)]).scanner()
+    for term in ("stumble", "grime"):
+        for i in range(len(term) - 1):
+            assert scan.fuzzy(term[:i] + term[i + 1] + term[i] + term[i + 2 :])[0] == term
+        assert scan.fuzzy(term) is None
+    assert scan.fuzzy("maen") is None and scan.fuzzy("mea") is None
+
+
 def test_media_column(spark):
     df = spark.createDataFrame([(1, jpeg.store(media.padded(b"abc"))), (2, None), (3, b"\xff\xd8junk")], "id int, media binary")
     got = {r.id: r for r in media.decode_column(df, "media").collect()}
