@@ -171,6 +171,19 @@ def _ordinary(spark, d):
 
 entry("multiply_ordinary_k1", setting_sql(1, 1, 16).select("SELECT s0, round(p, 9) AS p FROM rho1_1 WHERE query_id = 0"))(_ordinary)
 
+
+def _ordinary_all(spark, d):
+    e = Setting(spark, d)
+    model = cut(chain.learn(e.train, 1), "model")
+    vectors = cut(q.region_cells(e.queries, e.grid), "vectors")
+    # the ordinary product takes one vector at a time; the batch has a few
+    ids = sorted(r[0] for r in vectors.select("query_id").distinct().collect())
+    each = [diagonals.multiply_ordinary(model, vectors.where(F.col("query_id") == i).select(F.col("cell").alias("s0"), "p"), 2, 1, e.grid.states).select(F.lit(i).cast("long").alias("query_id"), "s0", "p") for i in ids]
+    return rounded(reduce(DataFrame.unionByName, each), "p")
+
+
+entry("multiply_ordinary_k1_batch", setting_sql(1, 1).select("SELECT query_id, s0, round(p, 9) AS p FROM rho1_1"))(_ordinary_all)
+
 # ---- pruning
 
 for _k in (1, 2):
@@ -243,6 +256,7 @@ def _stepwise_sql(g: int = 16, n: int = 2) -> str:
 
 
 entry("baseline_velocity_stepwise", _stepwise_sql())(lambda spark, d: workloads.velocity_stepwise(spark, d))
+entry("baseline_velocity_stepwise_default", _stepwise_sql(32, 4))(lambda spark, d: workloads.velocity_stepwise(spark, d, 32, 4))
 entry("travel_time_grid", o.sampled().add(*o.travel_times(LAG)).select("SELECT cell_from, cell_to, round(mean_steps, 9) AS mean_steps, n FROM times"))(
     lambda spark, d: rounded(baseline.travel_times(workloads.split(workloads.samples(spark, d))[0], LAG), "mean_steps")
 )

@@ -39,3 +39,9 @@ def test_entry(spark):
     out = driver.entry(spark)
     assert out.columns == ["query_id", "objects", "candidates", "truth", "hits", "selectivity", "precision", "recall"]
     assert out.count() == 8
+
+
+@pytest.mark.parametrize("name", ["multiply_ordinary_k1_batch", "baseline_velocity_stepwise_default"])
+def test_default_setting_against_sql(spark, db, name):
+    test_against_sql(spark, db, name)
+    assert catalogue.queries()[name](spark, SF).select("query_id").distinct().count() > 1
