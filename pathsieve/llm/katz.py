@@ -5,7 +5,8 @@ of its words. Whatever is known of the corpus passes through one kind of exchang
 (or contexts), sorted by hash, in pieces by hash range; a range merges the pieces of all blocks and sends each block the
 totals of what it sent, in the same order. So every n-gram crosses the network once for each block that has it, never
 once for each occurrence, no key is hot (a block sends a key once), and nothing is collected. The totals are written as
-tables partitioned by level. Only counts of counts reach the driver.
+tables of such pieces, without the n-grams themselves: they serve this corpus only, no other text can be scored from
+them. Only counts of counts reach the driver.
 
 The model. Counts r <= 5 are discounted by Good-Turing (where its counts of counts allow no proper discount, by 1/2).
 Level 1 gives the discounted mass to one class of unknown words. Level n gives a context's discounted mass to the
