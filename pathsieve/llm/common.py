@@ -56,6 +56,14 @@ def small_batches(spark: SparkSession, size: int = 8 << 20) -> None:
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", size)
 
 
+def fresh(df: DataFrame, name: str) -> str:
+    """A column name that df does not have, in any case."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def partitions(spark: SparkSession) -> int:
     """How many parts a shuffle has: the session's setting, which grows with the cluster and the input."""
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions", "200")))

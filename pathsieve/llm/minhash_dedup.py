@@ -1,22 +1,25 @@
 """MinHash near-dedup: DartMinHash signatures, banded joining, exact checks, connected components.
 
-Every element of a weighted set throws darts, an endless hashed Poisson process in time over the region of its weight
-(one process for each doubling of the weight, so that equal parts of two sets throw equal darts). A dart hits one of k
-coordinates by its hash; a coordinate keeps its earliest dart. Darts are thrown up to a time at which about
-k ln k + 2k are expected; while some coordinate is empty, that time doubles. Elements of large sets mostly need one
-comparison, so a signature costs O(elements + k log k). Two sets agree on a coordinate with the probability of their
-weighted Jaccard similarity.
-
-Exact copies are one class. Classes that share a band are candidates: first every member of a bucket is held against
-the bucket's least member by exact Jaccard similarity of word shingles; then, for those that this leaves unconnected,
-all remaining pairs of a bucket across components are estimated from the signatures in blocks and, where the estimate
-allows 0.8, checked exactly too. So no pair in any bucket is lost and no bucket is expanded into pairs of one
-component.
+A text is the weighted set of its word shingles, a shingle's weight being how often it stands there. Every element
+throws darts, an endless hashed Poisson process in time over the region of its weight (one process for each doubling of
+the weight, so that equal parts of two sets throw equal darts). A dart hits one of k coordinates by its hash; a
+coordinate keeps its earliest dart. Darts are thrown up to a time at which about k ln k + 2k are expected; while some
+coordinate is empty, that time doubles. Elements of large sets mostly need one comparison, so a signature costs
+O(elements + k log k); the texts of a batch are signed together. Two sets agree on a coordinate with the probability of
+their weighted Jaccard similarity (sum of least weights over sum of greatest), the similarity that is checked.
+
+Exact copies are one class, and only its least id takes part. Classes that share a band are candidates, in three
+rounds, each of which leaves out what earlier ones have connected: first each class against one hub, the least id in
+any of its buckets; then against the hubs of its other buckets; then all remaining pairs of a bucket, in blocks. A pair
+goes to the exact check where its signatures allow the similarity (five standard deviations below it). So no pair in
+any bucket is lost, no bucket is expanded into pairs of one component, and a class has one edge before the first
+search for components.
 
 Words are runs of non-white-space bytes with A-Z lower-cased; shingles are five of them in a row; a text with fewer
 words is one shingle. Defined results: null counts as empty text; texts without words are near nothing but their exact
 copies; the smallest doc_id of a component stays; repeated rows of one doc_id are copies of it, of which all are kept
-together; a null doc_id is a component of its own and kept; an empty table gives an empty result.
+together; rows of one doc_id with different texts follow their texts (texts that share their least doc_id count as
+one); a null doc_id is a component of its own and kept; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -27,11 +30,13 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Ids, components, materialise, mix64, partitions, small_batches, texts, unit
+from .common import Ids, components, fresh, materialise, mix64, partitions, small_batches, texts, unit
 
 BANDS = 24
 ROWS = 5
 BLOCK = 512
+#: Words of the texts that are signed together.
+TOGETHER = 60_000
 
 
 def shingles(word_ids: np.ndarray, n: int = 5) -> np.ndarray:
@@ -45,76 +50,134 @@ def shingles(word_ids: np.ndarray, n: int = 5) -> np.ndarray:
     return h
 
 
-def word_shingles(text: bytes, ids: Ids, n: int = 5) -> np.ndarray:
-    return shingles(ids.of(text.lower().split()), n)
-
-
-def darts(elements: np.ndarray, weights: np.ndarray | None, k: int, seed: int = 1) -> np.ndarray:
-    """Signature (k dart hashes) of a non-empty set of distinct hashed elements; weights None means 1 each."""
+def weighted_shingles(text: bytes, ids: Ids, n: int = 5) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct shingles of a text, sorted, and how often each stands in it."""
+    return np.unique(shingles(ids.of(text.lower().split()), n), return_counts=True)
+
+
+def weighted_sets(words: list[np.ndarray], n: int = 5) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(owner, element, weight) of many texts at once: rows in order of owner, then element."""
+    lengths = np.array([len(w) for w in words], np.int64)
+    flat = np.concatenate(words) if len(words) else np.zeros(0, np.uint64)
+    of = np.repeat(np.arange(len(words)), lengths)
+    h = shingles(flat, n) if len(flat) >= n else np.zeros(0, np.uint64)
+    whole = of[: len(h)] == of[n - 1 :][: len(h)]  # runs that stay in one text
+    few = [i for i in np.nonzero((lengths > 0) & (lengths < n))[0]]
+    owner = np.concatenate([of[: len(h)][whole], np.array(few, np.int64)])
+    h = np.concatenate([h[whole], *[shingles(words[i], n) for i in few]])
+    order = np.lexsort((h, owner))
+    owner, h = owner[order], h[order]
+    first = np.ones(len(h), bool)
+    first[1:] = (h[1:] != h[:-1]) | (owner[1:] != owner[:-1])
+    at = np.nonzero(first)[0]
+    return owner[at], h[at], np.diff(np.append(at, len(h))).astype(np.float64)
+
+
+def darts(owner: np.ndarray, elements: np.ndarray, weights: np.ndarray, owners: int, k: int, seed: int = 1) -> np.ndarray:
+    """Signatures (owners x k dart hashes) of weighted sets given as rows (owner, hashed element, weight). The row of an
+    owner without elements is zeros."""
+    total = np.bincount(owner, weights, owners)
+    until = np.divide(k * math.log(k) + 2 * k, total, out=np.zeros(owners), where=total > 0)
+    out = np.zeros((owners, k), np.uint64)
+    rows = np.arange(len(owner))
     with np.errstate(over="ignore"):
-        return _darts(elements, weights, k, np.uint64(seed))
-
-
-def _darts(elements, weights, k, seed):
-    total = float(len(elements)) if weights is None else float(weights.sum())
-    until = (k * math.log(k) + 2 * k) / total
-    levels = 1 if weights is None else max(1, math.ceil(math.log2(max(float(weights.max()), 1))) + 1)
-    while True:
-        got_time, got_dart = [], []
-        for level in range(levels):
-            # level 0 is the weight region [0, 1), level j the region [2^(j-1), 2^j)
-            low, size = (0.0, 1.0) if level == 0 else (2.0 ** (level - 1), 2.0 ** (level - 1))
-            who = np.arange(len(elements)) if weights is None else np.nonzero(weights > low)[0]
-            base = mix64(elements[who] ^ mix64(np.full(1, seed * np.uint64(1000003) + np.uint64(level), np.uint64)))
-            time, i = np.zeros(len(who)), 0
-            while len(who):
-                dart = mix64(base + np.uint64(2 * i + 1) * np.uint64(0xD1342543DE82EF95))
-                time = time - np.log(unit(dart)) / size
-                live = time <= until
-                who, base, time, dart = who[live], base[live], time[live], dart[live]
-                if weights is None:
-                    got_time.append(time)
-                    got_dart.append(dart)
-                else:
-                    hit = low + size * unit(mix64(dart ^ np.uint64(0x5851F42D4C957F2D))) < weights[who]
-                    got_time.append(time[hit])
-                    got_dart.append(dart[hit])
-                i += 1
-        time, dart = np.concatenate(got_time), np.concatenate(got_dart)
-        order = np.lexsort((dart, -time))  # the earliest comes last and stays
-        time, dart = time[order], dart[order]
-        out, hit = np.zeros(k, np.uint64), np.zeros(k, bool)
-        at = (mix64(dart ^ np.uint64(0x2545F4914F6CDD1D)) % np.uint64(k)).astype(np.int64)
-        out[at], hit[at] = dart, True
-        if hit.all():
-            return out
-        until *= 2
-
-
-def signature(text: bytes, ids: Ids, k: int = BANDS * ROWS, n: int = 5) -> np.ndarray | None:
-    s = word_shingles(text, ids, n)
-    return darts(np.unique(s), None, k) if len(s) else None
-
-
-def band_keys(sig: np.ndarray, bands: int = BANDS) -> np.ndarray:
-    rows = sig.reshape(bands, -1)
-    h = np.arange(bands, dtype=np.uint64)
-    for j in range(rows.shape[1]):
-        h = mix64(h ^ mix64(rows[:, j]))
+        while len(rows):
+            time, dart, at = _thrown(owner[rows], elements[rows], weights[rows], until, np.uint64(seed))
+            hit = np.zeros((owners, k), bool)
+            last = np.argsort(-time, kind="stable")  # the earliest comes last and stays
+            slot = at[last] * k + (mix64(dart[last] ^ np.uint64(0x2545F4914F6CDD1D)) % np.uint64(k)).astype(np.int64)
+            out.reshape(-1)[slot], hit.reshape(-1)[slot] = dart[last], True
+            short = ~hit.all(axis=1)
+            until[short] *= 2
+            rows = rows[short[owner[rows]]]
+    return out
+
+
+def _thrown(owner, elements, weights, until, seed):
+    """(time, dart, owner) of all darts up to their owner's time that hit their element's region."""
+    got = []
+    for level in range(math.ceil(math.log2(max(float(weights.max()), 1))) + 1):
+        # level 0 is the weight region [0, 1), level j the region [2^(j-1), 2^j)
+        low, size = (0.0, 1.0) if level == 0 else (2.0 ** (level - 1), 2.0 ** (level - 1))
+        who = np.nonzero(weights > low)[0]
+        base = mix64(elements[who] ^ mix64(np.full(1, seed * np.uint64(1000003) + np.uint64(level), np.uint64)))
+        time, limit, i = np.zeros(len(who)), until[owner[who]], 0
+        while len(who):
+            dart = mix64(base + np.uint64(2 * i + 1) * np.uint64(0xD1342543DE82EF95))
+            time = time - np.log(unit(dart)) / size
+            live = time <= limit
+            who, base, time, limit, dart = who[live], base[live], time[live], limit[live], dart[live]
+            # weights are mostly one: their whole region is theirs
+            hit = weights[who] >= low + size
+            part = np.nonzero(~hit)[0]
+            hit[part] = low + size * unit(mix64(dart[part] ^ np.uint64(0x5851F42D4C957F2D))) < weights[who[part]]
+            got.append((time[hit], dart[hit], owner[who[hit]]))
+            i += 1
+    return tuple(np.concatenate(x) for x in zip(*got, strict=True))
+
+
+def signatures(some: list[bytes], ids: Ids, k: int = BANDS * ROWS, n: int = 5) -> tuple[np.ndarray, np.ndarray]:
+    """(signatures of texts, one row each; which texts have words)."""
+    out, has, held, size = [], np.zeros(len(some), bool), [], 0
+    for i, t in enumerate(some):
+        held.append(ids.of(t.lower().split()))
+        has[i] = len(held[-1]) > 0
+        size += len(held[-1])
+        if size >= TOGETHER or i == len(some) - 1:
+            owner, element, weight = weighted_sets(held, n)
+            out.append(darts(owner, element, weight, len(held), k) if len(owner) else np.zeros((len(held), k), np.uint64))
+            held, size = [], 0
+    return (np.concatenate(out) if out else np.zeros((0, k), np.uint64)), has
+
+
+def band_keys(sigs: np.ndarray, bands: int = BANDS) -> np.ndarray:
+    """One key for each signature (row) and band."""
+    parts = sigs.reshape(len(sigs), bands, -1)
+    h = np.tile(np.arange(bands, dtype=np.uint64), (len(sigs), 1))
+    for j in range(parts.shape[2]):
+        h = mix64(h ^ mix64(parts[:, :, j]))
     return h
 
 
-def jaccard(a: np.ndarray, b: np.ndarray) -> float:
-    """Of two sets given as sorted distinct hashes."""
-    both = len(np.intersect1d(a, b, assume_unique=True))
-    return both / max(1, len(a) + len(b) - both)
+def jaccard(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> float:
+    """Of two weighted sets, given as (sorted distinct hashes, weights)."""
+    _, i, j = np.intersect1d(a[0], b[0], assume_unique=True, return_indices=True)
+    both = int(np.minimum(a[1][i], b[1][j]).sum())
+    return both / max(1, int(a[1].sum()) + int(b[1].sum()) - both)
+
+
+def _least(similarity: float, k: int) -> float:
+    """What signatures must show: five standard deviations of an estimate below the wanted similarity."""
+    return similarity - 5 * math.sqrt(similarity * (1 - similarity) / k)
 
 
-def _verified(pairs: DataFrame, texts_of: DataFrame, similarity: float) -> DataFrame:
-    """Pairs (a, b) of representatives whose texts are similar enough; each text joins by its representative."""
+def _likely(pairs: DataFrame, reps: DataFrame, similarity: float, k: int) -> DataFrame:
+    """Those pairs (a, b) whose signatures allow the similarity."""
     import pyarrow as pa
 
-    both = pairs.join(texts_of.select(F.col("rep").alias("a"), F.col("text").alias("ta")), "a").join(texts_of.select(F.col("rep").alias("b"), F.col("text").alias("tb")), "b")
+    sig = reps.select("rep", "sig")
+    both = pairs.join(sig.select(F.col("rep").alias("a"), F.col("sig").alias("sa")), "a").join(sig.select(F.col("rep").alias("b"), F.col("sig").alias("sb")), "b")
+    least = _least(similarity, k)
+
+    def run(batches):
+        for b in batches:
+            x, y = (np.frombuffer(b"".join(b.column(i).to_pylist()), "<u2").reshape(b.num_rows, k) for i in (2, 3))
+            yield b.select(["a", "b"]).filter(pa.array((x == y).mean(axis=1) >= least, pa.bool_()))
+
+    return both.select("a", "b", "sa", "sb").mapInArrow(run, "a bigint, b bigint")
+
+
+def _verified(pairs: DataFrame, docs: DataFrame, reps: DataFrame, similarity: float, label: str) -> DataFrame:
+    """Pairs (a, b) of representatives whose texts are similar enough. docs holds (id, print, text); each text joins by
+    its representative, once."""
+    import pyarrow as pa
+
+    pairs = materialise(pairs, f"{label}-pairs")
+    asked = pairs.select(F.explode(F.array("a", "b")).alias("rep")).distinct().join(reps.select("rep", "print"), "rep")
+    # repeated rows of an id have one text for a print, so any of them will do
+    held = docs.join(asked.withColumnRenamed("rep", "id"), ["id", "print"], "left_semi").dropDuplicates(["id", "print"]).select(F.col("id").alias("rep"), "text")
+    held = materialise(held, f"{label}-texts")
+    both = pairs.join(held.select(F.col("rep").alias("a"), F.col("text").alias("ta")), "a").join(held.select(F.col("rep").alias("b"), F.col("text").alias("tb")), "b")
 
     def check(batches):
         ids, held = Ids(), {}
@@ -122,13 +185,25 @@ def _verified(pairs: DataFrame, texts_of: DataFrame, similarity: float) -> DataF
             if t not in held:
                 if len(held) > 256:
                     held.clear()
-                held[t] = np.unique(word_shingles(t, ids))
+                held[t] = weighted_shingles(t, ids)
             return held[t]
         for b in batches:
             ok = [jaccard(of(x), of(y)) >= similarity for x, y in zip(texts(b.column(2)), texts(b.column(3)), strict=True)]
             yield b.select(["a", "b"]).filter(pa.array(ok, pa.bool_()))
 
-    return both.select("a", "b", "ta", "tb").mapInArrow(check, "a bigint, b bigint")
+    return materialise(both.select("a", "b", "ta", "tb").mapInArrow(check, "a bigint, b bigint"), f"{label}-links")
+
+
+def _joined(parts: DataFrame | None, links: DataFrame) -> DataFrame:
+    """parts (node, component) with the components that links (a, b) connect made one. Only components are searched."""
+    if parts is None:
+        return materialise(components(links, "text-components"), "text-parts")
+    of = lambda c: (links.select(c).distinct().join(parts, F.col(c) == F.col("node"), "left").select(c, F.coalesce("component", c).alias(f"p{c}")))
+    edges = links.join(of("a"), "a").join(of("b"), "b").select(F.col("pa").alias("a"), F.col("pb").alias("b")).where("a <> b").distinct()
+    up = materialise(components(edges, "text-components"), "text-merges").select(F.col("node").alias("was"), F.col("component").alias("is"))
+    old = parts.join(up, F.col("component") == F.col("was"), "left").select("node", F.coalesce("is", "component").alias("component"))
+    new = up.join(parts, F.col("was") == F.col("node"), "left_anti").select(F.col("was").alias("node"), F.col("is").alias("component"))
+    return materialise(old.unionByName(new), "text-parts")
 
 
 def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", similarity: float = 0.8, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
@@ -140,68 +215,66 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", si
     k = bands * rows
     small_batches(spark)
     base = docs.select(F.col(key).cast("long").alias("id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
-    print_of = F.unhex(F.sha2(F.col("text").cast("binary"), 256))
-    members = materialise(base.select("id", print_of.alias("print")), "text-prints")
-    # copies of one text are counted where they lie before they are shuffled
-    classes = members.where("id is not null").groupBy("print").agg(F.min("id").alias("rep"))
-    member_of = materialise(members.where("id is not null").join(classes, "print").select("id", "rep"), "text-classes")
-    # one row for each text: a repeated id may stand for several texts, so take the row whose print the class has
-    chosen = base.where("id is not null").withColumn("print", print_of).join(classes.withColumnRenamed("rep", "id"), ["id", "print"], "left_semi").select(F.col("id").alias("rep"), "text")
+    printed = base.where("id is not null").select("id", F.unhex(F.sha2(F.col("text").cast("binary"), 256)).alias("print"), "text")
 
-    def banded(batches):
+    def sign(batches):
         ids = Ids()
         for b in batches:
-            keys, reps = [], []
-            for r, t in zip(b.column(0).to_pylist(), texts(b.column(1)), strict=True):
-                if (sig := signature(t, ids, k)) is not None:
-                    keys.append(band_keys(sig, bands))
-                    reps.append(r)
-            flat = np.concatenate(keys).view(np.int64) if keys else np.zeros(0, np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(flat), pa.array(np.repeat(np.array(reps, np.int64), bands))], ["band", "rep"])
-
-    places = materialise(chosen.mapInArrow(banded, "band bigint, rep bigint").dropDuplicates(["band", "rep"]), "bands")
+            sigs, has = signatures(texts(b.column(2)), ids, k)
+            flat = band_keys(sigs[has], bands).view(np.int64).reshape(-1)
+            starts = np.concatenate([[0], np.cumsum(has) * bands]).astype(np.int32)
+            # sixteen bits of each coordinate: agreement by chance adds little to an estimate
+            short = [(x & np.uint64(0xFFFF)).astype("<u2").tobytes() if y else b"" for x, y in zip(sigs, has, strict=True)]
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.ListArray.from_arrays(pa.array(starts), pa.array(flat)), pa.array(short, pa.binary())], ["id", "print", "bands", "sig"])
+
+    # texts are signed where they lie; from here on only signatures are shuffled, and the texts of likely pairs
+    signed = materialise(printed.mapInArrow(sign, "id bigint, print binary, bands array<bigint>, sig binary"), "signatures")
+    # copies of one text are counted where they lie before they are shuffled
+    classes = materialise(signed.groupBy("print").agg(F.min("id").alias("rep")), "text-classes")
+    reps = signed.join(classes.withColumnRenamed("rep", "id"), ["id", "print"], "left_semi").dropDuplicates(["id", "print"])
+    reps = materialise(reps.withColumnRenamed("id", "rep"), "representatives")
+
+    places = reps.select("rep", F.explode("bands").alias("band"))
     shared = places.groupBy("band").agg(F.min("rep").alias("hub"), F.max("rep").alias("last")).where("hub <> last").select("band", "hub")
     met = materialise(places.join(shared, "band"), "buckets")
-    star = materialise(met.where("rep <> hub").select(F.col("rep").alias("a"), F.col("hub").alias("b")).distinct(), "stars")
-    asked = star.select("a").unionByName(star.select(F.col("b").alias("a"))).distinct().withColumnRenamed("a", "rep")
-    compared = materialise(chosen.join(asked, "rep", "left_semi").dropDuplicates(["rep"]), "compared-texts")
-    good = materialise(_verified(star, compared, similarity), "links")
-    parts = components(good, "text-components")
-    more = _across(spark, met, parts, compared, similarity, k)
-    edges = good if more is None else good.unionByName(more)
-    if more is not None:
-        parts = components(edges, "text-components")
+    star = materialise(met.where("rep <> hub").groupBy(F.col("rep").alias("a")).agg(F.min("hub").alias("b")), "stars")
+    parts = _joined(None, _verified(_likely(star, reps, similarity, k), printed, reps, similarity, "hub"))
+
+    def torn() -> DataFrame:
+        """Buckets that lie in several components, with the component of their hub."""
+        told = met.join(parts, F.col("rep") == F.col("node"), "left").select("band", "hub", "rep", F.coalesce("component", "rep").alias("part"))
+        in_two = told.groupBy("band").agg(F.min("part").alias("p0"), F.max("part").alias("p1"), F.max(F.when(F.col("rep") == F.col("hub"), F.col("part"))).alias("hub_part"), F.count("*").alias("n"))
+        return materialise(told.join(in_two.where("p0 <> p1").select("band", "hub_part", "n"), "band"), "torn-buckets")
+
+    left = torn()
+    again = left.where("part <> hub_part").select(F.col("rep").alias("a"), F.col("hub").alias("b")).distinct().join(star, ["a", "b"], "left_anti")
+    links = _verified(_likely(again, reps, similarity, k), printed, reps, similarity, "second-hub")
+    if not links.isEmpty():
+        parts = _joined(parts, links)
+        left = torn()
+    left = left.where("n > 2")
+    if not left.isEmpty():
+        links = _verified(_across(left, reps, similarity, k), printed, reps, similarity, "further")
+        if not links.isEmpty():
+            parts = _joined(parts, links)
+    member_of = signed.select("id", "print").join(classes, "print").select("id", "rep")
     out = member_of.join(parts, F.col("rep") == F.col("node"), "left").select("id", F.col("rep").alias("class_id"), F.coalesce("component", "rep").alias("component_id"))
     out = out.unionByName(base.where("id is null").select("id", F.col("id").alias("class_id"), F.col("id").alias("component_id")))
     return out.select(F.col("id").alias(key), "class_id", "component_id", F.coalesce(F.col("id") == F.col("component_id"), F.lit(True)).alias("kept"))
 
 
-def _across(spark, met: DataFrame, parts: DataFrame, compared: DataFrame, similarity: float, k: int) -> DataFrame | None:
-    """Verified pairs of buckets whose members the first pass left in several components, hubs' own pairs excepted."""
+def _across(left: DataFrame, reps: DataFrame, similarity: float, k: int) -> DataFrame:
+    """Likely pairs of buckets whose members lie in several components, hubs' own pairs excepted."""
     import pyarrow as pa
 
-    told = met.join(parts, F.col("rep") == F.col("node"), "left").select("band", "hub", "rep", F.coalesce("component", "rep").alias("part"))
-    torn = told.groupBy("band").agg(F.min("part").alias("p0"), F.max("part").alias("p1"), F.count("*").alias("n")).where("p0 <> p1 and n > 2").select("band", "n")
-    left = materialise(told.join(torn, "band"), "torn-buckets")
-    if left.isEmpty():
-        return None
-    need = left.select("rep").distinct()
-
-    def sign(batches):
-        ids = Ids()
-        for b in batches:
-            sigs = [signature(t, ids, k) for t in texts(b.column(1))]
-            # sixteen bits of each coordinate: agreement by chance adds little to an estimate
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([(s & np.uint64(0xFFFF)).astype("<u2").tobytes() for s in sigs], pa.binary())], ["rep", "sig"])
-
-    sigs = materialise(compared.join(need, "rep", "left_semi").select("rep", "text").mapInArrow(sign, "rep bigint, sig binary"), "signatures")
+    spark = left.sparkSession
+    sigs = reps.select("rep", "sig")
     blocks = F.ceil(F.col("n") / F.lit(BLOCK)).cast("int")
     placed = left.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     side = F.when(F.col("own") == F.col("other"), 2).when(F.col("own") < F.col("other"), 0).otherwise(1)
     work = placed.select(F.xxhash64("band", F.least("own", "other"), F.greatest("own", "other")).alias("g"), side.alias("side"), "hub", "rep", "part").join(sigs, "rep")
     work = work.repartition(partitions(spark), "g").sortWithinPartitions("g", "rep")
-    # five standard deviations of an estimate below the wanted similarity
-    least = similarity - 5 * math.sqrt(similarity * (1 - similarity) / k)
+    least = _least(similarity, k)
 
     def estimate(batches):
         def settle(t):
@@ -237,12 +310,12 @@ def _across(spark, met: DataFrame, parts: DataFrame, compared: DataFrame, simila
         if held:
             yield from settle(pa.Table.from_batches(held))
 
-    pairs = materialise(work.mapInArrow(estimate, "a bigint, b bigint").distinct(), "further-pairs")
-    return materialise(_verified(pairs, compared, similarity), "further-links")
+    return work.mapInArrow(estimate, "a bigint, b bigint").distinct()
 
 
 def keep_first(docs: DataFrame, key: str = "doc_id", text: str = "text", similarity: float = 0.8) -> DataFrame:
     """One document of each component, all columns as they were. Rows that repeat a kept id with an equal text are one."""
     found = near_duplicates(docs, key, text, similarity)
-    kept = found.where("kept").select(F.col(key).alias("_k_id")).distinct()
-    return docs.dropDuplicates([key, text]).join(kept, F.col(key).eqNullSafe(F.col("_k_id")), "left_semi")
+    own = fresh(docs, "kept_id")
+    kept = found.where("kept").select(F.col(key).alias(own)).distinct()
+    return docs.dropDuplicates([key, text]).join(kept, F.col(key).eqNullSafe(F.col(own)), "left_semi")

@@ -180,11 +180,25 @@ def test_embeddings_against_brute_force(spark, monkeypatch):
 def test_darts_estimate_similarity():
     rng = np.random.default_rng(0)
     e = rng.integers(0, 2**63, 600, dtype=np.int64).astype(np.uint64)
-    a, b = minhash_dedup.darts(e[:500], None, 1500), minhash_dedup.darts(e[100:], None, 1500)
-    assert abs((a == b).mean() - 4 / 6) < 0.05
+    both = minhash_dedup.darts(np.repeat([0, 1], 500), np.concatenate([e[:500], e[100:]]), np.ones(1000), 2, 1500)
+    assert abs((both[0] == both[1]).mean() - 4 / 6) < 0.05
     w, v = rng.uniform(0.2, 6, 300), rng.uniform(0.2, 6, 300)
-    same = (minhash_dedup.darts(e[:300], w, 2000) == minhash_dedup.darts(e[:300], v, 2000)).mean()
-    assert abs(same - np.minimum(w, v).sum() / np.maximum(w, v).sum()) < 0.05
+    both = minhash_dedup.darts(np.repeat([0, 1], 300), np.concatenate([e[:300], e[:300]]), np.concatenate([w, v]), 3, 2000)
+    assert abs((both[0] == both[1]).mean() - np.minimum(w, v).sum() / np.maximum(w, v).sum()) < 0.05
+    assert not both[2].any()
+
+
+def test_signatures_do_not_depend_on_the_batch():
+    rng = random.Random(1)
+    some = [" ".join(rng.choice("abcdefgh") for _ in range(rng.choice([0, 1, 3, 4, 5, 6, 40, 900]))).encode() for _ in range(60)]
+    all_, has = minhash_dedup.signatures(some, Ids())
+    for t, sig, words in zip(some, all_, has, strict=True):
+        one, there = minhash_dedup.signatures([t], Ids())
+        assert (one[0] == sig).all() and bool(there[0]) == bool(words) == bool(t.split())
+    owner, element, weight = minhash_dedup.weighted_sets([Ids().of(t.split()) for t in some])
+    for i, t in enumerate(some):
+        elements, weights = minhash_dedup.weighted_shingles(t, Ids())
+        assert (element[owner == i] == elements).all() and (weight[owner == i] == weights).all()
 
 
 def test_near_duplicates_against_brute_force(spark):
@@ -198,12 +212,14 @@ def test_near_duplicates_against_brute_force(spark):
         for _ in range(rng.randint(0, max(1, len(t) // 30))):
             t[rng.randrange(len(t))] = rng.choice(vocab)
         texts.append(t)
-    docs = [(i * 3 + 1, " ".join(t)) for i, t in enumerate(texts)] + [(1000, ""), (1001, None), (1002, "a b"), (1003, "A  b"), (None, "q")]
+    for i in range(20):  # the same passages, repeated more or less often: alike as sets, not as weighted sets
+        texts.append(texts[10] * (1 + i % 4) + texts[11])
+    docs = [(i * 3 + 1, " ".join(t)) for i, t in enumerate(texts)] + [(1000, ""), (1001, None), (1002, "a b"), (1003, "A  b"), (None, "q"), (None, "q"), (1, " ".join(texts[0])), (1, " ".join(texts[0]))]
     got = {r.doc_id: r.component_id for r in minhash_dedup.near_duplicates(spark.createDataFrame(docs, "doc_id bigint, text string")).collect()}
     ids, sets = Ids(), {}
     for d, t in docs:
         if d is not None:
-            sets[d] = set(minhash_dedup.word_shingles((t or "").encode(), ids).tolist())
+            sets[d] = collections.Counter(dict(zip(*(x.tolist() for x in minhash_dedup.weighted_shingles((t or "").encode(), ids)), strict=True)))
     comp = {d: d for d in sets}
     def root(d):
         while comp[d] != d:
@@ -211,7 +227,7 @@ def test_near_duplicates_against_brute_force(spark):
         return d
     for a, b in itertools.combinations(sorted(sets), 2):
         x, y = sets[a], sets[b]
-        if (not x and not y) or (x | y and len(x & y) / len(x | y) >= 0.8):
+        if (not x and not y) or (x | y and (x & y).total() / (x | y).total() >= 0.8):
             ra, rb = root(a), root(b)
             comp[max(ra, rb)] = min(ra, rb)
     assert all(got[d] == root(d) for d in sets) and got[None] is None
