@@ -355,7 +355,8 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", order: int =
         levels = block.levels(order)
         p, counts = _probabilities(block, rows, levels, model, order)
         docs_ = len(block.lengths)
-        by_doc = lambda v: np.bincount(block.doc, weights=v, minlength=docs_)
+        starts = np.cumsum(block.lengths) - block.lengths  # no text is without tokens
+        by_doc = lambda v: np.add.reduceat(v.astype(np.longdouble), starts).astype(np.float64) if docs_ else np.zeros(0)
         c = counts[0][block.tokens]
         base = by_doc(np.log10((c + half) / (train_tokens + half * (kinds + 1))))
         full = by_doc(np.log10(p)[levels[-1].at])

@@ -8,12 +8,13 @@ coordinate is empty, that time doubles. Elements of large sets mostly need one c
 O(elements + k log k); the texts of a batch are signed together. Two sets agree on a coordinate with the probability of
 their weighted Jaccard similarity (sum of least weights over sum of greatest), the similarity that is checked.
 
-Exact copies are one class, and only its least id takes part. Classes that share a band are candidates, in three
-rounds, each of which leaves out what earlier ones have connected: first each class against one hub, the least id in
-any of its buckets; then against the hubs of its other buckets; then all remaining pairs of a bucket, in blocks. A pair
-goes to the exact check where its signatures allow the similarity (five standard deviations below it). So no pair in
-any bucket is lost, no bucket is expanded into pairs of one component, and a class has one edge before the first
-search for components.
+Exact copies are one class, and only its least id takes part. Classes that share a band are candidates, in two rounds:
+first each class against one hub, the least id in any of its buckets; then, in the buckets that this leaves in several
+components, all members of different components, in blocks that meet two by two. A pair goes to the exact check where
+its signatures allow the similarity (five standard deviations below it). In the second round pairs are formed, and
+checked against the words, inside a task only, each in the first band in which the two meet; a task gives out no more
+links than connect its block. So no pair in any bucket is lost, and no row stands for a pair but one hub for each
+class and the links that matter. The texts of the second round go to blocks only where the signatures found a pair.
 
 Words are runs of non-white-space bytes with A-Z lower-cased; shingles are five of them in a row; a text with fewer
 words is one shingle. Defined results: null counts as empty text; texts without words are near nothing but their exact
@@ -167,16 +168,20 @@ def _likely(pairs: DataFrame, reps: DataFrame, similarity: float, k: int) -> Dat
     return both.select("a", "b", "sa", "sb").mapInArrow(run, "a bigint, b bigint")
 
 
+def _texts(asked: DataFrame, docs: DataFrame, reps: DataFrame, label: str) -> DataFrame:
+    """(rep, text) of representatives, one row each. docs holds (id, print, text)."""
+    prints = asked.distinct().join(reps.select("rep", "print"), "rep").withColumnRenamed("rep", "id")
+    # repeated rows of an id have one text for a print, so any of them will do
+    held = docs.join(prints, ["id", "print"], "left_semi").dropDuplicates(["id", "print"]).select(F.col("id").alias("rep"), "text")
+    return materialise(held, f"{label}-texts")
+
+
 def _verified(pairs: DataFrame, docs: DataFrame, reps: DataFrame, similarity: float, label: str) -> DataFrame:
-    """Pairs (a, b) of representatives whose texts are similar enough. docs holds (id, print, text); each text joins by
-    its representative, once."""
+    """Pairs (a, b) of representatives whose texts are similar enough."""
     import pyarrow as pa
 
     pairs = materialise(pairs, f"{label}-pairs")
-    asked = pairs.select(F.explode(F.array("a", "b")).alias("rep")).distinct().join(reps.select("rep", "print"), "rep")
-    # repeated rows of an id have one text for a print, so any of them will do
-    held = docs.join(asked.withColumnRenamed("rep", "id"), ["id", "print"], "left_semi").dropDuplicates(["id", "print"]).select(F.col("id").alias("rep"), "text")
-    held = materialise(held, f"{label}-texts")
+    held = _texts(pairs.select(F.explode(F.array("a", "b")).alias("rep")), docs, reps, label)
     both = pairs.join(held.select(F.col("rep").alias("a"), F.col("text").alias("ta")), "a").join(held.select(F.col("rep").alias("b"), F.col("text").alias("tb")), "b")
 
     def check(batches):
@@ -234,83 +239,128 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", si
     reps = signed.join(classes.withColumnRenamed("rep", "id"), ["id", "print"], "left_semi").dropDuplicates(["id", "print"])
     reps = materialise(reps.withColumnRenamed("id", "rep"), "representatives")
 
-    places = reps.select("rep", F.explode("bands").alias("band"))
+    places = reps.select("rep", F.posexplode("bands").alias("t", "band"))
     shared = places.groupBy("band").agg(F.min("rep").alias("hub"), F.max("rep").alias("last")).where("hub <> last").select("band", "hub")
     met = materialise(places.join(shared, "band"), "buckets")
-    star = materialise(met.where("rep <> hub").groupBy(F.col("rep").alias("a")).agg(F.min("hub").alias("b")), "stars")
+    star = met.where("rep <> hub").groupBy(F.col("rep").alias("a")).agg(F.min("hub").alias("b"))
     parts = _joined(None, _verified(_likely(star, reps, similarity, k), printed, reps, similarity, "hub"))
 
-    def torn() -> DataFrame:
-        """Buckets that lie in several components, with the component of their hub."""
-        told = met.join(parts, F.col("rep") == F.col("node"), "left").select("band", "hub", "rep", F.coalesce("component", "rep").alias("part"))
-        in_two = told.groupBy("band").agg(F.min("part").alias("p0"), F.max("part").alias("p1"), F.max(F.when(F.col("rep") == F.col("hub"), F.col("part"))).alias("hub_part"), F.count("*").alias("n"))
-        return materialise(told.join(in_two.where("p0 <> p1").select("band", "hub_part", "n"), "band"), "torn-buckets")
-
-    left = torn()
-    again = left.where("part <> hub_part").select(F.col("rep").alias("a"), F.col("hub").alias("b")).distinct().join(star, ["a", "b"], "left_anti")
-    links = _verified(_likely(again, reps, similarity, k), printed, reps, similarity, "second-hub")
+    told = met.join(parts, F.col("rep") == F.col("node"), "left").select("band", "t", "rep", F.coalesce("component", "rep").alias("part"))
+    in_two = told.groupBy("band").agg(F.min("part").alias("p0"), F.max("part").alias("p1"), F.count("*").alias("n")).where("p0 <> p1").select("band", "n")
+    links = _across(materialise(told.join(in_two, "band"), "torn-buckets"), printed, reps, similarity, bands, rows)
     if not links.isEmpty():
         parts = _joined(parts, links)
-        left = torn()
-    left = left.where("n > 2")
-    if not left.isEmpty():
-        links = _verified(_across(left, reps, similarity, k), printed, reps, similarity, "further")
-        if not links.isEmpty():
-            parts = _joined(parts, links)
     member_of = signed.select("id", "print").join(classes, "print").select("id", "rep")
     out = member_of.join(parts, F.col("rep") == F.col("node"), "left").select("id", F.col("rep").alias("class_id"), F.coalesce("component", "rep").alias("component_id"))
     out = out.unionByName(base.where("id is null").select("id", F.col("id").alias("class_id"), F.col("id").alias("component_id")))
     return out.select(F.col("id").alias(key), "class_id", "component_id", F.coalesce(F.col("id") == F.col("component_id"), F.lit(True)).alias("kept"))
 
 
-def _across(left: DataFrame, reps: DataFrame, similarity: float, k: int) -> DataFrame:
-    """Likely pairs of buckets whose members lie in several components, hubs' own pairs excepted."""
+def _across(torn: DataFrame, docs: DataFrame, reps: DataFrame, similarity: float, bands: int, rows: int) -> DataFrame:
+    """Links (a, b) between the components of buckets (band, t, rep, part, n) that lie in several: as many as join what
+    the buckets' pairs join. A bucket of over BLOCK members is dealt to blocks, which meet two by two."""
     import pyarrow as pa
 
-    spark = left.sparkSession
-    sigs = reps.select("rep", "sig")
+    n, k = partitions(torn.sparkSession), bands * rows
     blocks = F.ceil(F.col("n") / F.lit(BLOCK)).cast("int")
-    placed = left.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    placed = torn.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     side = F.when(F.col("own") == F.col("other"), 2).when(F.col("own") < F.col("other"), 0).otherwise(1)
-    work = placed.select(F.xxhash64("band", F.least("own", "other"), F.greatest("own", "other")).alias("g"), side.alias("side"), "hub", "rep", "part").join(sigs, "rep")
-    work = work.repartition(partitions(spark), "g").sortWithinPartitions("g", "rep")
-    least = _least(similarity, k)
-
-    def estimate(batches):
-        def settle(t):
-            g, side, part = (t.column(c).to_numpy() for c in ("g", "side", "part"))
-            rep, hub = t.column("rep").to_numpy(), t.column("hub").to_numpy()
-            sig = np.frombuffer(b"".join(t.column("sig").to_pylist()), "<u2").reshape(t.num_rows, k)
-            live, step = np.arange(len(g)), 1
-            while True:
-                live = live[live + step < len(g)]
-                live = live[g[live] == g[live + step]]
-                if not len(live):
-                    return
-                i, j = live, live + step
-                ok = ((side[i] != side[j]) | (side[i] == 2)) & (part[i] != part[j]) & (rep[i] != hub[i]) & (rep[j] != hub[j])
-                i, j = i[ok], j[ok]
-                if len(i):
-                    ok = (sig[i] == sig[j]).mean(axis=1) >= least
-                    a, b = rep[i[ok]], rep[j[ok]]
-                    if len(a):
-                        yield pa.RecordBatch.from_arrays([pa.array(np.maximum(a, b)), pa.array(np.minimum(a, b))], ["a", "b"])
-                step += 1
+    work = placed.select(F.xxhash64("band", F.least("own", "other"), F.greatest("own", "other")).alias("g"), side.alias("side"), "t", "rep", "part")
+    dealt = lambda df: df.repartition(n, "g").sortWithinPartitions("g", "rep")
 
+    def whole(batches, most_rows: int, most_bytes: int):
+        """Tables that hold whole groups."""
         held = []
         for b in batches:
             held.append(b)
-            if sum(x.num_rows for x in held) < 20_000:
+            if sum(x.num_rows for x in held) < most_rows and sum(x.nbytes for x in held) < most_bytes:
                 continue
             t = pa.Table.from_batches(held)
             g = t.column("g").to_numpy()
             if cut := int(np.searchsorted(g, g[-1])):
-                yield from settle(t.slice(0, cut))
+                yield t.slice(0, cut)
                 held = t.slice(cut).to_batches()
         if held:
-            yield from settle(pa.Table.from_batches(held))
+            yield pa.Table.from_batches(held)
+
+    least = _least(similarity, k)
 
-    return work.mapInArrow(estimate, "a bigint, b bigint").distinct()
+    def pairs(t):
+        """Places (i, j) of likely pairs of different components that first meet in this band."""
+        g, side, part, band = (t.column(c).to_numpy() for c in ("g", "side", "part", "t"))
+        sig = np.frombuffer(b"".join(t.column("sig").to_pylist()), "<u2").reshape(t.num_rows, k)
+        live, step = np.arange(len(g)), 1
+        while True:
+            live = live[live + step < len(g)]
+            live = live[g[live] == g[live + step]]
+            if not len(live):
+                return
+            i, j = live, live + step
+            ok = ((side[i] != side[j]) | (side[i] == 2)) & (part[i] != part[j])
+            i, j = i[ok], j[ok]
+            if len(i):
+                same = sig[i] == sig[j]
+                ok = (same.mean(axis=1) >= least) & (same.reshape(len(i), bands, rows).all(axis=2).argmax(axis=1) == band[i])
+                yield i[ok], j[ok]
+            step += 1
+
+    def mark(batches):
+        for t in whole(batches, 20_000, 32 << 20):
+            some = np.zeros(t.num_rows, bool)
+            for i, j in pairs(t):
+                some[i] = some[j] = True
+            yield from t.filter(pa.array(some)).to_batches()
+
+    kinds = "g bigint, side int, t int, rep bigint, part bigint, sig binary"
+    likely = materialise(dealt(work.join(reps.select("rep", "sig"), "rep").select("g", "side", "t", "rep", "part", "sig")).mapInArrow(mark, kinds), "likely-members")
+
+    def connect(batches):
+        ids = Ids()
+        for t in whole(batches, 20_000, 32 << 20):
+            rep, root = t.column("rep").to_numpy(), t.column("part").to_numpy().copy()
+            sets = [_occurrences(*weighted_shingles(x, ids)) for x in texts(t.column("text").combine_chunks())]
+            g = t.column("g").to_numpy()
+            first, end = np.searchsorted(g, g), np.searchsorted(g, g, "right")
+            found = list(pairs(t))
+            i, j = (np.concatenate([x[y] for x in found]) if found else np.zeros(0, np.int64) for y in (0, 1))
+            order = np.lexsort((j, i))
+            i, j = i[order], j[order]
+            out = []
+            for at, stop in _runs(i):
+                a, js = i[at], j[at:stop]
+                js = js[root[js] != root[a]]
+                if not len(js):
+                    continue
+                mine = sets[a]
+                flat = np.concatenate([sets[x] for x in js])
+                sizes = np.array([len(sets[x]) for x in js])
+                place = np.minimum(np.searchsorted(mine, flat), len(mine) - 1)
+                both = np.add.reduceat((mine[place] == flat).astype(np.int64), np.cumsum(sizes) - sizes)
+                js = js[both / (len(mine) + sizes - both) >= similarity]
+                for x in js:
+                    if root[x] != root[a]:
+                        out.append((max(rep[a], rep[x]), min(rep[a], rep[x])))
+                        mates = root[first[a] : end[a]]
+                        mates[mates == root[x]] = root[a]
+            yield pa.RecordBatch.from_arrays([pa.array([int(x[y]) for x in out], pa.int64()) for y in (0, 1)], ["a", "b"])
+
+    held = _texts(likely.select("rep"), docs, reps, "torn")
+    return materialise(dealt(likely.join(held, "rep")).mapInArrow(connect, "a bigint, b bigint").distinct(), "torn-links")
+
+
+def _runs(a: np.ndarray):
+    """(first, end) of each run of equal numbers."""
+    edge = np.concatenate([[0], np.nonzero(np.diff(a))[0] + 1, [len(a)]]) if len(a) else np.zeros(1, np.int64)
+    return zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True)
+
+
+def _occurrences(elements: np.ndarray, weights: np.ndarray) -> np.ndarray:
+    """A weighted set as a plain sorted set: an element of weight w is w members."""
+    if weights.max(initial=0) <= 1:
+        return elements
+    nth = np.arange(weights.sum()) - np.repeat(np.cumsum(weights) - weights, weights)
+    each = np.repeat(elements, weights)
+    return np.sort(np.where(nth == 0, each, mix64(each ^ mix64(nth.astype(np.uint64)))))
 
 
 def keep_first(docs: DataFrame, key: str = "doc_id", text: str = "text", similarity: float = 0.8) -> DataFrame:
