@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.space import GridSpec, gap
+from ..lineage import cut
 from ..sources.motion import speeds
 from .query import population, region_cells
 
@@ -42,27 +45,47 @@ def velocity_one_shot(samples: DataFrame, queries: DataFrame, learnt: DataFrame,
 
 def velocity_stepwise(samples: DataFrame, queries: DataFrame, learnt: DataFrame, grid: GridSpec, n: int) -> DataFrame:
     """Cells from which the region is reached in n steps, each at the top speed of the cell that is left then. The
-    reached set grows step by step over cells; objects take part only in the end."""
+    reached set grows step by step over cells; objects take part only in the end.
+
+    A cell meets only what was reached last and lies within the top speed of all cells: both are dealt to square blocks
+    of that size, and a reached cell is offered to its block and the eight around it.
+    """
     rect = lambda df, p: df.select("*", *[b.alias(f"{p}{i}") for i, b in enumerate(grid.bounds(F.col("cell")))])
-    source = rect(histogram(learnt), "a").withColumnRenamed("cell", "from")
-    reached = region_cells(queries, grid).select("query_id", "cell")
-    for _ in range(n):
-        b = rect(reached, "b")
+    speeds_of = cut(histogram(learnt), "speeds")
+    far = math.isqrt(speeds_of.agg(F.coalesce(F.max("v2"), F.lit(0))).first()[0]) + 1
+    block = grid.side // grid.g + 1 + far  # no cell bridges more than one block
+    place = lambda p: [F.floor(F.col(f"{p}{i}") / block).alias(f"_{i}") for i in (0, 1)]
+    source = rect(speeds_of, "a").withColumnRenamed("cell", "from").select("*", *place("a"))
+    reached = newest = region_cells(queries, grid).select("query_id", "cell")
+    around = F.array(*[F.lit(i) for i in (-1, 0, 1)])
+    for i in range(n):
+        b = rect(newest, "b").select("*", *place("b")).withColumn("_0", F.explode(F.transform(around, lambda d: F.col("_0") + d))).withColumn("_1", F.explode(F.transform(around, lambda d: F.col("_1") + d)))
         dx, dy = gap(F.col("a0"), F.col("a2"), F.col("b0"), F.col("b2")), gap(F.col("a1"), F.col("a3"), F.col("b1"), F.col("b3"))
-        # at most states x reached cells, whatever the data: the histogram has a row for each cell of the grid
-        grown = F.broadcast(source).join(b, dx * dx + dy * dy <= F.col("v2")).select("query_id", F.col("from").alias("cell"))
-        reached = reached.unionByName(grown).distinct()
+        grown = source.join(b, ["_0", "_1"]).where(dx * dx + dy * dy <= F.col("v2")).select("query_id", F.col("from").alias("cell")).distinct()
+        newest = cut(grown.join(reached, ["query_id", "cell"], "left_anti"), "newest")
+        reached = reached.unionByName(newest)
     return samples.join(queries.select("query_id", F.col("step_now").alias("step")), "step").join(reached, ["query_id", "cell"], "left_semi").select("query_id", "oid")
 
 
 def travel_times(learnt: DataFrame, max_lag: int) -> DataFrame:
     """(cell_from, cell_to, mean_steps, n): from an object's last moment in a cell to its arrival in another, at most
-    max_lag steps later, averaged over all arrivals. The self join is by object and lag: at most max_lag rows a sample."""
+    max_lag steps later, averaged over all arrivals.
+
+    Arrivals meet departures (the last sample of a stay) of the same object in the same or the preceding stretch of
+    max_lag steps: what is shuffled is as large as the samples, whatever the lag.
+    """
     w = Window.partitionBy("oid").orderBy("step")
-    arrive = learnt.withColumns({"_p": F.lag("cell").over(w), "_q": F.lag("step").over(w)}).where("_q = step - 1 and _p <> cell").select("oid", F.col("step").alias("j"), F.col("cell").alias("cell_to"))
-    back = arrive.withColumn("step", F.explode(F.sequence(F.col("j") - max_lag, F.col("j") - 1)))
-    left = back.join(learnt.select("oid", "step", F.col("cell").alias("cell_from")), ["oid", "step"]).where("cell_from <> cell_to")
-    last = left.groupBy("oid", "j", "cell_to", "cell_from").agg((F.col("j") - F.max("step")).alias("steps"))
+    before = F.lag("step").over(w) == F.col("step") - 1
+    after = F.lead("step").over(w) == F.col("step") + 1
+    ends = learnt.select(
+        "oid", "step", "cell", F.coalesce(before & (F.lag("cell").over(w) != F.col("cell")), F.lit(False)).alias("arrives"), (~F.coalesce(after & (F.lead("cell").over(w) == F.col("cell")), F.lit(False))).alias("departs")
+    )
+    stretch = F.expr(f"step div {max_lag}")
+    came = ends.where("arrives").select("oid", F.col("step").alias("j"), F.col("cell").alias("cell_to"), stretch.alias("_b"))
+    # a stay that began before the arrival and outlasts the window's begin counts by its last sample
+    left = ends.where("departs").select("oid", "step", F.col("cell").alias("cell_from"), F.explode(F.array(stretch, stretch + 1)).alias("_b"))
+    pairs = came.join(left, ["oid", "_b"]).where(f"step < j and step >= j - {max_lag} and cell_from <> cell_to")
+    last = pairs.groupBy("oid", "_b", "j", "cell_to", "cell_from").agg((F.col("j") - F.max("step")).alias("steps"))
     return last.groupBy("cell_from", "cell_to").agg(F.avg("steps").alias("mean_steps"), F.count("*").alias("n"))
 
 

@@ -70,29 +70,46 @@ def with_stays(model: DataFrame, k: int) -> DataFrame:
     return model.select(*s(k + 1), "cnt", "p").unionByName(stay)
 
 
+def _step(tensor: DataFrame, model: DataFrame, k: int) -> DataFrame:
+    """One more step of (s0..s{k-1}, t0..t{k-1}, p), the contexts and the k states that are then the last."""
+    t, u = [f"t{i}" for i in range(k)], [f"u{i}" for i in range(k)]
+    move = model.select(*[F.col(f"s{i}").alias(t[i]) for i in range(k)], F.col(f"s{k}").alias("_e"), F.col("p").alias("_p"))
+    moved = tensor.join(move, t).select(*s(k), *[F.col(t[j + 1]).alias(u[j]) for j in range(k - 1)], F.col("_e").alias(u[k - 1]), (F.col("p") * F.col("_p")).alias("p"))
+    return moved.groupBy(*s(k), *u).agg(F.sum("p").alias("p")).select(*s(k), *[F.col(u[j]).alias(t[j]) for j in range(k)], "p")
+
+
+def _one_step(model: DataFrame, k: int) -> DataFrame:
+    return model.select(*s(k), *[F.col(f"s{i + 1}").alias(f"t{i}") for i in range(k)], "p")
+
+
+def _ends(tensor: DataFrame, k: int) -> DataFrame:
+    return tensor.groupBy(*s(k), F.col(f"t{k - 1}").alias("e")).agg(F.sum("p").alias("p"))
+
+
 def n_step(model: DataFrame, k: int, n: int) -> DataFrame:
-    """(s0..s{k-1}, last state e after n steps, p): the n-step tensor, context kept and the window of states carried."""
+    """(s0..s{k-1}, last state e after n steps, p): the n-step tensor."""
     from ..lineage import cut
 
-    c, t = s(k), [f"t{i}" for i in range(k)]
-    now = model.select(*c, *[F.col(f"s{i + 1}").alias(t[i]) for i in range(k)], "p")
-    step = model.select(*[F.col(f"s{i}").alias(t[i]) for i in range(k)], F.col(f"s{k}").alias("_e"), F.col("p").alias("_p"))
-    for i in range(n - 1):
-        moved = now.join(step, t).select(*c, *[F.col(t[j + 1]).alias(f"u{j}") for j in range(k - 1)], F.col("_e").alias(f"u{k - 1}"), (F.col("p") * F.col("_p")).alias("p"))
-        now = moved.groupBy(*c, *[f"u{j}" for j in range(k)]).agg(F.sum("p").alias("p")).select(*c, *[F.col(f"u{j}").alias(t[j]) for j in range(k)], "p")
-        if i % 8 == 7:
+    now = _one_step(model, k)
+    for i in range(2, n + 1):
+        now = _step(now, model, k)
+        if i % 8 == 0:
             now = cut(now, "n-step")
-    return now.groupBy(*c, F.col(t[-1]).alias("e")).agg(F.sum("p").alias("p"))
+    return _ends(now, k)
 
 
-def convergence(model: DataFrame, n_most: int) -> DataFrame:
-    """(n, mean_tv, max_tv) of an order-1 chain: total variation between the n-step and (n+1)-step rows."""
-    out = []
+def convergence(model: DataFrame, n_most: int, k: int = 1) -> DataFrame:
+    """(n, mean_tv, max_tv): total variation between what a context leads to after n and after n + 1 steps. Each tensor
+    is written once and the next one is one product with it."""
+    from ..lineage import cut
+
+    out, now = [], cut(_one_step(model, k), "n-step")
     for n in range(1, n_most + 1):
-        a, b = n_step(model, 1, n), n_step(model, 1, n + 1)
-        d = a.withColumnRenamed("p", "pa").join(b.withColumnRenamed("p", "pb"), ["s0", "e"], "full_outer")
-        tv = d.groupBy("s0").agg((F.sum(F.abs(F.coalesce("pa", F.lit(0.0)) - F.coalesce("pb", F.lit(0.0)))) / 2).alias("tv"))
+        after = cut(_step(now, model, k), "n-step")
+        d = _ends(now, k).withColumnRenamed("p", "pa").join(_ends(after, k).withColumnRenamed("p", "pb"), [*s(k), "e"], "full_outer")
+        tv = d.groupBy(*s(k)).agg((F.sum(F.abs(F.coalesce("pa", F.lit(0.0)) - F.coalesce("pb", F.lit(0.0)))) / 2).alias("tv"))
         out.append(tv.agg(F.lit(n).alias("n"), F.avg("tv").alias("mean_tv"), F.max("tv").alias("max_tv")))
+        now = after
     return reduce(DataFrame.unionByName, out)
 
 

@@ -14,6 +14,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 TILE = 4096
+#: Tiles up to which packed arrays are brought together for display.
+SHOWN = 10_000
 
 
 def offsets(m: int) -> list[str]:
@@ -65,8 +67,11 @@ def unpack(packed: DataFrame, m: int, by: list[str] = []) -> DataFrame:
 
 
 def csr_arrays(packed: DataFrame) -> tuple[list[float], list[int], list[int]]:
-    """(A, IA, JA) of a small compressed diagonal matrix, for display; diagonals in order of offset."""
-    rows = packed.orderBy("off", "tile").collect()
+    """(A, IA, JA) of a small compressed diagonal matrix, for display; diagonals in order of offset. Refused above
+    SHOWN tiles."""
+    rows = packed.orderBy("off", "tile").limit(SHOWN + 1).collect()
+    if len(rows) > SHOWN:
+        raise ValueError("too many diagonals to show")
     a, ia, ja = [], [0], []
     for r in rows:
         a += r["val"]
@@ -86,15 +91,38 @@ def drop_first(offs: DataFrame, m: int) -> DataFrame:
     return offs.select("*", *[F.col(f"d{i + 1}").alias(f"t{i}") for i in range(m - 2)])
 
 
+def numbered(rows: DataFrame, cols: list[str], name: str) -> DataFrame:
+    """The distinct values of cols with their number in order, counted in two levels: inside each value of the first
+    column, and by a running sum over those values (at most twice the states), so no task holds all rows."""
+    if not cols:
+        return rows.select(F.lit(0).cast("long").alias(name)).distinct()
+    each = rows.select(*cols).distinct()
+    inside = F.row_number().over(Window.partitionBy(cols[0]).orderBy(*cols)) - 1
+    ahead = each.groupBy(cols[0]).agg(F.count("*").alias("_n"))
+    ahead = ahead.select(cols[0], (F.sum("_n").over(Window.orderBy(cols[0]).rowsBetween(Window.unboundedPreceding, 0)) - F.col("_n")).alias("_a"))
+    return each.withColumn("_i", inside).join(ahead, cols[0]).select(*cols, (F.col("_a") + F.col("_i")).cast("long").alias(name))
+
+
 def projection_table(tensor: DataFrame, m: int) -> DataFrame:
     """(d.., alpha, beta, gamma, shift): numbers of each diagonal, of its H- and of its T-projection, in order of offset.
-
-    The windows number distinct offsets (diagonals), never elements.
-    """
-    offs = encode(tensor, m, []).select(*offsets(m)).distinct()
+    Distinct offsets (diagonals) are numbered, never elements."""
+    h, t = [f"h{i}" for i in range(m - 2)], [f"t{i}" for i in range(m - 2)]
+    offs = numbered(encode(tensor, m, []), offsets(m), "alpha")
     both = drop_first(drop_last(offs, m), m)
-    number = lambda cols: (F.dense_rank().over(Window.orderBy(*cols)) - 1).cast("long") if cols else F.lit(0).cast("long")
-    return both.select(*offsets(m), number(offsets(m)).alias("alpha"), number([f"h{i}" for i in range(m - 2)]).alias("beta"), number([f"t{i}" for i in range(m - 2)]).alias("gamma"), "shift")
+    out = both
+    for cols, name in ((h, "beta"), (t, "gamma")):
+        out = out.join(numbered(both, cols, name), cols) if cols else out.withColumn(name, F.lit(0).cast("long"))
+    return out.select(*offsets(m), "alpha", "beta", "gamma", "shift")
+
+
+def csr_rows(matrix: DataFrame, block: int = 1024) -> DataFrame:
+    """(s0, n, row_end, ja, a) of an order-1 chain: the compressed rows of a matrix, columns and values in order, and
+    where each row ends in the whole. Row ends are summed in two levels, by blocks of rows."""
+    rows = matrix.groupBy("s0").agg(F.array_sort(F.collect_list(F.struct("s1", "p"))).alias("_e")).withColumns({"n": F.size("_e").cast("long"), "_b": F.expr(f"s0 div {block}")})
+    blocks = rows.groupBy("_b").agg(F.sum("n").alias("_n"))
+    ahead = blocks.select("_b", (F.sum("_n").over(Window.orderBy("_b").rowsBetween(Window.unboundedPreceding, 0)) - F.col("_n")).alias("_a"))
+    inside = F.sum("n").over(Window.partitionBy("_b").orderBy("s0").rowsBetween(Window.unboundedPreceding, 0))
+    return rows.withColumn("_i", inside).join(ahead, "_b").select("s0", "n", (F.col("_a") + F.col("_i")).alias("row_end"), F.col("_e.s1").alias("ja"), F.col("_e.p").alias("a"))
 
 
 # ---- products
@@ -133,19 +161,25 @@ def multiply_dense_diagonals(M: DataFrame, L: DataFrame, m: int, l: int, n: int,
     return _kernel(_pair(pack_dense(M, m, n), pack_dense(L, l, n, by), m, l, by), m, by, _dense_tiles)
 
 
-def _sparse_tiles(tile, pos, val, lpos, lval):
-    _, a, b = np.intersect1d(pos, lpos, assume_unique=True, return_indices=True)
-    return pos[a], val[a] * lval[b]
+def _sparse_tiles(pair, pos, val, lpair, lpos, lval, first):
+    """Common positions of each pair: both lists are in order of (pair, position)."""
+    mine, other = pair << 44 | pos, lpair << 44 | lpos
+    at = np.minimum(np.searchsorted(other, mine), max(len(other) - 1, 0))
+    hit = np.nonzero(other[at] == mine)[0] if len(other) else np.zeros(0, np.int64)
+    return pair[hit], pos[hit], val[hit] * lval[at[hit]]
 
 
-def _dense_tiles(tile, pos, val, lpos, lval):
+def _dense_tiles(pair, pos, val, lpair, lpos, lval, first):
+    """Tiles of a pair are equally long: whole arrays are multiplied."""
     k = val * lval
     at = np.nonzero(k)[0]
-    return at + tile * TILE, k[at]
+    begin = np.searchsorted(pair, pair[at])
+    return pair[at], at - begin + first[pair[at]], k[at]
 
 
 def _kernel(pairs: DataFrame, m: int, by: list[str], product) -> DataFrame:
     import pyarrow as pa
+    import pyarrow.compute as pc
 
     off, shift = _project(m)
     sparse = "pos" in pairs.columns
@@ -156,17 +190,13 @@ def _kernel(pairs: DataFrame, m: int, by: list[str], product) -> DataFrame:
     def run(batches):
         for b in batches:
             col = {c: b.column(i) for i, c in enumerate(cols)}
-            arrays = {c: [np.asarray(x.values) for x in col[c]] for c in ("pos", "lpos", "val", "lval") if c in col}
-            picked, where, value = [], [], []
-            for i, (t, sh) in enumerate(zip(col["tile"].to_pylist(), col["shift"].to_pylist(), strict=True)):
-                at, v = product(t, *[arrays[c][i] if c in arrays else None for c in ("pos", "val", "lpos", "lval")])
-                picked.append(np.full(len(at), i))
-                where.append(at + sh)
-                value.append(v)
-            if not picked:
-                continue
-            take = pa.array(np.concatenate(picked), pa.int64())
-            yield pa.RecordBatch.from_arrays([*[col[c].take(take) for c in (*by, "off")], pa.array(np.concatenate(where), pa.int64()), pa.array(np.concatenate(value), pa.float64())], [*by, "off", "kappa", "p"])
+            flat = {c: pc.list_flatten(col[c]).to_numpy() for c in ("pos", "lpos", "val", "lval") if c in col}
+            pair, lpair = (pc.list_parent_indices(col[c]).to_numpy().astype(np.int64) for c in ("val", "lval"))
+            first = col["tile"].to_numpy().astype(np.int64) * TILE
+            picked, at, value = product(pair, flat.get("pos"), flat["val"], lpair, flat.get("lpos"), flat["lval"], first)
+            take = pa.array(picked, pa.int64())
+            where = at + col["shift"].to_numpy()[picked]
+            yield pa.RecordBatch.from_arrays([*[col[c].take(take) for c in (*by, "off")], pa.array(where, pa.int64()), pa.array(value, pa.float64())], [*by, "off", "kappa", "p"])
 
     ddl = ", ".join([*[f"{c} {kinds[c]}" for c in by], "off array<bigint>", "kappa bigint", "p double"])
     rows = ready.mapInArrow(run, ddl)
@@ -220,6 +250,15 @@ class Cost:
         return {"ordinary": float(self.n) ** self.m, "dense_diagonals": float(self.diagonals) * self.n, "sparse_diagonals": float(self.nnz + self.diagonals)}[layout]
 
 
+def space(counted: DataFrame, m: int, n: int) -> DataFrame:
+    """Rows with nnz and diagonals, once for each layout, with the bytes and operations of Cost."""
+    nnz, d = F.col("nnz").cast("double"), F.col("diagonals").cast("double")
+    full = F.lit(float(n) ** m)
+    kinds = {"ordinary": (8 * full, full), "dense_diagonals": (8 * d * (n + m - 1), d * n), "sparse_diagonals": (16 * nnz + 8 * d * m, nnz + d)}
+    each = F.explode(F.array(*[F.struct(F.lit(k).alias("layout"), b.alias("bytes"), ops.alias("operations")) for k, (b, ops) in kinds.items()]))
+    return counted.withColumn("_e", each).select(*counted.columns, "_e.layout", "_e.bytes", "_e.operations")
+
+
 def choose_layout(nnz: int, diagonals: int, n: int) -> str:
     """rows where diagonals hold about one element each, compressed where they are mostly empty, else dense."""
     if nnz < 2 * diagonals:

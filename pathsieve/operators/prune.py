@@ -4,17 +4,24 @@ from __future__ import annotations
 
 from functools import reduce
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.space import GridSpec
 from ..lineage import cut
 from . import query as q
-from .chain import grams, s
-from .diagonals import multiply_dense_diagonals, multiply_rows, multiply_sparse_diagonals
+from .chain import s
+from .diagonals import choose_layout, multiply_dense_diagonals, multiply_rows, multiply_sparse_diagonals, occupancy
 
 #: Products after which a long recurrence is written out.
 EVERY = 8
+#: Elements up to which a chain is brought to the tasks whole, as compressed diagonals (40 bytes each at order 3).
+IN_MEMORY = 2_000_000
+#: Queries whose states a task holds at a time.
+TOGETHER = 16
+
+LAYOUTS = ("rows", "sparse_diagonals", "sparse_tiles", "dense_diagonals", "auto")
 
 
 def backward(model: DataFrame, k: int, vectors: DataFrame, ahead: DataFrame | int, layout: str = "rows", states: int | None = None, floor: float = 0.0) -> DataFrame:
@@ -23,19 +30,32 @@ def backward(model: DataFrame, k: int, vectors: DataFrame, ahead: DataFrame | in
     vectors: (query_id, cell, p). ahead: steps for all queries, or (query_id, n). All queries share each product; one
     that is done leaves. With n = 0 the context's last state is looked up in the vector itself (contexts of the model).
     floor > 0 drops smaller probabilities after each product: approximate, off by at most floor a step.
+
+    layout: rows joins and sums coordinates. sparse_diagonals brings a chain of at most IN_MEMORY elements to the tasks
+    as compressed diagonals, each task then runs the whole recurrence for some queries; a larger chain takes
+    sparse_tiles, whose packed diagonals are joined and shuffled like rows. dense_diagonals multiplies whole diagonals.
+    auto chooses by the chain's occupancy.
     """
     m = k + 1
     model = model.select(*s(m), "p")
+    if layout not in LAYOUTS:
+        raise ValueError(layout)
+    if layout == "auto":
+        nnz, diagonals = occupancy(model, m, max(states or 2, 2)).select("nnz", "diagonals").first()
+        layout = choose_layout(nnz, diagonals, states or nnz)
+    if layout == "sparse_diagonals":
+        found = _in_memory(model, k, vectors, ahead, floor)
+        if found is not None:
+            return found
+        layout = "sparse_tiles"
     first = vectors.select("query_id", F.col("cell").alias("s0"), "p")
 
     def times(left: DataFrame, l: int) -> DataFrame:
         if layout == "rows":
             return multiply_rows(model, left, m, l)
-        if layout == "sparse_diagonals":
+        if layout == "sparse_tiles":
             return multiply_sparse_diagonals(model, left, m, l)
-        if layout == "dense_diagonals":
-            return multiply_dense_diagonals(model, left, m, l, states)
-        raise ValueError(layout)
+        return multiply_dense_diagonals(model, left, m, l, states)
 
     per = None if isinstance(ahead, int) else ahead
     # a list of distinct step numbers, not of queries
@@ -65,6 +85,53 @@ def backward(model: DataFrame, k: int, vectors: DataFrame, ahead: DataFrame | in
     return reduce(DataFrame.unionByName, done)
 
 
+def _in_memory(model: DataFrame, k: int, vectors: DataFrame, ahead: DataFrame | int, floor: float) -> DataFrame | None:
+    """The recurrence on compressed diagonals, whole in each task; None where the chain has over IN_MEMORY elements."""
+    import pyarrow as pa
+
+    from .compressed import Chain
+
+    held = model.limit(IN_MEMORY + 1).toArrow()
+    if held.num_rows > IN_MEMORY:
+        return None
+    sent = model.sparkSession.sparkContext.broadcast((np.stack([held.column(c).to_numpy() for c in s(k + 1)], axis=1), held.column("p").to_numpy()))
+    # a vector has at most the grid's cells
+    wanted = vectors.groupBy("query_id").agg(F.collect_list("cell").alias("cells"), F.collect_list("p").alias("ps"))
+    wanted = wanted.withColumn("n", F.lit(ahead)) if isinstance(ahead, int) else wanted.join(ahead.select("query_id", "n"), "query_id")
+    wanted = wanted.select("query_id", F.when(F.col("n") < 0, F.raise_error(F.lit("a prediction time lies in the past"))).otherwise(F.col("n")).cast("int").alias("n"), "cells", "ps")
+
+    def settle(chain, ids, ns, cells, ps):
+        which = np.repeat(np.arange(len(ids)), [len(x) for x in cells])
+        state, p = (np.concatenate([np.asarray(y, t) for y in x]) for x, t in ((cells, np.int64), (ps, np.float64)))
+        for i in np.nonzero(ns == 0)[0]:
+            # contexts that now are in the region; a vector names a cell once
+            mine = which == i
+            at, value = chain.contexts[:, -1], dict(zip(state[mine].tolist(), p[mine].tolist(), strict=True))
+            hit = np.nonzero(np.isin(at, state[mine]))[0]
+            yield np.full(len(hit), ids[i]), chain.contexts[hit], np.array([value[x] for x in at[hit].tolist()])
+        go = ns[which] > 0
+        now = None
+        for step in range(1, int(ns.max()) + 1):
+            now = chain.from_vector(which[go], state[go], p[go]) if now is None else chain.step(now)
+            if floor > 0:
+                now = now.above(floor)
+            done = ns[now.query] == step
+            out = now.only(done)
+            yield ids[out.query], out.coords(), out.val
+            now = now.only(~done)
+
+    def run(batches):
+        chain = None
+        for b in batches:
+            chain = chain or Chain(*sent.value)
+            for a in range(0, b.num_rows, TOGETHER):
+                ids, ns, cells, ps = (c.to_pylist() for c in b.slice(a, TOGETHER).columns)
+                for who, coords, p in settle(chain, np.array(ids, np.int64), np.array(ns), cells, ps):
+                    yield pa.RecordBatch.from_arrays([pa.array(who), *[pa.array(np.ascontiguousarray(coords[:, i])) for i in range(k)], pa.array(p)], ["query_id", *s(k), "p"])
+
+    return wanted.mapInArrow(run, ", ".join(["query_id bigint", *[f"{c} bigint" for c in s(k)], "p double"]))
+
+
 def shared_regions(queries: DataFrame) -> DataFrame:
     """(query_id, region_id, n): queries with equal region and horizon get one number, so they are computed once."""
     n = (F.col("step_target") - F.col("step_now")).alias("n")
@@ -106,9 +173,11 @@ MAP_LIMIT = 1_000_000
 
 
 def trie_map(paths: DataFrame, k: int) -> DataFrame:
-    """(query_id, trie): a map from whole paths to probabilities, for small sets; larger ones raise an error."""
-    sized = paths.groupBy("query_id").agg(F.count("*").alias("n"), F.collect_list(F.struct(F.concat_ws("/", *s(k)), "p")).alias("e"))
-    return sized.select("query_id", F.when(F.col("n") <= MAP_LIMIT, F.map_from_entries("e")).otherwise(F.raise_error(F.lit("too many paths for a map"))).alias("trie"))
+    """(query_id, trie): a map from whole paths to probabilities, for small sets. Paths are counted before any are
+    gathered; a query with more than MAP_LIMIT raises an error."""
+    sizes = paths.groupBy("query_id").agg(F.count("*").alias("n"))
+    name = F.when(F.col("n") > MAP_LIMIT, F.raise_error(F.lit("too many paths for a map"))).otherwise(F.concat_ws("/", *s(k)))
+    return paths.join(sizes, "query_id").groupBy("query_id").agg(F.map_from_entries(F.collect_list(F.struct(name.alias("path"), "p"))).alias("trie"))
 
 
 def contains(trie: DataFrame, base: DataFrame, k: int) -> DataFrame:
@@ -117,8 +186,25 @@ def contains(trie: DataFrame, base: DataFrame, k: int) -> DataFrame:
 
 
 def at_present(samples: DataFrame, queries: DataFrame, k: int) -> DataFrame:
-    """(query_id, oid, s0..s{k-1}): base paths at each query's present."""
-    return grams(samples, k).join(queries.select("query_id", F.col("step_now").alias("step")), "step").select("query_id", "oid", *s(k))
+    """(query_id, oid, s0..s{k-1}): base paths at each query's present. Only the k steps before each distinct present
+    are read and shuffled, and presents that queries share are looked at once."""
+    steps = queries.select(F.col("step_now").alias("_now")).distinct().select("_now", F.posexplode(F.sequence(F.col("_now") - (k - 1), F.col("_now"))).alias("_i", "step"))
+    seen = samples.select("oid", "step", "cell").join(steps, "step")
+    cols = [F.max(F.when(F.col("_i") == i, F.col("cell"))).alias(f"s{i}") for i in range(k)]
+    paths = seen.groupBy("_now", "oid").agg(*cols).where(" and ".join(f"{c} is not null" for c in s(k)))
+    return queries.select("query_id", F.col("step_now").alias("_now")).join(paths, "_now").select("query_id", "oid", *s(k))
+
+
+def backoff_candidates(samples: DataFrame, queries: DataFrame, models: dict[int, DataFrame], rho: dict[int, DataFrame], eps: float) -> DataFrame:
+    """(query_id, oid, k): candidates where an object whose order-k path was never seen in training is judged by the
+    longest shorter one that was, k being the order that decided. models and rho by order. An option: by default an
+    unseen path is no candidate."""
+    left, out = q.population(samples, queries), []
+    for k in sorted(models, reverse=True):
+        own = at_present(samples, queries, k).join(left, ["query_id", "oid"], "left_semi").join(models[k].select(*s(k)).distinct(), s(k), "left_semi")
+        out.append(own.join(candidate_paths(rho[k], eps), ["query_id", *s(k)], "left_semi").select("query_id", "oid", F.lit(k).alias("k")))
+        left = left.join(own.select("query_id", "oid"), ["query_id", "oid"], "left_anti")
+    return reduce(DataFrame.unionByName, out)
 
 
 def candidates(samples: DataFrame, queries: DataFrame, paths: DataFrame, k: int, short: str = "drop") -> DataFrame:

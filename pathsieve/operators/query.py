@@ -33,7 +33,7 @@ def centred(samples: DataFrame, n: int, window_m: int, first_step: int, spread:
     """n queries whose windows lie around where some test object really is at the prediction time."""
     target = F.lit(first_step + ahead) + F.pmod(F.col("query_id") * 13, F.lit(spread))
     want = samples.sparkSession.range(first_id, first_id + n).withColumnRenamed("id", "query_id").withColumn("step_target", target.cast("long"))
-    place = samples.where(F.pmod("oid", F.lit(5)) == 4).join(F.broadcast(want), samples["step"] == want["step_target"])
+    place = samples.where(F.pmod("oid", F.lit(5)) == 4).join(want, samples["step"] == want["step_target"])
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.pmod(F.col("oid") * 7919 + F.col("query_id") * 104_729, F.lit(10_007)), "oid"))
     one = place.withColumn("_r", rank).where("_r = 1")
     lo = lambda c: F.greatest(F.lit(0), F.least(F.lit(SIDE - window_m), F.col(c) - window_m // 2)).cast("long")

@@ -1,20 +1,22 @@
 """Verification: any prediction function over the candidates' recent paths.
 
 Each verifier turns (samples, candidates, queries) into (query_id, oid, prob); a result is what reaches a threshold.
-All but the hidden Markov model are column expressions and joins.
+All are column expressions and joins over all candidates at once.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 from typing import Protocol
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions import curves
 from ..functions.space import GridSpec
 from ..lineage import cut
+from . import prune
 from . import query as q
 from .chain import grams, s
 
@@ -80,11 +82,12 @@ class PatternMatch:
         n_of = queries.select("query_id", "step_now", (F.col("step_target") - F.col("step_now")).alias("n"))
         region = q.region_cells(queries, self.grid).select("query_id", F.col("cell").alias("_e"))
         later = self.training.select("oid", F.col("step").alias("_later"), F.col("cell").alias("_e"))
-        horizons = n_of.select("n").distinct()
         out = None
         for k in range(self.longest, 0, -1):
-            own = candidates.join(n_of, "query_id").join(grams(samples, k).withColumnRenamed("step", "step_now"), ["oid", "step_now"]).select("query_id", "oid", "n", *s(k))
-            hist = grams(self.training, k).crossJoin(F.broadcast(horizons)).withColumn("_later", F.col("step") + F.col("n")).join(later, ["oid", "_later"]).groupBy("n", *s(k), "_e").agg(F.count("*").alias("c"))
+            own = candidates.join(n_of.drop("step_now"), "query_id").join(prune.at_present(samples, queries, k), ["query_id", "oid"]).select("query_id", "oid", "n", *s(k))
+            # only the history of paths that some candidate has, with the horizons that are asked of them
+            asked = own.select("n", *s(k)).distinct()
+            hist = grams(self.training, k).join(asked, s(k)).withColumn("_later", F.col("step") + F.col("n")).join(later, ["oid", "_later"]).groupBy("n", *s(k), "_e").agg(F.count("*").alias("c"))
             total = hist.groupBy("n", *s(k)).agg(F.sum("c").alias("total")).where(F.col("total") >= self.support)
             in_region = hist.join(region, "_e").groupBy("query_id", "n", *s(k)).agg(F.sum("c").alias("hit"))
             found = own.join(total, ["n", *s(k)]).join(in_region, ["query_id", "n", *s(k)], "left").select("query_id", "oid", (F.coalesce("hit", F.lit(0)) / F.col("total")).alias("prob"))
@@ -103,8 +106,8 @@ class ForwardChain:
 
     def apply(self, samples, candidates, queries):
         k = self.k
-        n_of = queries.select("query_id", F.col("step_now").alias("step"), (F.col("step_target") - F.col("step_now")).alias("n"))
-        now = candidates.join(n_of, "query_id").join(grams(samples, k), ["oid", "step"]).select("query_id", "oid", "n", *s(k), F.lit(1.0).alias("p"))
+        n_of = queries.select("query_id", (F.col("step_target") - F.col("step_now")).alias("n"))
+        now = candidates.join(n_of, "query_id").join(prune.at_present(samples, queries, k), ["query_id", "oid"]).select("query_id", "oid", "n", *s(k), F.lit(1.0).alias("p"))
         move = self.model.select(*s(k), F.col(f"s{k}").alias("_e"), F.col("p").alias("_p"))
         done, most = None, queries.agg(F.max(F.col("step_target") - F.col("step_now"))).first()[0] or 0
         for i in range(most + 1):
@@ -122,53 +125,59 @@ class ForwardChain:
 
 @dataclass
 class HiddenMarkov:
-    """Hidden state: the true cell; what is seen: the sampled cell, off by at most one cell a side with a weight that
-    halves by distance. A forward filter over the last h samples, then n predictions with the order-1 chain. Runs on
-    Arrow batches of candidates; the chain goes along as a broadcast of at most `most_rows` rows."""
+    """Hidden state: the true cell; what is seen: the sampled cell, off by at most one cell a side with a weight by
+    distance. A forward filter over the last h samples gives each object's belief, a few rows (cell, p).
+
+    Where the belief leads in n steps of the order-1 chain is not pushed forward for each object: the chain runs
+    backwards from the region once for all of them, and the answer is the sum of belief times that. A step without a
+    sample moves the belief on; a sample that the belief rules out starts it anew; without samples prob is 0.
+    """
 
     model: DataFrame
     grid: GridSpec
     h: int = 4
-    most_rows: int = 2_000_000
-    blur: tuple = field(default=(1.0, 0.5, 0.25))
+    blur: tuple = (1.0, 0.5, 0.25)
+    layout: str = "rows"
 
     def apply(self, samples, candidates, queries):
-        import pandas as pd
-
-        if self.grid.curve != "raster":
-            raise ValueError("the emission model reads raster cells")
-        rows = self.model.select("s0", "s1", "p").limit(self.most_rows + 1).toPandas()
-        if len(rows) > self.most_rows:
-            raise ValueError("the order-1 chain is too large to broadcast; use ForwardChain")
-        sc = samples.sparkSession.sparkContext
-        chain = sc.broadcast((rows["s0"].to_numpy(), rows["s1"].to_numpy(), rows["p"].to_numpy()))
-        g, h, blur, states = self.grid.g, self.h, self.blur, self.grid.states
-        w = candidates.join(queries, "query_id").select("query_id", "oid", "step_now", (F.col("step_target") - F.col("step_now")).alias("n"))
-        back = w.withColumn("i", F.explode(F.sequence(F.lit(0), F.lit(h - 1)))).withColumn("step", F.col("step_now") - F.col("i"))
-        seen = back.join(samples.select("oid", "step", "cell"), ["oid", "step"]).groupBy("query_id", "oid", "n").agg(F.sort_array(F.collect_list(F.struct((-F.col("i")).alias("i"), "cell"))).alias("path"))
-        # a region is at most the grid's cells
-        cells = q.region_cells(queries, self.grid).groupBy("query_id").agg(F.collect_list("cell").alias("cells"))
-        ready = seen.join(cells, "query_id", "left").select("query_id", "oid", "n", F.col("path.cell").alias("path"), F.coalesce("cells", F.array().cast("array<bigint>")).alias("cells"))
-
-        def run(frames):
-            a, b, p = chain.value
-            for f in frames:
-                prob = np.zeros(len(f))
-                for i, (n, path, cells) in enumerate(zip(f["n"], f["path"], f["cells"], strict=True)):
-                    belief = None
-                    for cell in path:
-                        seen = np.zeros(states)
-                        c, r = cell % g, cell // g
-                        for dc in (-1, 0, 1):
-                            for dr in (-1, 0, 1):
-                                if 0 <= c + dc < g and 0 <= r + dr < g:
-                                    seen[(r + dr) * g + c + dc] = blur[abs(dc) + abs(dr)]
-                        belief = seen if belief is None else np.bincount(b, weights=p * belief[a], minlength=states) * seen
-                        total = belief.sum()
-                        belief = belief / total if total else seen / seen.sum()
-                    for _ in range(int(n)):
-                        belief = np.bincount(b, weights=p * belief[a], minlength=states)
-                    prob[i] = belief[np.asarray(cells, dtype=np.int64)].sum() if len(cells) else 0.0
-                yield pd.DataFrame({"query_id": f["query_id"], "oid": f["oid"], "prob": prob})
-
-        return ready.mapInPandas(run, "query_id bigint, oid bigint, prob double")
+        key = ["query_id", "oid"]
+        wanted = candidates.join(queries.select("query_id", "step_now"), "query_id")
+        move = self.model.select(F.col("s0").alias("cell"), F.col("s1").alias("_to"), F.col("p").alias("_p"))
+        belief = None
+        for back in range(self.h - 1, -1, -1):
+            seen = self._weights(wanted.withColumn("step", F.col("step_now") - back).join(samples.select("oid", "step", "cell"), ["oid", "step"]).select(*key, "cell"))
+            if belief is None:
+                every = seen.withColumn("p", F.lit(0.0))
+            else:
+                led = belief.join(move, "cell").select(*key, F.col("_to").alias("cell"), (F.col("p") * F.col("_p")).alias("p"), F.lit(None).cast("double").alias("w"))
+                every = led.unionByName(seen.withColumn("p", F.lit(0.0)))
+            belief = self._updated(every, key)
+            if back % 3 == 0:
+                belief = cut(belief, "belief")
+        ahead = queries.select("query_id", (F.col("step_target") - F.col("step_now")).alias("n"))
+        later = ahead.where("n > 0")
+        regions = q.region_cells(queries, self.grid)
+        there = prune.backward(self.model, 1, regions, later, self.layout, self.grid.states).select("query_id", F.col("s0").alias("cell"), F.col("p").alias("_in"))
+        here = regions.join(ahead.where("n = 0"), "query_id", "left_semi").select("query_id", "cell", F.col("p").alias("_in"))
+        found = belief.join(there.unionByName(here), ["query_id", "cell"]).groupBy(*key).agg(F.sum(F.col("p") * F.col("_in")).alias("prob"))
+        return candidates.join(found, key, "left").select(*key, F.coalesce("prob", F.lit(0.0)).alias("prob"))
+
+    def _weights(self, seen: DataFrame) -> DataFrame:
+        """(query_id, oid, cell, w): the cells that each sample may stand for."""
+        g, curve = self.grid.g, self.grid.curve
+        c, r = curves.col_row(curve, F.col("cell"), g)
+        near = F.explode(F.array(*[F.struct(F.lit(i).alias("c"), F.lit(j).alias("r"), F.lit(float(self.blur[abs(i) + abs(j)])).alias("w")) for i in (-1, 0, 1) for j in (-1, 0, 1)]))
+        spots = seen.withColumns({"_c": c, "_r": r}).select("query_id", "oid", "_c", "_r", near.alias("d")).select("query_id", "oid", (F.col("_c") + F.col("d.c")).alias("_c"), (F.col("_r") + F.col("d.r")).alias("_r"), "d.w")
+        inside = spots.where((F.col("_c") >= 0) & (F.col("_c") < g) & (F.col("_r") >= 0) & (F.col("_r") < g))
+        return inside.select("query_id", "oid", curves.cell_id(curve, F.col("_c"), F.col("_r"), g).alias("cell"), "w")
+
+    @staticmethod
+    def _updated(every: DataFrame, key: list[str]) -> DataFrame:
+        """(key, cell, p) of rows with what the last belief leads to (p) and what was just seen (w). One shuffle by object:
+        the sum by cell and the window share it."""
+        dealt = every.repartition(*key).groupBy(*key, "cell").agg(F.sum("p").alias("p"), F.max("w").alias("w"))
+        w = Window.partitionBy(*key)
+        both = F.sum(F.col("p") * F.coalesce("w", F.lit(0.0))).over(w)
+        sums = dealt.withColumns({"_both": both, "_seen": F.sum("w").over(w)})
+        p = F.when(F.col("_seen").isNull(), F.col("p")).when(F.col("_both") > 0, F.col("p") * F.col("w") / F.col("_both")).otherwise(F.col("w") / F.col("_seen"))
+        return sums.select(*key, "cell", p.alias("p")).where("p > 0")

@@ -29,13 +29,22 @@ class Engine:
     max_lag: int = 12
     layout: str = "rows"
     _model: DataFrame | None = None
+    _times: DataFrame | None = None
 
     @property
     def model(self) -> DataFrame:
+        """The chain, written once: every product of every query reads it from there."""
         if self._model is None:
-            self._model = learn(self.training, self.k)
+            self._model = cut(learn(self.training, self.k), "model")
         return self._model
 
+    @property
+    def times(self) -> DataFrame:
+        """The travel-time grid, written once."""
+        if self._times is None:
+            self._times = cut(baseline.travel_times(self.training, self.max_lag), "travel-times")
+        return self._times
+
     def candidates(self, queries: DataFrame, pruner: str = "markov") -> DataFrame:
         if pruner == "markov":
             return prune.candidates(self.samples, queries, prune.generate(self.model, self.k, queries, self.grid, self.eps, self.layout), self.k)
@@ -44,7 +53,7 @@ class Engine:
         if pruner == "velocity":
             return baseline.velocity_one_shot(self.samples, queries, self.training, self.grid)
         if pruner == "travel_time":
-            return baseline.travel_time(self.samples, queries, baseline.travel_times(self.training, self.max_lag), self.grid)
+            return baseline.travel_time(self.samples, queries, self.times, self.grid)
         if pruner == "none":
             return baseline.no_pruning(self.samples, queries)
         raise ValueError(pruner)

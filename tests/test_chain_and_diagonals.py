@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from pathsieve.functions import curves
-from pathsieve.operators import chain, diagonals, prune
+from pathsieve.operators import chain, compressed, diagonals, prune
 from pathsieve.operators import query as q
 
 
@@ -80,6 +80,30 @@ def test_products_agree(spark, m, l, n):
         assert found.keys() == want.keys() and all(abs(found[k] - want[k]) < 1e-12 for k in want)
 
 
+@pytest.mark.parametrize("m,n", [(2, 6), (3, 5), (4, 4), (5, 3)])
+def test_compressed_chain_against_brute_force(m, n):
+    """All products of a recurrence, several queries at once, states that lack diagonals, sorted positions."""
+    rng = random.Random(m)
+    M = {c: rng.random() for c in itertools.product(range(n), repeat=m) if rng.random() < (0.3 if m < 5 else 0.15)}
+    made = compressed.Chain(np.array(list(M)), np.array(list(M.values())))
+    vectors = [{(0,): 1.0, (2,): 0.5}, {(n - 1,): 1.0}, {}]
+    items = [(i, c[0], v) for i, x in enumerate(vectors) for c, v in x.items()]
+    now, want, l = made.from_vector(*(np.array(x) for x in zip(*items, strict=True))), vectors, 1
+    for _ in range(4):
+        want = [brute(M, x, m, l, n) for x in want]
+        l = m - 1
+        got = [dict() for _ in vectors]
+        for i, c, v in zip(now.query, now.coords().tolist(), now.val, strict=True):
+            got[i][tuple(c)] = v
+        for a, b in zip(got, want, strict=True):
+            assert a.keys() == b.keys() and all(abs(a[k] - b[k]) < 1e-12 for k in a)
+        for i in range(2):
+            d = now.diagonals(i)
+            assert all((np.diff(d.pos[x:y]) > 0).all() for x, y in itertools.pairwise(d.start)) and len(d.pos) == d.start[-1] == len(want[i])
+            assert (np.sort(d.coords().tolist(), axis=0) == np.sort([list(c) for c in want[i]], axis=0)).all() if len(want[i]) else True
+        now = made.step(now)
+
+
 def test_shift_between_the_last_two_offsets_is_wrong_beyond_two_dimensions():
     rng = np.random.default_rng(4)
     M, L, n = rng.random((4, 4, 4)) * (rng.random((4, 4, 4)) < 0.5), rng.random((4, 4)), 4

@@ -6,6 +6,7 @@ import math
 import pytest
 from pyspark.sql import functions as F
 
+from pathsieve.functions import curves
 from pathsieve.functions.space import GridSpec, assign_cell
 from pathsieve.operators import baseline, chain, metrics, prune, relational, store, verify
 from pathsieve.operators import query as q
@@ -69,8 +70,34 @@ def test_pruners_and_their_order(spark, samples, queries):
 def test_layouts_agree(spark, samples, queries):
     model = chain.learn(samples, 2).cache()
     vec = q.region_cells(queries, GRID)
-    each = [{(r.query_id, r.s0, r.s1): round(r.p, 9) for r in prune.backward(model, 2, vec, 2, layout, 64).collect()} for layout in ("rows", "sparse_diagonals", "dense_diagonals")]
-    assert each[0] == each[1] == each[2]
+    each = [{(r.query_id, r.s0, r.s1): round(r.p, 9) for r in prune.backward(model, 2, vec, 2, layout, 64).collect()} for layout in prune.LAYOUTS]
+    assert all(e == each[0] for e in each)
+    ahead = spark.createDataFrame([(0, 0), (1, 3), (2, 1), (3, 2)], "query_id bigint, n bigint")
+    by = [{(r.query_id, r.s0, r.s1): round(r.p, 9) for r in prune.backward(model, 2, vec, ahead, layout, 64).collect()} for layout in ("rows", "sparse_diagonals")]
+    assert by[0] == by[1] and {k[0] for k in by[0]} == {0, 1, 3}
+    with pytest.raises(ValueError):
+        prune.backward(model, 2, vec, 2, "other")
+
+
+def test_a_chain_above_the_limit_is_not_brought_to_the_tasks(spark, samples, queries, monkeypatch):
+    monkeypatch.setattr(prune, "IN_MEMORY", 5)
+    model = chain.learn(samples, 2).cache()
+    vec = q.region_cells(queries, GRID)
+    found = prune.backward(model, 2, vec, 2, "sparse_diagonals", 64)
+    assert {(r.query_id, r.s0, r.s1): round(r.p, 9) for r in found.collect()} == {(r.query_id, r.s0, r.s1): round(r.p, 9) for r in prune.backward(model, 2, vec, 2).collect()}
+
+
+def test_backoff_judges_unseen_paths_by_shorter_ones(spark, samples, queries):
+    train = samples.where("oid < 12")
+    models = {k: chain.learn(train, k).cache() for k in (1, 2)}
+    rho = {k: prune.backward(models[k], k, q.region_cells(queries, GRID), 2).cache() for k in (1, 2)}
+    got = {(r.query_id, r.oid): r.k for r in prune.backoff_candidates(samples, queries, models, rho, 0.0).collect()}
+    plain = pairs(prune.candidates(samples, queries, rho[2], 2))
+    assert {x for x, k in got.items() if k == 2} == plain
+    seen = {(r.s0, r.s1) for r in models[2].collect()}
+    low = {(r.query_id, r.s0) for r in rho[1].collect()}
+    want = {(r.query_id, r.oid) for r in prune.at_present(samples, queries, 2).collect() if (r.s0, r.s1) not in seen and (r.query_id, r.s1) in low}
+    assert want and {x for x, k in got.items() if k == 1} == want
 
 
 def test_short_paths_and_scores(spark, samples, queries):
@@ -111,8 +138,48 @@ def test_verifiers(spark, queries):
     for v in (verify.LinearMotion(), verify.QuadraticMotion()):
         assert {(r.query_id, r.prob) for r in v.apply(straight, c, queries).collect()} == {(0, 1.0), (1, 0.0)}
     assert pairs(verify.Truth().apply(straight, c, queries)) == {(0, 1)}
-    hmm = verify.HiddenMarkov(chain.learn(straight, 1), GRID).apply(straight, c, queries).collect()
-    assert all(0 <= r.prob <= 1 + 1e-9 for r in hmm) and len(hmm) == 2
+
+
+@pytest.mark.parametrize("g", [GRID, GridSpec(8, "hilbert")])
+def test_hidden_markov_against_a_filter_by_hand(spark, samples, queries, g):
+    placed = assign_cell(samples.drop("cell").where("not (oid = 3 and step = 5)"), g)
+    model = chain.learn(placed, 1).cache()
+    move = collections.defaultdict(dict)
+    for r in model.collect():
+        move[r.s0][r.s1] = r.p
+    col = {r.cell: (r.c, r.r) for r in spark.range(64).select(F.col("id").alias("cell"), *[x.alias(n) for x, n in zip(curves.col_row(g.curve, F.col("id"), 8), "cr", strict=True)]).collect()}
+    at = {v: k for k, v in col.items()}
+    cells = {(r.oid, r.step): r.cell for r in placed.collect()}
+    regions = collections.defaultdict(set)
+    for r in q.region_cells(queries, g).collect():
+        regions[r.query_id].add(r.cell)
+
+    def led(belief):
+        out = collections.Counter()
+        for a, p in belief.items():
+            for b, w in move[a].items():
+                out[b] += p * w
+        return out
+
+    def answer(oid, query, now=6, n=2, h=4):
+        belief = None
+        for step in range(now - h + 1, now + 1):
+            belief = led(belief) if belief else None
+            if (oid, step) not in cells:
+                continue
+            c, r = col[cells[oid, step]]
+            seen = {at[c + i, r + j]: (1.0, 0.5, 0.25)[abs(i) + abs(j)] for i in (-1, 0, 1) for j in (-1, 0, 1) if (c + i, r + j) in at}
+            both = {x: belief[x] * w for x, w in seen.items() if belief.get(x)} if belief else {}
+            new = both or seen
+            belief = {x: p / sum(new.values()) for x, p in new.items()}
+        for _ in range(n):
+            belief = led(belief)
+        return sum(p for x, p in belief.items() if x in regions[query])
+
+    found = q.population(placed, queries)
+    got = verify.HiddenMarkov(model, g).apply(placed, found, queries).collect()
+    assert len(got) == found.count() and any(0.01 < r.prob < 0.99 for r in got)
+    assert all(abs(r.prob - answer(r.oid, r.query_id)) < 1e-9 for r in got)
 
 
 def test_motion_edges(spark):

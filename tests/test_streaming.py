@@ -18,7 +18,7 @@ def test_batches_equal_the_whole(spark, tmp_path, split):
     samples = spark.createDataFrame(rows, standing.SAMPLES)
     celled = assign_cell(samples, GRID).cache()
     queries = spark.createDataFrame([(0, 0, 0, 20_000, 20_000, 3, 5), (1, 20_000, 10_000, 50_000, 50_000, 4, 5)], "query_id bigint, x_lo bigint, y_lo bigint, x_hi bigint, y_hi bigint, step_now bigint, step_target bigint")
-    paths = prune.generate(chain.learn(celled, k), k, queries, GRID, 0.0).localCheckpoint()
+    paths = prune.generate(chain.learn(celled, k), k, queries, GRID, 0.0).cache()
     part = samples.withColumn("part", F.expr(SPLITS[split])).cache()
     for i in sorted(r.part for r in part.select("part").distinct().collect()):
         part.where(F.col("part") == i).drop("part").coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
