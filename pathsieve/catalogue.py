@@ -25,17 +25,24 @@ SPREAD = 15 * motion.DAY // A6
 
 
 class Setting:
-    """The default experiment on carrier A: samples, split, queries, truth."""
+    """The default experiment on a carrier: samples, split, queries, truth. Samples, queries and chains are written once
+    and read from there by whatever asks for them."""
 
-    def __init__(self, spark, sf_dir, g: int = 32, ahead: int = AHEAD, delta: int = A6):
+    def __init__(self, spark, sf_dir, g: int = 32, ahead: int = AHEAD, delta: int = A6, carrier: str = "A"):
         self.grid = GridSpec(g)
-        self.samples = workloads.samples(spark, sf_dir, "A", delta, self.grid)
+        self.samples = cut(workloads.samples(spark, sf_dir, carrier, delta, self.grid), "samples")
         self.train, self.test = workloads.split(self.samples)
-        self.queries = workloads.batch(self.test, "A", delta, ahead)
+        self.queries = cut(workloads.batch(self.test, carrier, delta, ahead), "queries")
         self.ahead = ahead
+        self.models: dict[int, DataFrame] = {}
+
+    def model(self, k: int) -> DataFrame:
+        if k not in self.models:
+            self.models[k] = cut(chain.learn(self.train, k), "model")
+        return self.models[k]
 
     def rho(self, k: int, n: int | None = None, layout: str = "rows") -> DataFrame:
-        return prune.backward(chain.learn(self.train, k), k, q.region_cells(self.queries, self.grid), self.ahead if n is None else n, layout, self.grid.states)
+        return prune.backward(self.model(k), k, q.region_cells(self.queries, self.grid), self.ahead if n is None else n, layout, self.grid.states)
 
     def candidates(self, k: int, eps: float = 0.01) -> DataFrame:
         return prune.candidates(self.test, self.queries, prune.candidate_paths(self.rho(k), eps), k)
@@ -44,9 +51,13 @@ class Setting:
         return metrics.score(found, q.truth(self.test, self.queries), q.population(self.test, self.queries), self.queries)
 
 
-def setting_sql(k: int | None = None, n: int = AHEAD, g: int = 32, ahead: int = AHEAD, delta: int = A6) -> o.Sql:
-    first, spread = workloads.first_step("A", delta), 15 * motion.DAY // delta
-    sql = o.sampled("A", delta, g).add(*o.queries(first, spread, ahead), o.region(g), o.TRUTH, o.PRESENT)
+def _span(carrier: str, delta: int) -> int:
+    return max(1, (15 * motion.DAY if carrier == "A" else 600 * motion.DAY) // delta)
+
+
+def setting_sql(k: int | None = None, n: int = AHEAD, g: int = 32, ahead: int = AHEAD, delta: int = A6, carrier: str = "A", queries: int = 8) -> o.Sql:
+    first, spread = workloads.first_step(carrier, delta), _span(carrier, delta)
+    sql = o.sampled(carrier, delta, g).add(*o.queries(first, spread, ahead, queries), o.region(g), o.TRUTH, o.PRESENT)
     return sql.add(*o.model(k), *o.rho(k, n), o.base(k)) if k else sql
 
 
@@ -124,8 +135,8 @@ entry("merged_model_k2", o.sampled().add(*o.model(2)).select("SELECT s0, s1, s2,
 
 # ---- diagonals and products
 
-_M2 = lambda spark, d: chain.learn(workloads.split(workloads.samples(spark, d))[0], 2)
-_M1 = lambda spark, d: chain.learn(workloads.split(workloads.samples(spark, d))[0], 1)
+_M = lambda spark, d, k: chain.learn(workloads.split(workloads.samples(spark, d))[0], k)
+_M1, _M2 = (lambda spark, d, k=k: cut(_M(spark, d, k), "model") for k in (1, 2))
 entry("diagonal_encode_k2", o.sampled().add(*o.model(2)).select("SELECT s0 - s2 AS d0, s1 - s2 AS d1, s2 AS kappa, cnt FROM m2"))(lambda spark, d: diagonals.encode(_M2(spark, d), 3, ["cnt"]))
 entry("diagonal_decode_k2", o.sampled().add(*o.model(2)).select("SELECT s0, s1, s2, cnt FROM m2"))(lambda spark, d: diagonals.decode(diagonals.encode(_M2(spark, d), 3, ["cnt"]), 3, ["cnt"]))
 entry("diagonal_valid_range", o.sampled().add(*o.model(2)).select("SELECT d0, d1, greatest(0, -least(d0, d1, 0)) AS lo, least(1024, 1024 - greatest(d0, d1, 0)) AS hi FROM (SELECT DISTINCT s0 - s2 AS d0, s1 - s2 AS d1 FROM m2)"))(
@@ -134,8 +145,22 @@ entry("diagonal_valid_range", o.sampled().add(*o.model(2)).select("SELECT d0, d1
 _packed = "SELECT s0, s1, s2, round(p, 9) AS p FROM m2"
 entry("pack_sparse_k2", o.sampled().add(*o.model(2)).select(_packed))(lambda spark, d: rounded(diagonals.unpack(diagonals.pack_sparse(_M2(spark, d), 3), 3), "p"))
 entry("pack_dense_k2", o.sampled().add(*o.model(2)).select(_packed))(lambda spark, d: rounded(diagonals.unpack(diagonals.pack_dense(_M2(spark, d), 3, 1024), 3), "p"))
-entry("csr_rows_k1", o.sampled().add(*o.model(1)).select("SELECT s0, n, CAST(sum(n) OVER (ORDER BY s0 ROWS UNBOUNDED PRECEDING) AS BIGINT) AS row_end FROM (SELECT s0, count(*) AS n FROM m1 GROUP BY ALL)"))(
-    lambda spark, d: _M1(spark, d).groupBy("s0").agg(F.count("*").alias("n")).withColumn("row_end", F.sum("n").over(Window.orderBy("s0").rowsBetween(Window.unboundedPreceding, 0)))
+_CSR = "string_agg(CAST(s1 AS VARCHAR), ' ' ORDER BY s1) AS ja, string_agg(CAST(CAST(round(p * 1000000) AS BIGINT) AS VARCHAR), ' ' ORDER BY s1) AS a_ppm"
+entry("csr_rows_k1", o.sampled().add(*o.model(1)).select(f"SELECT s0, n, CAST(sum(n) OVER (ORDER BY s0 ROWS UNBOUNDED PRECEDING) AS BIGINT) AS row_end, ja, a_ppm FROM (SELECT s0, count(*) AS n, {_CSR} FROM m1 GROUP BY s0)"))(
+    lambda spark, d: diagonals.csr_rows(_M1(spark, d)).select("s0", "n", "row_end", F.array_join(F.col("ja").cast("array<string>"), " ").alias("ja"), F.array_join(F.transform("a", lambda p: F.round(p * 1_000_000).cast("long").cast("string")), " ").alias("a_ppm"))
+)
+# the layout itself: which positions each tile of a diagonal holds, in order; and where its elements end among all
+_TILES = f"SELECT s0 - s2 AS d0, s1 - s2 AS d1, CAST(s2 // {diagonals.TILE} AS INT) AS tile, count(*) AS n, string_agg(CAST(s2 AS VARCHAR), ' ' ORDER BY s2) AS pos, round(sum(p), 9) AS mass FROM m2 GROUP BY ALL"
+
+
+def _tiles(packed: DataFrame) -> DataFrame:
+    held = packed.select(F.get("off", F.lit(0)).alias("d0"), F.get("off", F.lit(1)).alias("d1"), "tile", "pos", "val")
+    return held.select("d0", "d1", "tile", F.size("pos").cast("long").alias("n"), F.array_join(F.col("pos").cast("array<string>"), " ").alias("pos"), F.round(F.aggregate("val", F.lit(0.0), lambda a, x: a + x), 9).alias("mass"))
+
+
+entry("tiles_sparse_k2", o.sampled().add(*o.model(2)).select(_TILES))(lambda spark, d: _tiles(diagonals.pack_sparse(_M2(spark, d), 3)))
+entry("tiles_dense_k2", o.sampled().add(*o.model(2)).select("SELECT s0 - s2 AS d0, s1 - s2 AS d1, CAST(1024 AS BIGINT) AS width, round(sum(p), 9) AS mass, CAST(1024 - count(*) AS BIGINT) AS zeros FROM m2 GROUP BY ALL"))(
+    lambda spark, d: diagonals.pack_dense(_M2(spark, d), 3, 1024).select(F.get("off", F.lit(0)).alias("d0"), F.get("off", F.lit(1)).alias("d1"), F.size("val").cast("long").alias("width"), F.round(F.aggregate("val", F.lit(0.0), lambda a, x: a + x), 9).alias("mass"), F.size(F.filter("val", lambda x: x == 0)).cast("long").alias("zeros"))
 )
 entry("dok_k1", o.sampled().add(*o.model(1)).select("SELECT s0, s1, round(p, 9) AS p FROM m1"))(lambda spark, d: rounded(_M1(spark, d), "p").select("s0", "s1", "p"))
 entry("dia_k1", o.sampled().add(*o.model(1)).select("SELECT s0 - s1 AS d0, count(*) AS n, min(s1) AS first, max(s1) AS last FROM m1 GROUP BY ALL"))(
@@ -149,18 +174,35 @@ _offsets = lambda spark, d: diagonals.encode(_M2(spark, d), 3, []).select("d0",
 entry("h_projection_k2", o.sampled().add(*o.model(2), _offs).select("SELECT d0, d1, d0 - d1 AS h0, d1 AS shift FROM offs"))(lambda spark, d: diagonals.drop_last(_offsets(spark, d), 3))
 entry("t_projection_k2", o.sampled().add(*o.model(2), _offs).select("SELECT d0, d1, d1 AS t0 FROM offs"))(lambda spark, d: diagonals.drop_first(_offsets(spark, d), 3))
 
-_occ = " UNION ALL ".join(f"SELECT {k} AS k, count(*) AS nnz, count(DISTINCT ({o.cols([f's{i} - s{k}' for i in range(k)])})) AS diagonals FROM c{k}" for k in (1, 2, 3))
-for _c in ("raster", "morton", "hilbert"):
-    entry(f"occupancy_{_c}", o.sampled("A", A6, 32, _c).add(*o.model(1, "sm"), *o.model(2, "sm"), *o.model(3, "sm")).select(_occ))(
-        lambda spark, d, c=_c: workloads.occupancy(spark, d, "A", (32,), (1, 2, 3), (c,)).select("k", "nnz", "diagonals")
-    )
+
+
+def _occupancy_sql(carrier: str, delta: int, grids: tuple, orders=(1, 2, 3)) -> str:
+    out = []
+    for g in grids:
+        for c in ("raster", "morton", "hilbert"):
+            sql = reduce(lambda a, k: a.add(*o.model(k, "sm")[:2]), orders, o.sampled(carrier, delta, g, c))
+            for k in orders:
+                n, n1 = f"{float(g * g) ** (k + 1)!r}::DOUBLE", f"{float(g * g) ** (k + 1) - float(g * g - 1) ** (k + 1)!r}::DOUBLE"
+                each = sql.select(f"SELECT count(*) AS nnz, count(DISTINCT ({o.cols([f's{i} - s{k}' for i in range(k)])})) AS diagonals FROM c{k}")
+                out.append(f"SELECT {g} AS grid, {k} AS k, '{c}' AS curve, nnz, diagonals, round(nnz / {n} * 1e6, 9) AS element_ppm, round(diagonals / {n1} * 1e6, 9) AS diagonal_ppm FROM ({each})")
+    return " UNION ALL ".join(out)
+
+
+def _occupancy(spark, d, carrier, grids):
+    ppm = lambda c: F.round(F.col(f"{c}_occupancy") * 1e6, 9).alias(f"{c}_ppm")
+    return workloads.occupancy(spark, d, carrier, grids).select("grid", "k", "curve", "nnz", "diagonals", ppm("element"), ppm("diagonal"))
+
+
+for _n, _key, _d, _grids in (("A", "first_city", A6, (16, 32, 64, 128)), ("B", "second_city", B60, (32, 64)), ("C", "long_histories", C2, (32,))):
+    entry(f"occupancy_{_key}", _occupancy_sql(_n, _d, _grids))(lambda spark, d, n=_n, gs=_grids: _occupancy(spark, d, n, gs))
+entry("occupancy_approximate")(lambda spark, d: diagonals.occupancy(_M2(spark, d), 3, 1024, exact=False))
 
 entry("queries_batch", setting_sql().select("SELECT query_id, x_lo, y_lo, x_hi, y_hi, step_now, step_target FROM q"))(lambda spark, d: Setting(spark, d).queries)
 entry("region_cells", setting_sql().select("SELECT query_id, cell FROM qv"))(lambda spark, d: q.region_cells(Setting(spark, d).queries, GRID).select("query_id", "cell"))
 
 _prod = setting_sql(2, 2).select("SELECT query_id, s0, s1, round(p, 9) AS p FROM rho2_2")
-for _l, _key in (("rows", "rows"), ("sparse_diagonals", "sparse_diagonals"), ("dense_diagonals", "dense_diagonals")):
-    entry(f"multiply_{_key}", _prod)(lambda spark, d, l=_l: rounded(Setting(spark, d).rho(2, 2, l), "p"))
+for _l in prune.LAYOUTS:
+    entry(f"multiply_{_l}", _prod)(lambda spark, d, l=_l: rounded(Setting(spark, d).rho(2, 2, l), "p"))
 
 
 def _ordinary(spark, d):
@@ -174,7 +216,7 @@ entry("multiply_ordinary_k1", setting_sql(1, 1, 16).select("SELECT s0, round(p,
 
 def _ordinary_all(spark, d):
     e = Setting(spark, d)
-    model = cut(chain.learn(e.train, 1), "model")
+    model = e.model(1)
     vectors = cut(q.region_cells(e.queries, e.grid), "vectors")
     # the ordinary product takes one vector at a time; the batch has a few
     ids = sorted(r[0] for r in vectors.select("query_id").distinct().collect())
@@ -188,9 +230,32 @@ entry("multiply_ordinary_k1_batch", setting_sql(1, 1).select("SELECT query_id, s
 
 for _k in (1, 2):
     entry(f"state_tensor_k{_k}_n4", setting_sql(_k).select(f"SELECT query_id, {o.cols(o.st(_k))}, round(p, 9) AS p FROM rho{_k}_4"))(lambda spark, d, k=_k: rounded(Setting(spark, d).rho(k), "p"))
-entry("mask_k2", setting_sql(2).select("SELECT query_id, s1 AS cell, round(max(p), 9) AS p_max, round(avg(p), 9) AS p_mean FROM rho2_4 GROUP BY query_id, s1"))(lambda spark, d: rounded(prune.mask(Setting(spark, d).rho(2), 2), "p_max", "p_mean"))
+for _k in (1, 2, 3, 4):
+    entry(f"mask_k{_k}", setting_sql(_k).select(f"SELECT query_id, s{_k - 1} AS cell, round(max(p), 9) AS p_max, round(avg(p), 9) AS p_mean FROM rho{_k}_4 GROUP BY query_id, s{_k - 1}"))(
+        lambda spark, d, k=_k: rounded(prune.mask(Setting(spark, d).rho(k, layout="sparse_diagonals"), k), "p_max", "p_mean")
+    )
+
+
+def _mixed(spark, d):
+    e = Setting(spark, d)
+    ahead = e.queries.select("query_id", F.pmod("query_id", F.lit(4)).alias("n"))
+    return rounded(prune.backward(e.model(2), 2, q.region_cells(e.queries, e.grid), ahead), "p")
+
+
+# present, one, two and three steps ahead in one batch
+entry("state_tensor_mixed_k2", setting_sql(2).select("SELECT query_id, s0, s1, p FROM (SELECT DISTINCT s0, s1 FROM m2) JOIN qv ON s1 = cell WHERE query_id % 4 = 0 UNION ALL " + " UNION ALL ".join(f"SELECT query_id, s0, s1, round(p, 9) AS p FROM rho2_{i} WHERE query_id % 4 = {i}" for i in (1, 2, 3))))(_mixed)
+entry("state_sizes_k2", setting_sql(2).select(" UNION ALL ".join(f"SELECT {i} AS step, count(*) AS contexts, round(sum(p), 6) AS mass FROM rho2_{i}" for i in (1, 2, 3, 4))))(
+    lambda spark, d: workloads.state_sizes((lambda e: (e.model(2), q.region_cells(e.queries, e.grid)))(Setting(spark, d)), 2, 4)
+)
+_bk = reduce(lambda a, k: a.add(*o.model(k), *o.rho(k, 4), o.base(k)), (1, 2), setting_sql())
+entry("candidates_backoff_k2", _bk.add(("own2", "SELECT query_id, oid, s0, s1 FROM b2 SEMI JOIN m2 USING (s0, s1)"), ("own1", "SELECT query_id, oid, s0 FROM b1 ANTI JOIN own2 USING (query_id, oid)")).select(
+    "SELECT query_id, oid, 2 AS k FROM own2 SEMI JOIN (SELECT * FROM rho2_4 WHERE p > 0.01) USING (query_id, s0, s1) UNION ALL SELECT query_id, oid, 1 FROM own1 SEMI JOIN (SELECT * FROM rho1_4 WHERE p > 0.01) USING (query_id, s0)"
+))(lambda spark, d: (lambda e: prune.backoff_candidates(e.test, e.queries, {k: e.model(k) for k in (1, 2)}, {k: e.rho(k) for k in (1, 2)}, 0.01))(Setting(spark, d)))
+entry("with_stays_k2", o.sampled().add(*o.model(2), ("dead", "SELECT DISTINCT s1 AS s0, s2 AS s1 FROM m2 ANTI JOIN (SELECT DISTINCT s0 AS a, s1 AS b FROM m2) ON s1 = a AND s2 = b")).select(
+    "SELECT s0, s1, s2, cnt, round(p, 9) AS p FROM m2 UNION ALL SELECT s0, s1, s1, 0, 1.0 FROM dead"
+))(lambda spark, d: rounded(chain.with_stays(_M2(spark, d), 2), "p"))
 entry("candidate_paths_eps", setting_sql(2).select("SELECT query_id, s0, s1, round(p, 9) AS p FROM rho2_4 WHERE p > 0.01"))(
-    lambda spark, d: rounded((lambda e: prune.generate(chain.learn(e.train, 2), 2, e.queries, GRID, 0.01))(Setting(spark, d)), "p")
+    lambda spark, d: rounded((lambda e: prune.generate(e.model(2), 2, e.queries, GRID, 0.01))(Setting(spark, d)), "p")
 )
 entry("trie_levels", setting_sql(2).add(("paths", "SELECT * FROM rho2_4 WHERE p > 0.01")).select(
     "SELECT DISTINCT query_id, 1 AS level, CAST(s0 AS VARCHAR) AS node, '' AS parent, s0 AS cell FROM paths UNION ALL SELECT query_id, 2, s0 || '/' || s1, CAST(s0 AS VARCHAR), s1 FROM paths"
@@ -219,23 +284,34 @@ entry("truth", setting_sql().select("SELECT query_id, oid FROM truth"))(lambda s
 _mm = setting_sql(2).add(o.candidates(2, 4, 0.01))
 entry("metrics_markov", _mm.select(score_sql(_mm, "cand")))(lambda spark, d: scores_rounded((lambda e: e.score(e.candidates(2)))(Setting(spark, d))))
 
-_be = setting_sql(2).add(*[o.candidates(2, 4, e, f"cand{i}") for i, e in enumerate(workloads.EPS)])
-entry("metrics_by_eps", _be.select(" UNION ALL ".join(score_sql(_be, f"cand{i}", f"{e!r}::DOUBLE AS eps, ") for i, e in enumerate(workloads.EPS))))(
-    lambda spark, d: scores_rounded(workloads.pruning(spark, d, epss=workloads.EPS)).drop("k", "grid", "delta_us")
-)
-_bo = reduce(lambda a, k: a.add(*o.model(k), *o.rho(k, 4), o.base(k), o.candidates(k, 4, 0.01, f"cand{k}")), (1, 2, 3, 4), setting_sql())
-entry("metrics_by_order", _bo.select(" UNION ALL ".join(score_sql(_bo, f"cand{k}", f"{k} AS k, ") for k in (1, 2, 3, 4))))(
-    lambda spark, d: scores_rounded(workloads.pruning(spark, d, ks=(1, 2, 3, 4))).drop("grid", "delta_us", "eps")
-)
-for _g in (8, 16, 64):
-    _bg = setting_sql(2, 4, _g).add(o.candidates(2, 4, 0.01))
-    entry(f"metrics_by_grid_{_g}", _bg.select(score_sql(_bg, "cand")))(lambda spark, d, g=_g: scores_rounded(workloads.pruning(spark, d, grids=(g,))).drop("k", "grid", "delta_us", "eps"))
-for _h in (3, 9, 12):
-    _n = 36 // _h  # one and a half days, whatever the interval
-    _bi = setting_sql(2, _n, 32, _n, _h * o.HOUR).add(o.candidates(2, _n, 0.01))
-    entry(f"metrics_by_interval_{_h}h", _bi.select(score_sql(_bi, "cand")))(
-        lambda spark, d, h=_h: scores_rounded(workloads.pruning(spark, d, deltas=[h * motion.HOUR], horizon_us=36 * motion.HOUR)).drop("k", "grid", "delta_us", "eps")
+# by sensitivity, order, grid and interval, on both cities
+CITIES = (("", "A", A6, AHEAD, (8, 16, 64, 128), [h * motion.HOUR for h in (3, 9, 12)], 36 * motion.HOUR), ("_second_city", "B", B60, 2, (16, 64), [t * motion.DAY for t in (30, 90, 120)], 360 * motion.DAY))
+for _tag, _n, _d, _a, _grids, _deltas, _far in CITIES:
+    _be = setting_sql(2, _a, 32, _a, _d, _n).add(*[o.candidates(2, _a, e, f"cand{i}") for i, e in enumerate(workloads.EPS)])
+    entry(f"metrics_by_eps{_tag}", _be.select(" UNION ALL ".join(score_sql(_be, f"cand{i}", f"{e!r}::DOUBLE AS eps, ") for i, e in enumerate(workloads.EPS))))(
+        lambda spark, d, n=_n, a=_a: scores_rounded(workloads.pruning(spark, d, n, epss=workloads.EPS, ahead=a)).drop("k", "grid", "delta_us")
     )
+    _bo = reduce(lambda a, k: a.add(*o.model(k), *o.rho(k, _a), o.base(k), o.candidates(k, _a, 0.01, f"cand{k}")), (1, 2, 3, 4), setting_sql(None, _a, 32, _a, _d, _n))  # noqa: B023
+    entry(f"metrics_by_order{_tag}", _bo.select(" UNION ALL ".join(score_sql(_bo, f"cand{k}", f"{k} AS k, ") for k in (1, 2, 3, 4))))(
+        lambda spark, d, n=_n, a=_a: scores_rounded(workloads.pruning(spark, d, n, ks=(1, 2, 3, 4), ahead=a)).drop("grid", "delta_us", "eps")
+    )
+    for _g in _grids:
+        _bg = setting_sql(2, _a, _g, _a, _d, _n).add(o.candidates(2, _a, 0.01))
+        entry(f"metrics_by_grid_{_g}{_tag}", _bg.select(score_sql(_bg, "cand")))(lambda spark, d, g=_g, n=_n, a=_a: scores_rounded(workloads.pruning(spark, d, n, grids=(g,), ahead=a)).drop("k", "grid", "delta_us", "eps"))
+    for _dd in _deltas:
+        _steps = _far // _dd  # as far ahead, whatever the interval
+        _bi = setting_sql(2, _steps, 32, _steps, _dd, _n, 40).add(o.candidates(2, _steps, 0.01))
+        _name = f"{_dd // motion.HOUR}h" if _n == "A" else f"{_dd // motion.DAY}d"
+        entry(f"metrics_by_interval_{_name}", _bi.select(score_sql(_bi, "cand")))(
+            lambda spark, d, dd=_dd, n=_n, far=_far: scores_rounded(workloads.pruning(spark, d, n, deltas=[dd], horizon_us=far, n_queries=40)).drop("k", "grid", "delta_us", "eps")
+        )
+
+_space = reduce(lambda a, k: a.add(*o.model(k)), (1, 2, 3, 4), o.sampled())
+_kinds = lambda m: {"ordinary": (f"{8 * 1024.0 ** m!r}::DOUBLE", f"{1024.0 ** m!r}::DOUBLE"), "dense_diagonals": (f"8.0::DOUBLE * d * {1024 + m - 1}", "d * 1024.0::DOUBLE"), "sparse_diagonals": (f"16.0::DOUBLE * nnz + 8 * d * {m}", "nnz + d * 1.0::DOUBLE")}
+entry("generation_space", _space.select(" UNION ALL ".join(
+    f"SELECT {k} AS k, '{layout}' AS layout, nnz, d AS diagonals, {b} AS bytes, {ops} AS operations FROM (SELECT count(*) AS nnz, count(DISTINCT ({o.cols([f's{i} - s{k}' for i in range(k)])})) AS d FROM m{k})"
+    for k in (1, 2, 3, 4) for layout, (b, ops) in _kinds(k + 1).items()
+)))(lambda spark, d: workloads.generation_space(spark, d).drop("grid", "delta_us"))
 
 # ---- baselines and comparisons
 
@@ -275,7 +351,24 @@ for _n in (2, 4, 10):
 for _w in (1000, 10000):
     entry(f"compare_window_{_w // 1000}km", _compare_sql(4, _w))(lambda spark, d, w=_w: scores_rounded(workloads.compare(spark, d, horizons=(4,), windows=(w,))).drop("n", "window_m"))
 
-# the second city
+# whole sweeps of horizon and window, on both cities: 10..60 and 2..12 steps, 1..10 km
+
+
+def _sweep_sql(carrier: str, settings: list[tuple[int, int]], spread: int, lag: int, queries: int) -> str:
+    delta = workloads.DELTA[carrier]
+    sql = o.sampled(carrier, delta).add(*o.sweep(workloads.first_step(carrier, delta), spread, settings, queries), o.region(), o.TRUTH, o.PRESENT, *o.model(1), o.base(1), *o.rho_each(), *o.max_speed(), *o.velocity(), *o.travel_time(lag))
+    each = [f"SELECT pruner, n, window_m, s.* EXCLUDE (pruner) FROM ({score_sql(sql, f'cand_{p}', chr(39) + p + chr(39) + ' AS pruner, ')}) s JOIN q USING (query_id)" for p in ("max_speed", "velocity", "travel_time", "markov")]
+    return sql.select(" UNION ALL ".join(each))
+
+
+SWEEPS = {
+    "horizons_first_city": ("A", (10, 20, 30, 40, 50, 60), (6_250,), 16), "horizons_second_city": ("B", (2, 4, 6, 8, 10, 12), (6_250,), 10),
+    "windows_first_city": ("A", (4,), tuple(range(1_000, 10_001, 1_000)), 60), "windows_second_city": ("B", (2,), tuple(range(1_000, 10_001, 1_000)), 10),
+}
+for _key, (_n, _hs, _ws, _sp) in SWEEPS.items():
+    entry(_key, _sweep_sql(_n, [(h, w) for h in _hs for w in _ws], _sp, max(12, *_hs), 20))(
+        lambda spark, d, n=_n, hs=_hs, ws=_ws, sp=_sp: scores_rounded(workloads.compare(spark, d, n, hs, ws, n_queries=20, spread=sp))
+    )
 _bq = o.sampled("B", B60).add(*o.queries(workloads.first_step("B", B60), 600 * motion.DAY // B60, 2), o.region(), o.TRUTH, o.PRESENT, *o.model(1), *o.rho(1, 2), o.base(1), o.candidates(1, 2, 0.01, "cand_markov"), *o.max_speed(), *o.velocity(), *o.travel_time(12))
 entry("compare_second_city", _bq.select(" UNION ALL ".join(score_sql(_bq, f"cand_{p}", f"'{p}' AS pruner, ") for p in ("max_speed", "velocity", "travel_time", "markov"))))(
     lambda spark, d: scores_rounded(workloads.compare(spark, d, "B", horizons=(2,))).drop("n", "window_m")
@@ -322,29 +415,68 @@ entry("verify_pattern", _pattern_sql())(lambda spark, d: rounded(_verify(spark,
 
 def _forward(spark, d):
     e = Setting(spark, d)
-    return rounded(verify.ForwardChain(chain.learn(e.train, 2), 2, GRID).apply(e.test, prune.at_present(e.test, e.queries, 2).select("query_id", "oid"), e.queries), "prob")
+    return rounded(verify.ForwardChain(e.model(2), 2, GRID).apply(e.test, prune.at_present(e.test, e.queries, 2).select("query_id", "oid"), e.queries), "prob")
 
 
 # the dual: what is pushed forward along a path is what the backward recurrence says of it
 entry("forward_chain", setting_sql(2).select("SELECT query_id, oid, round(coalesce(p, 0.0), 9) AS prob FROM b2 LEFT JOIN rho2_4 USING (query_id, s0, s1)"))(_forward)
 entry("verify_truth", setting_sql(1).add(o.candidates(1, 4, 0.01)).select("SELECT query_id, oid, 1.0::DOUBLE AS prob FROM cand JOIN truth USING (query_id, oid)"))(lambda spark, d: _verify(spark, d, lambda e: verify.Truth()))
-entry("verify_hidden_markov")(lambda spark, d: _verify(spark, d, lambda e: verify.HiddenMarkov(chain.learn(e.train, 1), e.grid)))
+
+
+def _hidden_sql(n: int = 4, h: int = 4, g: int = 32) -> str:
+    """The forward filter by stages, one a sample, and the chain run backwards from the region."""
+    near = ", ".join(f"({i}, {j}, {(1.0, 0.5, 0.25)[abs(i) + abs(j)]}::DOUBLE)" for i in (-1, 0, 1) for j in (-1, 0, 1))
+    sql = setting_sql(1, n, ahead=n).add(o.candidates(1, n, 0.01), ("near", f"SELECT * FROM (VALUES {near}) t(i, j, w)"))
+    for back in range(h - 1, -1, -1):
+        sql = sql.add((f"w{back}", f"SELECT query_id, oid, CAST((cell // {g} + j) * {g} + cell % {g} + i AS BIGINT) AS cell, w FROM (SELECT query_id, oid, t.cell FROM cand JOIN q USING (query_id) JOIN test t USING (oid) WHERE t.step = step_now - {back}), near WHERE cell % {g} + i BETWEEN 0 AND {g - 1} AND cell // {g} + j BETWEEN 0 AND {g - 1}"))
+        led = "" if back == h - 1 else f"SELECT query_id, oid, s1 AS cell, f.p * m1.p AS p, NULL::DOUBLE AS w FROM f{back + 1} f JOIN m1 ON cell = s0 UNION ALL "
+        sql = sql.add(
+            (f"e{back}", f"SELECT query_id, oid, cell, sum(p) AS p, max(w) AS w FROM ({led}SELECT query_id, oid, cell, 0.0::DOUBLE AS p, w FROM w{back}) GROUP BY ALL"),
+            (f"f{back}", f"SELECT * FROM (SELECT query_id, oid, cell, CASE WHEN sum(w) OVER o IS NULL THEN p WHEN sum(p * coalesce(w, 0)) OVER o > 0 THEN p * w / sum(p * coalesce(w, 0)) OVER o ELSE w / sum(w) OVER o END AS p FROM e{back} WINDOW o AS (PARTITION BY query_id, oid)) WHERE p > 0"),
+        )
+    return sql.select(f"SELECT query_id, oid, round(coalesce(prob, 0.0), 9) AS prob FROM cand LEFT JOIN (SELECT query_id, oid, sum(f0.p * r.p) AS prob FROM f0 JOIN rho1_{n} r USING (query_id) WHERE f0.cell = r.s0 GROUP BY ALL) USING (query_id, oid)")
+
+
+entry("verify_hidden_markov", _hidden_sql())(lambda spark, d: rounded(_verify(spark, d, lambda e: verify.HiddenMarkov(e.model(1), e.grid)), "prob"))
 
 
 def _knn(spark, d):
     e = Setting(spark, d)
-    return Engine(e.test, e.train, GRID, 1).predictive_knn(25_000, 25_000, FIRST + 20, 2, 5)
+    return rounded(Engine(e.test, e.train, GRID, 1, _model=e.model(1)).predictive_knn(25_000, 25_000, FIRST + 20, 2, 5).select("oid", "distance_m"), "distance_m")
 
 
-entry("predictive_knn")(_knn)
+_centre = lambda v: f"({o.bound(v, 32)} + {o.bound(v + ' + 1', 32)}) / 2.0"
+entry("predictive_knn", o.sampled().add(
+    *o.model(1), ("stay", "SELECT s0, s1, p FROM m1 UNION ALL SELECT DISTINCT s1, s1, 1.0 FROM m1 WHERE s1 NOT IN (SELECT s0 FROM m1)"),
+    ("far0", f"SELECT DISTINCT s0, sqrt(({_centre('s0 % 32')} - 25000) ** 2 + ({_centre('s0 // 32')} - 25000) ** 2) AS d FROM stay"),
+    *[(f"far{i}", f"SELECT stay.s0, sum(p * d) AS d FROM stay JOIN far{i - 1} f ON s1 = f.s0 GROUP BY ALL") for i in (1, 2)],
+).select(f"SELECT oid, round(d, 9) AS distance_m FROM test JOIN far2 ON cell = s0 WHERE step = {FIRST + 20} ORDER BY d, oid LIMIT 5"))(_knn)
 entry("n_step_k1", o.sampled().add(*o.model(1), ("two", "SELECT a.s0, b.s1, sum(a.p * b.p) AS p FROM m1 a JOIN m1 b ON a.s1 = b.s0 GROUP BY ALL"), ("three", "SELECT a.s0, b.s1, sum(a.p * b.p) AS p FROM two a JOIN m1 b ON a.s1 = b.s0 GROUP BY ALL")).select("SELECT s0, s1 AS e, round(p, 9) AS p FROM three"))(
     lambda spark, d: rounded(chain.n_step(_M1(spark, d), 1, 3), "p")
 )
-entry("convergence_k1")(lambda spark, d: rounded(chain.convergence(cut(_M1(spark, d), "model"), 3), "mean_tv", "max_tv"))
+
+
+def _convergence_sql(k: int, n_most: int) -> str:
+    c, t = o.st(k), o.st(k, prefix="t")
+    sql = o.sampled().add(*o.model(k), ("n1", f"SELECT {o.cols(c)}, {', '.join(f's{i + 1} AS t{i}' for i in range(k))}, p FROM m{k}"))
+    for n in range(2, n_most + 2):
+        on = " AND ".join(f"a.t{i} = m.s{i}" for i in range(k))
+        to = ", ".join([*[f"a.t{i + 1} AS t{i}" for i in range(k - 1)], f"m.s{k} AS t{k - 1}"])
+        sql = sql.add((f"n{n}", f"SELECT {o.cols(c, 'a.')}, {to}, sum(a.p * m.p) AS p FROM n{n - 1} a JOIN m{k} m ON {on} GROUP BY ALL"))
+    for n in range(1, n_most + 2):
+        sql = sql.add((f"e{n}", f"SELECT {o.cols(c)}, t{k - 1} AS e, sum(p) AS p FROM n{n} GROUP BY ALL"))
+    one = lambda n: f"SELECT {n} AS n, round(avg(tv), 9) AS mean_tv, round(max(tv), 9) AS max_tv FROM (SELECT {o.cols(c)}, sum(abs(coalesce(a.p, 0) - coalesce(b.p, 0))) / 2 AS tv FROM e{n} a FULL JOIN e{n + 1} b USING ({o.cols(c)}, e) GROUP BY ALL)"
+    return sql.select(" UNION ALL ".join(one(n) for n in range(1, n_most + 1)))
+
+
+for _k in (1, 2):
+    entry(f"convergence_k{_k}", _convergence_sql(_k, 3))(lambda spark, d, k=_k: rounded(chain.convergence((_M1, _M2)[k - 1](spark, d), 3, k), "mean_tv", "max_tv"))
 
 # ---- symbol chains, reports, relational operators
 
 _LETTERS = ("sm", r"SELECT doc_id AS oid, i - 1 AS step, CAST(CASE WHEN ch BETWEEN 'a' AND 'z' THEN ascii(ch) - 97 WHEN ch = ' ' THEN 27 WHEN unicode(ch) > 191 THEN 26 ELSE 28 END AS BIGINT) AS cell FROM (SELECT doc_id, unnest(string_split(lower(text), '')) AS ch, generate_subscripts(string_split(lower(text), ''), 1) AS i FROM documents)")
+for _k in (2, 3, 4):
+    entry(f"letters_chain_k{_k}", o.Sql(_LETTERS).add(*o.model(_k, "sm")).select(f"SELECT {o.cols(o.st(_k + 1))}, cnt, round(p, 9) AS p FROM m{_k}"))(lambda spark, d, k=_k: rounded(chain.learn(chain.letters(tables.table(spark, d, "documents")), k), "p"))
 entry("letters_chain", o.Sql(_LETTERS).add(*o.model(1, "sm")).select("SELECT s0, s1, cnt, round(p, 9) AS p FROM m1"))(lambda spark, d: rounded(chain.learn(chain.letters(tables.table(spark, d, "documents")), 1), "p"))
 _ROLES = ("sm", "SELECT conv_id AS oid, turn AS step, CAST(CASE role WHEN 'user' THEN 0 WHEN 'assistant' THEN 1 ELSE 2 END AS BIGINT) AS cell FROM conversations")
 entry("roles_chain", o.Sql(_ROLES).add(*o.model(2, "sm")).select("SELECT s0, s1, s2, cnt, round(p, 9) AS p FROM m2"))(lambda spark, d: rounded(chain.learn(chain.roles(tables.table(spark, d, "conversations")), 2), "p"))
@@ -380,12 +512,12 @@ entry("range_now", setting_sql().select("SELECT query_id, oid FROM present WHERE
 
 
 def _points(spark, d):
-    e = Setting(spark, d)
-    return relational.grid_range_join(relational.points(tables.table(spark, d, "embeddings")), e.queries, GRID)
+    windows = q.anywhere(spark, 200, 10_000, FIRST, SPREAD, AHEAD)
+    return relational.grid_range_join(relational.points(tables.table(spark, d, "embeddings")), windows, GRID)
 
 
 _axis = lambda i: f"greatest(0, least(49999, CAST(floor((embedding[{i}]::DOUBLE + 4) * 6250.0) AS BIGINT)))"
-entry("points_in_windows", setting_sql().add(("pts", f"SELECT vec_id AS oid, {_axis(1)} AS x, {_axis(2)} AS y FROM embeddings")).select("SELECT query_id, oid FROM pts JOIN q ON x >= x_lo AND x < x_hi AND y >= y_lo AND y < y_hi"))(_points)
+entry("points_in_windows", f"SELECT query_id, oid FROM (SELECT vec_id AS oid, {_axis(1)} AS x, {_axis(2)} AS y FROM embeddings) JOIN (SELECT i AS query_id, (i * 7919 + 1237) % 40000 AS x_lo, (i * 104729 + 4391) % 40000 AS y_lo FROM range(200) t(i)) ON x >= x_lo AND x < x_lo + 10000 AND y >= y_lo AND y < y_lo + 10000")(_points)
 entry("hottest_cells", o.sampled().select("SELECT cell, count(*) AS n FROM sm GROUP BY cell ORDER BY n DESC, cell LIMIT 10"))(lambda spark, d: relational.hottest(workloads.samples(spark, d), 10))
 
 

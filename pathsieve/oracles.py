@@ -30,7 +30,8 @@ class Sql:
         return Sql(*self.stages, *new)
 
     def select(self, final: str) -> str:
-        return "WITH " + ",\n".join(f"{n} AS ({b})" for n, b in self.stages) + "\n" + final
+        loops = any(f" FROM {n} " in b for n, b in self.stages)
+        return ("WITH RECURSIVE " if loops else "WITH ") + ",\n".join(f"{n} AS ({b})" for n, b in self.stages) + "\n" + final
 
 
 def _fold(u: str) -> str:
@@ -101,16 +102,32 @@ def model(k: int, source: str = "train") -> list[tuple[str, str]]:
     ]
 
 
-def queries(first: int, spread: int, ahead: int, n: int = 8, window: int = 6250) -> list[tuple[str, str]]:
+def queries(first: int, spread: int, ahead: int, n: int = 8, window: int = 6250, tag: str = "", extra: str = "") -> list[tuple[str, str]]:
     half, span = n // 2, SIDE - window
     lo = lambda c: f"greatest(0, least({span}, {c} - {window // 2}))"
     return [
-        ("qa", f"SELECT i AS query_id, (i * 7919 + 1237) % {span} AS x_lo, (i * 104729 + 4391) % {span} AS y_lo, {first} + (i * 13) % {spread} AS step_now FROM range({half}) t(i)"),
-        ("qw", f"SELECT i AS query_id, {first + ahead} + (i * 13) % {spread} AS step_target FROM range({half}, {n}) t(i)"),
-        ("qr", "SELECT query_id, step_target, x, y, row_number() OVER (PARTITION BY query_id ORDER BY (oid * 7919 + query_id * 104729) % 10007, oid) AS rank FROM test JOIN qw ON step = step_target"),
-        ("qc", f"SELECT query_id, {lo('x')} AS x_lo, {lo('y')} AS y_lo, step_target - {ahead} AS step_now FROM qr WHERE rank = 1"),
-        ("q", f"SELECT *, x_lo + {window} AS x_hi, y_lo + {window} AS y_hi, step_now + {ahead} AS step_target, {ahead} AS n FROM (SELECT * FROM qa UNION ALL SELECT * FROM qc)"),
-        ]
+        (f"qa{tag}", f"SELECT i AS query_id, (i * 7919 + 1237) % {span} AS x_lo, (i * 104729 + 4391) % {span} AS y_lo, {first} + (i * 13) % {spread} AS step_now FROM range({half}) t(i)"),
+        (f"qw{tag}", f"SELECT i AS query_id, {first + ahead} + (i * 13) % {spread} AS step_target FROM range({half}, {n}) t(i)"),
+        (f"qr{tag}", f"SELECT query_id, step_target, x, y, row_number() OVER (PARTITION BY query_id ORDER BY (oid * 7919 + query_id * 104729) % 10007, oid) AS rank FROM test JOIN qw{tag} ON step = step_target"),
+        (f"qc{tag}", f"SELECT query_id, {lo('x')} AS x_lo, {lo('y')} AS y_lo, step_target - {ahead} AS step_now FROM qr{tag} WHERE rank = 1"),
+        (f"q{tag}", f"SELECT *, x_lo + {window} AS x_hi, y_lo + {window} AS y_hi, step_now + {ahead} AS step_target, {ahead} AS n{extra} FROM (SELECT * FROM qa{tag} UNION ALL SELECT * FROM qc{tag})"),
+    ]
+
+
+def sweep(first: int, spread: int, settings: list[tuple[int, int]], n: int) -> list[tuple[str, str]]:
+    """One batch of the queries of many settings (steps ahead, window), numbered by setting."""
+    out = []
+    for i, (ahead, window) in enumerate(settings):
+        out += queries(first, spread, ahead, n, window, f"_{i}", f", {window} AS window_m")
+    each = [f"SELECT query_id + {1000 * i} AS query_id, x_lo, y_lo, x_hi, y_hi, step_now, step_target, n, window_m FROM q_{i}" for i in range(len(settings))]
+    return [*out, ("q", " UNION ALL ".join(each))]
+
+
+def rho_each() -> list[tuple[str, str]]:
+    """The order-1 recurrence of a batch whose queries look different numbers of steps ahead."""
+    first = "SELECT 1 AS i, query_id, m.s0, sum(m.p * l.p) AS p FROM m1 m JOIN qv l ON m.s1 = l.cell GROUP BY ALL"
+    more = "SELECT any_value(l.i) + 1 AS i, l.query_id, m.s0, sum(m.p * l.p) AS p FROM rho_at l JOIN m1 m ON m.s1 = l.s0 JOIN q USING (query_id) WHERE l.i < q.n GROUP BY l.query_id, m.s0"
+    return [("rho_at", f"{first} UNION ALL {more}"), ("cand_markov", "SELECT b.query_id, oid FROM b1 b SEMI JOIN (SELECT r.query_id, s0 FROM rho_at r JOIN q USING (query_id) WHERE i = n AND p > 0.01) r ON b.query_id = r.query_id AND b.s0 = r.s0")]
 
 
 def region(g: int = 32) -> tuple[str, str]:

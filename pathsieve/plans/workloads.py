@@ -8,11 +8,12 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions import curves
 from ..functions.space import GridSpec, assign_cell
 from ..lineage import cut
 from ..operators import baseline, diagonals, metrics, prune
 from ..operators import query as q
-from ..operators.chain import learn
+from ..operators.chain import count_grams, learn, s
 from ..sources import motion
 from .engine import Engine
 
@@ -48,14 +49,29 @@ def _report(scores: DataFrame, **tags) -> DataFrame:
 
 
 def occupancy(spark, sf_dir, carrier="A", grids=(16, 32, 64), orders=(1, 2, 3), curves_=("raster", "morton", "hilbert")) -> DataFrame:
-    """Occupied elements and diagonals by grid, order and curve."""
+    """(grid, k, curve, nnz, diagonals, element_occupancy, diagonal_occupancy): occupied elements and diagonals by grid,
+    order and curve. Curves renumber cells, so distinct paths are counted once a grid and order, for all curves."""
     places = cut(motion.resample(motion.carrier(spark, sf_dir, carrier), DELTA[carrier]), "samples")
     out = []
     for g in grids:
-        for curve in curves_:
-            sm = assign_cell(places, GridSpec(g, curve))
-            for k in orders:
-                out.append(_report(diagonals.occupancy(learn(sm, k), k + 1, g * g), grid=g, k=k, curve=curve))
+        placed = assign_cell(places, GridSpec(g))
+        for k in orders:
+            paths = cut(count_grams(placed, k), "paths")
+            for curve in curves_:
+                number = lambda c: curves.cell_id(curve, *curves.col_row("raster", F.col(c), g), g)  # noqa: B023, E731
+                renamed = paths.select(*[number(c).alias(c) for c in s(k + 1)])
+                out.append(_report(diagonals.occupancy(renamed, k + 1, g * g), grid=g, k=k, curve=curve))
+    return reduce(DataFrame.unionByName, out)
+
+
+def state_sizes(given: tuple[DataFrame, DataFrame], k: int, n: int) -> DataFrame:
+    """(step, contexts, mass) of the backward recurrence of (model, vectors): how many contexts hold how much after each
+    product."""
+    model, vectors = given
+    out = []
+    for i in range(1, n + 1):
+        rho = prune.backward(model, k, vectors, i)
+        out.append(rho.agg(F.lit(i).alias("step"), F.count("*").alias("contexts"), F.round(F.coalesce(F.sum("p"), F.lit(0.0)), 6).alias("mass")))
     return reduce(DataFrame.unionByName, out)
 
 
@@ -80,21 +96,28 @@ def pruning(spark, sf_dir, carrier="A", ks=(2,), grids=(32,), deltas=None, epss=
     return reduce(DataFrame.unionByName, out)
 
 
-def compare(spark, sf_dir, carrier="A", horizons=(2, 4, 10), windows=(6_250,), k=1, g=32, eps=0.01, n_queries=8, pruners=("max_speed", "velocity", "travel_time", "markov")) -> DataFrame:
-    """Scores of the pruners by horizon and window length."""
+def sweep(test: DataFrame, carrier: str, settings: list[tuple[int, int]], n_queries: int, spread: int | None = None) -> DataFrame:
+    """One batch of the queries of many settings (steps ahead, window length), numbered by setting."""
+    each = [batch(test, carrier, DELTA[carrier], n, n_queries, w, spread).withColumns({"query_id": F.col("query_id") + 1000 * i, "window_m": F.lit(w)}) for i, (n, w) in enumerate(settings)]
+    return reduce(DataFrame.unionByName, each)
+
+
+def compare(spark, sf_dir, carrier="A", horizons=(2, 4, 10), windows=(6_250,), k=1, g=32, eps=0.01, n_queries=8, pruners=("max_speed", "velocity", "travel_time", "markov"), spread=None) -> DataFrame:
+    """Scores of the pruners by horizon and window length. The queries of all settings are one batch: the chain, the
+    travel times and each product are shared by all of them."""
     grid, delta = GridSpec(g), DELTA[carrier]
     sm = cut(samples(spark, sf_dir, carrier, delta, grid), "samples")
     train, test = split(sm)
-    model = cut(learn(train, k), "model")
-    out = []
-    for n in horizons:
-        for w in windows:
-            queries = cut(batch(test, carrier, delta, n, n_queries, w), "queries")
-            engine = Engine(test, train, grid, k, eps, max_lag=max(12, n), _model=model)
-            truth, objects = q.truth(test, queries), q.population(test, queries)
-            for p in pruners:
-                out.append(_report(metrics.score(engine.candidates(queries, p), truth, objects, queries), pruner=p, n=n, window_m=w))
-    return reduce(DataFrame.unionByName, out)
+    settings = [(n, w) for n in horizons for w in windows]
+    if n_queries > 1000:
+        raise ValueError("at most 1000 queries a setting")
+    told = cut(sweep(test, carrier, settings, n_queries, spread), "queries")
+    queries = told.drop("window_m")
+    engine = Engine(test, train, grid, k, eps, max_lag=max(12, *horizons))
+    truth, objects = cut(q.truth(test, queries), "truth"), cut(q.population(test, queries), "objects")
+    out = [_report(metrics.score(engine.candidates(queries, p), truth, objects, queries), pruner=p) for p in pruners]
+    of = told.select("query_id", (F.col("step_target") - F.col("step_now")).cast("int").alias("n"), "window_m")
+    return reduce(DataFrame.unionByName, out).join(of, "query_id").select("pruner", "n", "window_m", *[c for c in out[0].columns if c != "pruner"])
 
 
 def timed(df: DataFrame) -> float:
@@ -104,7 +127,19 @@ def timed(df: DataFrame) -> float:
     return time.perf_counter() - t
 
 
-def generation_cost(spark, sf_dir, carrier="A", ks=(1, 2, 3), grids=(32,), deltas=None, layouts=("rows", "sparse_diagonals", "dense_diagonals", "ordinary"), ahead=4) -> DataFrame:
+def generation_space(spark, sf_dir, carrier="A", ks=(1, 2, 3, 4), grids=(32,), deltas=None) -> DataFrame:
+    """(grid, k, delta_us, layout, nnz, diagonals, bytes, operations): what each layout of the chain takes."""
+    out = []
+    for delta in deltas or [DELTA[carrier]]:
+        for g in grids:
+            train, _ = split(cut(samples(spark, sf_dir, carrier, delta, GridSpec(g)), "samples"))
+            for k in ks:
+                counted = _report(diagonals.occupancy(learn(train, k), k + 1, g * g).select("nnz", "diagonals"), grid=g, k=k, delta_us=delta)
+                out.append(diagonals.space(counted, k + 1, g * g))
+    return reduce(DataFrame.unionByName, out)
+
+
+def generation_cost(spark, sf_dir, carrier="A", ks=(1, 2, 3), grids=(32,), deltas=None, layouts=("rows", "sparse_diagonals", "sparse_tiles", "dense_diagonals", "ordinary"), ahead=4) -> DataFrame:
     """(grid, k, delta_us, layout, seconds, bytes, nnz, diagonals): time of generating candidate paths and space of the
     tensor by layout. Layouts that cannot hold the tensor have null seconds and the bytes they would take."""
     rows = []
@@ -120,7 +155,7 @@ def generation_cost(spark, sf_dir, carrier="A", ks=(1, 2, 3), grids=(32,), delta
                 cost = diagonals.Cost(grid.states, k + 1, nnz, diags)
                 for layout in layouts:
                     seconds = None
-                    if layout in ("rows", "sparse_diagonals"):
+                    if layout in ("rows", "sparse_diagonals", "sparse_tiles"):
                         seconds = timed(prune.candidate_paths(prune.backward(model, k, vector, ahead, layout, grid.states), 0.01))
                     elif layout == "dense_diagonals" and cost.bytes(layout) <= diagonals.ORDINARY_BYTES:
                         seconds = timed(prune.candidate_paths(prune.backward(model, k, vector, ahead, layout, grid.states), 0.01))
@@ -130,7 +165,7 @@ def generation_cost(spark, sf_dir, carrier="A", ks=(1, 2, 3), grids=(32,), delta
                         for i in range(ahead):
                             one = diagonals.multiply_ordinary(model, one, k + 1, 1 if i == 0 else k, grid.states)
                         seconds = time.perf_counter() - t
-                    rows.append((g, k, delta, layout, seconds, cost.bytes("sparse_diagonals" if layout == "rows" else layout), nnz, diags))
+                    rows.append((g, k, delta, layout, seconds, cost.bytes("sparse_diagonals" if layout in ("rows", "sparse_tiles") else layout), nnz, diags))
     return spark.createDataFrame(rows, "grid int, k int, delta_us bigint, layout string, seconds double, bytes double, nnz bigint, diagonals bigint")
 
 
