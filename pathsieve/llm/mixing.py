@@ -8,15 +8,17 @@ holds a source. Documents lie in order of size bin, then hash, which keeps the w
 
 Defined results: null or blank text has size 0 and target rules still apply (it may be taken, adding no words); a null
 source is a source of its own, last in order; an empty table gives an empty result; repeated rows are documents of
-their own. Helper columns have the prefix "_m_".
+their own; a null id counts as the empty text in the order. Columns of the caller's may have any names.
 """
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD
+from .common import WORD, partitions
 
 #: Fixed values of the contract: weights repeat along the sources; share of all words taken; most copies of a source.
 WEIGHTS = (5, 2, 1)
@@ -57,41 +59,45 @@ def targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, most: int =
 
 
 def mix(docs: DataFrame, text: str = "text", source: str = "source", key: str = "doc_id", weights=WEIGHTS, share: float = SHARE, most: int = MOST, columns: list[str] | None = None) -> DataFrame:
-    """docs (or these columns of it) with _m_size, _m_source_size, _m_target and _m_copies.
+    """(row, size, source_size, target, copies), one row a row of docs; `row` holds its columns (or the named ones), so no
+    name of theirs can clash.
 
     Deterministic: a rerun takes the same documents. The text takes part in the shuffle only if it is asked for.
     """
-    sized = docs.withColumns({"_m_size": word_count(F.col(text)), "_m_hash": F.md5(F.coalesce(F.col(key).cast("string"), F.lit("")))})
-    if columns is not None:
-        sized = sized.select(*columns, "_m_size", "_m_hash")
-    return _ranked(sized, source, weights, share, most)
-
-
-def _ranked(sized: DataFrame, source: str, weights, share: float, most: int) -> DataFrame:
-    # a null source gets a key of its own, so that grouping, window and join share one partitioning
-    work = sized.withColumns({
-        "_m_key": F.coalesce(F.concat(F.lit("="), F.col(source)), F.lit("")),
-        "_m_bin": F.floor(F.log2(F.col("_m_size") + F.lit(1)) * 8).cast("int"),
-        "_m_part": F.substring("_m_hash", 1, 2),
-    })
-    place = ["_m_key", "_m_bin", "_m_part"]
-    counts = work.groupBy(*place).agg(F.count("*").alias("_m_n"), F.sum("_m_size").alias("_m_words"))
-    per_source = counts.groupBy("_m_key").agg(F.sum("_m_words").alias("source_size")).withColumn("source", F.when(F.col("_m_key") != "", F.expr("substring(_m_key, 2)")))
-    goal = targets(per_source, weights, share, most).select(
-        F.coalesce(F.concat(F.lit("="), F.col("source")), F.lit("")).alias("_m_key"), F.col("source_size").alias("_m_source_size"), F.col("target").alias("_m_target")
+    names = docs.columns if columns is None else columns
+    kinds = dict(docs.dtypes)
+    # rows that agree in id and size are told apart by the rest of what they hold
+    told = [F.col(f"`{c}`") for c in names if "map<" not in kinds[c] and "variant" not in kinds[c]]
+    work = docs.select(
+        F.struct(*[F.col(f"`{c}`") for c in names]).alias("row"), word_count(F.col(text)).alias("size"), F.md5(F.coalesce(F.col(key).cast("string"), F.lit(""))).alias("hash"), F.xxhash64(*told).alias("tie"),
+        # a null source gets a key of its own, so that grouping, window and join share one partitioning
+        F.coalesce(F.concat(F.lit("="), F.col(source)), F.lit("")).alias("origin"),
+    )
+    # buckets are named by as many digits of the hash as the cluster has use for: more of them leave the order as it is
+    digits = max(2, math.ceil(math.log(8 * partitions(docs.sparkSession), 16)))
+    work = work.withColumns({"bin": F.floor(F.log2(F.col("size") + F.lit(1)) * 8).cast("int"), "part": F.substring("hash", 1, digits)})
+    place = ["origin", "bin", "part"]
+    counts = work.groupBy(*place).agg(F.count("*").alias("n"), F.sum("size").alias("words"))
+    bins = counts.groupBy("origin", "bin").agg(F.sum("n").alias("n"), F.sum("words").alias("words"))
+    named = lambda df: df.withColumn("source", F.when(F.col("origin") != "", F.expr("substring(origin, 2)")))
+    goal = targets(named(bins.groupBy("origin").agg(F.sum("words").alias("source_size"))), weights, share, most).select(
+        F.coalesce(F.concat(F.lit("="), F.col("source")), F.lit("")).alias("origin"), "source_size", "target"
     )
-    ahead = Window.partitionBy("_m_key").orderBy("_m_bin", "_m_part").rowsBetween(Window.unboundedPreceding, -1)
-    starts = counts.withColumn("_m_ahead", F.coalesce(F.sum("_m_n").over(ahead), F.lit(0))).drop("_m_n", "_m_words").join(goal, "_m_key")
-    in_bucket = Window.partitionBy(*place).orderBy("_m_hash", "_m_size")
-    placed = work.withColumn("_m_row", F.row_number().over(in_bucket)).join(starts, place)
-    times = F.when(F.col("_m_source_size") > 0, F.col("_m_target") / F.col("_m_source_size")).otherwise(F.lit(0.0))
-    offset = _fraction(F.concat(F.lit("offset:"), F.coalesce(F.col(source), F.lit("null source"))))
-    rank = F.col("_m_ahead") + F.col("_m_row")
+    # rows ahead of a bucket: those of smaller bins (a few hundred a source) and those of its bin's smaller parts
+    before = lambda w: F.coalesce(F.sum("n").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    of_bin = bins.select("origin", "bin", before(Window.partitionBy("origin").orderBy("bin")).alias("ahead")).join(goal, "origin")
+    of_part = counts.select(*place, before(Window.partitionBy("origin", "bin").orderBy("part")).alias("inside"))
+    starts = of_part.join(of_bin, ["origin", "bin"]).select(*place, (F.col("ahead") + F.col("inside")).alias("ahead"), "source_size", "target")
+    in_bucket = Window.partitionBy(*place).orderBy("hash", "size", "tie")
+    placed = work.withColumn("nth", F.row_number().over(in_bucket)).join(starts, place)
+    times = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
+    offset = _fraction(F.concat(F.lit("offset:"), F.when(F.col("origin") != "", F.expr("substring(origin, 2)")).otherwise(F.lit("null source"))))
+    rank = F.col("ahead") + F.col("nth")
     copies = F.floor(offset + rank * times) - F.floor(offset + (rank - 1) * times)
-    return placed.withColumn("_m_copies", F.least(copies, F.lit(most)).cast("long")).drop(*place, "_m_row", "_m_ahead", "_m_hash")
+    return placed.select("row", "size", "source_size", "target", F.least(copies, F.lit(most)).cast("long").alias("copies"))
 
 
 def emit(mixed: DataFrame) -> DataFrame:
-    """Each document as often as it is taken, without the helper columns."""
-    out = mixed.where("_m_copies > 0").withColumn("_m_copy", F.explode(F.sequence(F.lit(1).cast("long"), F.col("_m_copies"))))
-    return out.drop(*[c for c in out.columns if c.startswith("_m_")])
+    """Each row as often as it is taken, with its own columns. Of rows that agree in id and size but differ otherwise a
+    rerun takes the same ones; rows alike in all columns are interchangeable."""
+    return mixed.where("copies > 0").select("row", F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies")))).select("row.*")

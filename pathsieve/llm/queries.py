@@ -86,8 +86,8 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import mixing
 
     sized = table(spark, sf_dir, "documents").select("doc_id", "text", "source")
-    mixed = mixing.mix(sized, columns=["doc_id", "source"])
-    return mixed.select("doc_id", F.col("_m_size").alias("size"), F.col("_m_source_size").alias("source_size"), F.col("_m_target").alias("target"), (F.col("_m_size") * F.col("_m_copies")).alias("taken"))
+    mixed = mixing.mix(sized, columns=["doc_id"])
+    return mixed.select("row.doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"))
 
 
 OP4_SQL = r"""

@@ -4,6 +4,7 @@ import base64
 import collections
 import hashlib
 import math
+import random
 
 import duckdb
 import pytest
@@ -44,8 +45,8 @@ DOCS = [(1, "a b c", "s1", 9), (2, None, None, 9), (3, "", "s2", 9), (4, "x " *
 
 
 def test_mixing_against_sql_and_limits(spark):
-    df = spark.createDataFrame(DOCS + [(100 + i, "w " * (i % 90), f"src{i % 4}", 9) for i in range(400)], "doc_id bigint, text string, source string, _m_size int").drop("_m_size")
-    mixed = mixing.mix(df, columns=["doc_id", "source"]).selectExpr("doc_id", "_m_size size", "_m_source_size source_size", "_m_target target", "_m_size * _m_copies taken").cache()
+    df = spark.createDataFrame(DOCS + [(100 + i, "w " * (i % 90), f"src{i % 4}", 9) for i in range(400)], "doc_id bigint, text string, source string, size int")
+    mixed = mixing.mix(df, columns=["doc_id"]).selectExpr("row.doc_id", "size", "source_size", "target", "size * copies taken").cache()
     got = mixed.toPandas()
     con = duckdb.connect()
     documents = df.toArrow()  # noqa: F841  the rows that the SQL reads
@@ -56,10 +57,24 @@ def test_mixing_against_sql_and_limits(spark):
     per = got.drop_duplicates("source_size")
     assert (got["taken"] <= 2 * got["size"]).all() and (per["target"] <= 2 * per["source_size"] + 1e-9).all()
     assert abs(got["taken"].sum() - 1.5 * total) < 0.25 * total
-    again = mixing.mix(df).selectExpr("_m_copies").toPandas()
-    assert sorted(again["_m_copies"]) == sorted((mixing.mix(df).selectExpr("_m_copies").toPandas())["_m_copies"])
-    assert mixing.emit(mixing.mix(df)).columns == df.columns
-    assert mixing.mix(df.limit(0)).count() == 0
+    # each source of a whole table comes within 3 % or one document of its target
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    for r in mixing.mix(docs, columns=["source"]).groupBy("row.source").agg(F.max("target").alias("target"), F.sum(F.col("size") * F.col("copies")).alias("taken"), F.max("size").alias("largest")).collect():
+        assert abs(r.taken - r.target) <= max(0.03 * r.target, r.largest)
+    assert mixing.mix(df.limit(0)).count() == 0 and mixing.emit(mixing.mix(df.limit(0))).columns == df.columns
+
+
+def test_mixing_keeps_columns_of_any_name_and_breaks_ties_by_content(spark):
+    rows = [(1, f"same size {i}", "s", 7, i, {"k": i}) for i in range(9)] + [(2, None, None, 8, 1, None)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, source string, size int, _m_x int, row map<string,int>")
+    out = mixing.emit(mixing.mix(df))
+    assert out.columns == df.columns and out.schema == df.schema
+    key = lambda r: (r.text or "", r._m_x)
+    first = sorted(map(key, out.collect()))
+    for _ in range(2):
+        shuffled = spark.createDataFrame(random.sample(rows, len(rows)), df.schema).repartition(3)
+        assert sorted(map(key, mixing.emit(mixing.mix(shuffled)).collect())) == first
+    assert len(first) < 2 * len(rows)
 
 
 def test_targets_fill_up(spark):
@@ -124,8 +139,8 @@ def test_every_labelled_suffix_keeps_its_rate(spark):
     assert {k: t.count() for k, t in model.rates.items()} == {"tld": 2, "domain": 600, "extension": 1, "section": 300}
     rates = {r.key: r.rate for r in model.rates["domain"].collect()}
     assert abs(rates["d299.net"] - 5 / 12) < 1e-12 and abs(rates["d298.com"] - 7 / 12) < 1e-12
-    judged = url_filter.judge(df.withColumn("n", F.monotonically_increasing_id()), model, rules=[])
-    assert judged.columns == ["url", "label", "n", "host", "path", "rule", "score", "verdict"]
+    judged = url_filter.judge(df.withColumns({"_u_key": F.monotonically_increasing_id(), "Host": F.lit(1)}), model, rules=[])
+    assert judged.columns == ["url", "label", "_u_key", "host", "path", "rule", "score", "verdict"]
     got = judged.collect()
     assert len(got) == len(rows) and all((r.verdict == "block") == bool(r.label) for r in got)
 
@@ -138,3 +153,38 @@ def test_entropy_reads_the_whole_url(spark):
     for i, p in enumerate(paths):
         n = len("x.y" + p)
         assert abs(got[i] - sum(c / n * math.log2(n / c) for c in collections.Counter("x.y" + p).values())) < 1e-9
+
+
+def test_trees_against_brute_force(spark):
+    """The first split of the first tree is the best one over all features and cuts, its leaves are Newton steps."""
+    rng = random.Random(5)
+    rows = [(f"http://h{rng.randrange(9)}.x.org/{'a/' * rng.randrange(6)}{rng.randrange(10 ** rng.randrange(1, 7))}", 0) for _ in range(300)]
+    rows = [(u, int((u.count("/") > 5) ^ (rng.random() < 0.1))) for u, _ in rows]
+    df = spark.createDataFrame(rows, "url string, label int")
+    model = url_filter.fit(df, trees=1, depth=1, bins=64, rate=0.5, l2=1.0, least_rows=10)
+    host, path = url_filter.split_url(F.col("_u_url"))
+    base = df.selectExpr("url _u_url", "label").withColumns({"_u_host": host, "_u_path": path})
+    seen = model.add_features(base, F.col("_u_url"), F.col("_u_host"), F.col("_u_path"), fold=url_filter._fold(F.col("_u_url"))).toPandas()
+    p = seen["label"].mean()
+    g, h = seen["label"].to_numpy() - p, 0 * seen["label"].to_numpy() + p * (1 - p)
+    best = (0, None)
+    for c in [c for c in seen.columns if c.startswith("_u_f_")]:
+        x = seen[c].to_numpy()
+        for cut in sorted(set(x)):
+            low = x < cut
+            if 10 <= low.sum() <= len(x) - 10:
+                gain = g[low].sum() ** 2 / (h[low].sum() + 1) + g[~low].sum() ** 2 / (h[~low].sum() + 1)
+                best = max(best, (gain, c.removeprefix("_u_f_"), cut, 0.5 * g[low].sum() / (h[low].sum() + 1), 0.5 * g[~low].sum() / (h[~low].sum() + 1)), key=lambda b: b[0])
+    name, cut, low, high = model.trees[0]
+    assert (name, low, high) == (best[1], pytest.approx(best[3]), pytest.approx(best[4])) and model.prior == pytest.approx(math.log(p / (1 - p)))
+    judged = {r.url: r.score for r in url_filter.judge(df, model, rules=[]).collect()}
+    odds = {r.url: model.prior + (low if r.x < cut else high) for r in model.add_features(base, F.col("_u_url"), F.col("_u_host"), F.col("_u_path")).selectExpr("_u_url url", f"_u_f_{name} x").collect()}
+    assert all(judged[u] == pytest.approx(1 / (1 + math.exp(-odds[u]))) for u in judged)
+
+
+def test_url_filter_odd_tables(spark):
+    some = spark.createDataFrame([(1, "http://a.com/x"), (1, "http://a.com/x"), (None, None), (2, "http://b.org/" + "y" * 100_000)], "page_id bigint, url string")
+    model = url_filter.fit(url_filter.labelled_by_rules(some))
+    assert url_filter.judge(some.limit(0), model).count() == 0
+    got = url_filter.judge(some, model).collect()
+    assert len(got) == 4 and all(r.verdict in ("allow", "block") for r in got) and len({r.score for r in got if r.page_id == 1}) == 1
