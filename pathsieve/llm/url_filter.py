@@ -7,8 +7,8 @@ joined by key: broadcast where their files are small enough for Spark, shuffled
 
 Defined results: a null url, or one without "://", has empty host and path and is scored on its characters (null: as
 the empty text). Repeated rows get equal verdicts. With no labelled row at all, or labels of one kind only, the model
-is that kind's constant (allow where there are none). Columns of the caller's table other than the url pass through;
-helper columns have the prefix "_u_".
+is that kind's constant (allow where there are none). Columns of the caller's table pass through under any names but
+those that judge adds, which it replaces. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -30,6 +30,8 @@ RULES = [
     ("block", "org", "/es/"),
 ]
 MAX_RULES = 1000
+#: Parts that labelled urls are dealt to for the rates that trees are grown on.
+FOLDS = 4
 
 
 def split_url(url: Column) -> tuple[Column, Column]:
@@ -86,30 +88,34 @@ def suffixes(host: Column, path: Column) -> dict[str, Column]:
     return {
         "tld": F.substring_index(host, ".", -1),
         "domain": F.substring_index(host, ".", -2),
-        "extension": F.regexp_extract(path, r"\.([A-Za-z0-9]{1,8})$", 1),
-        "section": F.regexp_extract(path, r"^/([^/]{1,32})/", 1),
+        "extension": F.regexp_extract(path, r"\.([A-Za-z0-9]+)$", 1),
+        "section": F.regexp_extract(path, r"^/([^/]+)/", 1),
     }
 
 
 @dataclass
 class UrlModel:
-    """Boosted trees: prior log-odds, per kind of suffix a table (key, rate), each key once, and per tree a nest of
-    (feature, threshold, low, high)."""
+    """Boosted trees: prior log-odds, per kind of suffix a table (key, rate, rates), each key once, and per tree a nest of
+    (feature, threshold, low, high). rates[f] is the rate without the labelled rows of fold f."""
 
     prior: float
     rates: dict[str, DataFrame]
     trees: list = field(default_factory=list)
     base_rate: float = 0.5
 
-    def add_features(self, df: DataFrame, url: Column, host: Column, path: Column, names: list[str] | None = None) -> DataFrame:
-        """df with the features (the named ones) as columns _u_f_*. A suffix without labelled rows has the overall rate."""
+    def add_features(self, df: DataFrame, url: Column, host: Column, path: Column, names: list[str] | None = None, fold: Column | None = None) -> DataFrame:
+        """df with the features (the named ones) as columns _u_f_*. A suffix without labelled rows has the overall rate.
+        With a fold, rates are those of the other folds' rows."""
         plain = lexical(url, host, path)
         df = df.withColumns({f"_u_f_{k}": c for k, c in plain.items() if names is None or k in names})
         for kind, key in suffixes(host, path).items():
             if names is None or f"rate_{kind}" in names:
                 rate = F.lit(self.base_rate)
                 if kind in self.rates:
-                    df = df.withColumn("_u_key", key).join(self.rates[kind].select(F.col("key").alias("_u_key"), F.col("rate").alias("_u_rate")), "_u_key", "left")
+                    rate_of = F.col("rate") if fold is None else F.col("rates")
+                    df = df.withColumn("_u_key", key).join(self.rates[kind].select(F.col("key").alias("_u_key"), rate_of.alias("_u_rate")), "_u_key", "left")
+                    if fold is not None:
+                        df = df.withColumn("_u_rate", F.get("_u_rate", fold))
                     rate = F.coalesce("_u_rate", rate)
                 df = df.withColumn(f"_u_f_rate_{kind}", rate).drop("_u_key", "_u_rate")
         return df
@@ -139,7 +145,8 @@ def fit(
     rate: float = 0.5, sample_rows: int = 200_000, l2: float = 1.0, least_rows: int = 10,
 ) -> UrlModel:
     """Fit on rows (url, label 0/1). Suffix statistics count all labelled rows and keep every suffix. The trees see at
-    most about sample_rows rows, taken by hash."""
+    most about sample_rows rows, taken by hash, each with the rates that the rows of other folds (urls dealt by hash)
+    give, so no row's own label is among its features."""
     host, path = split_url(F.col(url))
     base = labelled.where(F.col(label).isNotNull()).select(F.col(url).alias("_u_url"), F.col(label).cast("double").alias("_u_y"), host.alias("_u_host"), path.alias("_u_path"))
     n, positive = base.agg(F.count("*"), F.coalesce(F.sum("_u_y"), F.lit(0.0))).first()
@@ -148,10 +155,14 @@ def fit(
     overall = positive / n
     model = UrlModel(prior=math.log(overall / (1 - overall)), rates={}, base_rate=overall)
     for kind, key in suffixes(F.col("_u_host"), F.col("_u_path")).items():
-        counts = base.groupBy(key.alias("key")).agg(F.count("*").alias("n"), F.sum("_u_y").alias("p"))
-        model.rates[kind] = materialise(counts.select("key", ((F.col("p") + F.lit(10 * overall)) / (F.col("n") + 10)).alias("rate")), f"url-{kind}")
+        each = [F.count("*").alias("n"), F.sum("_u_y").alias("p")]
+        for f in range(FOLDS):
+            each += [F.count_if(_fold(F.col("_u_url")) == f).alias(f"n{f}"), F.sum(F.when(_fold(F.col("_u_url")) == f, F.col("_u_y")).otherwise(0.0)).alias(f"p{f}")]
+        rate_of = lambda p, n: (p + F.lit(10 * overall)) / (n + 10)
+        without = F.array(*[rate_of(F.col("p") - F.col(f"p{f}"), F.col("n") - F.col(f"n{f}")) for f in range(FOLDS)])
+        model.rates[kind] = materialise(base.groupBy(key.alias("key")).agg(*each).select("key", rate_of(F.col("p"), F.col("n")).alias("rate"), without.alias("rates")), f"url-{kind}")
     keep = F.lit(True) if n <= sample_rows else F.pmod(F.xxhash64("_u_url"), F.lit(1_000_000)) < int(1_000_000 * sample_rows / n)
-    wide = model.add_features(base.where(keep), F.col("_u_url"), F.col("_u_host"), F.col("_u_path"))
+    wide = model.add_features(base.where(keep), F.col("_u_url"), F.col("_u_host"), F.col("_u_path"), fold=_fold(F.col("_u_url")))
     names = [c.removeprefix("_u_f_") for c in wide.columns if c.startswith("_u_f_")]
     rows = wide.select("_u_y", *[F.col(f"_u_f_{k}").alias(k) for k in names])
     quantiles = rows.agg(*[F.percentile_approx(k, [i / bins for i in range(1, bins)], 10_000).alias(k) for k in names]).first()
@@ -175,6 +186,10 @@ def fit(
     return model
 
 
+def _fold(url: Column) -> Column:
+    return F.pmod(F.xxhash64(F.lit("fold"), url), F.lit(FOLDS)).cast("int")
+
+
 def _on_bins(tree, cuts) -> Column:
     """A tree as an expression over bin numbers: value < cuts[b] is bin <= b."""
     if not isinstance(tree, tuple):
@@ -231,16 +246,18 @@ def _grow(packed: DataFrame, cuts: dict, depth: int, rate: float, l2: float, lea
 
 def judge(pages: DataFrame, model: UrlModel, url: str = "url", rules=RULES, block_at: float = 0.5) -> DataFrame:
     """Adds host, path, rule, score (the model's probability of block) and verdict, replacing columns so named."""
-    host, path = split_url(F.col(url))
-    # the rows that a rule decides and those that the model decides go through the same narrow projection
-    out = pages.withColumns({"host": host, "path": path})
+    added = ("host", "path", "rule", "score", "verdict")
+    kept = [c for c in pages.columns if c.lower() not in added]
+    host, path = split_url(F.col("_u_url"))
+    # the caller's columns travel as one, so no name of theirs can clash
+    out = pages.select(F.struct(*[F.col(f"`{c}`") for c in kept]).alias("_u_row"), F.col(url).alias("_u_url")).withColumns({"_u_host": host, "_u_path": path})
     used = model.used()
-    out = model.add_features(out, F.col(url), F.col("host"), F.col("path"), used)  # each once, before the trees ask for them
-    rule, verdict = apply_rules(F.col("host"), F.col("path"), rules)
+    out = model.add_features(out, F.col("_u_url"), F.col("_u_host"), F.col("_u_path"), used)  # each once, before the trees ask for them
+    rule, verdict = apply_rules(F.col("_u_host"), F.col("_u_path"), rules)
     odds = model.log_odds({k: F.col(f"_u_f_{k}") for k in used})
-    out = out.withColumns({"rule": rule, "score": F.lit(1.0) / (F.lit(1.0) + F.exp(-odds)), "_u_ruled": verdict})
-    by_model = F.when(F.col("score") >= block_at, F.lit("block")).otherwise(F.lit("allow"))
-    return out.withColumn("verdict", F.coalesce(F.col("_u_ruled"), by_model)).drop("_u_ruled", *[f"_u_f_{k}" for k in used])
+    out = out.withColumns({"_u_score": F.lit(1.0) / (F.lit(1.0) + F.exp(-odds)), "_u_rule": rule, "_u_ruled": verdict})
+    by_model = F.when(F.col("_u_score") >= block_at, F.lit("block")).otherwise(F.lit("allow"))
+    return out.select("_u_row.*", F.col("_u_host").alias("host"), F.col("_u_path").alias("path"), F.col("_u_rule").alias("rule"), F.col("_u_score").alias("score"), F.coalesce("_u_ruled", by_model).alias("verdict"))
 
 
 def labelled_by_rules(pages: DataFrame, url: str = "url", rules=RULES) -> DataFrame:
