@@ -23,9 +23,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def shared_dir(spark: SparkSession, label: str) -> str:
     """A fresh path in the folder that the driver and all executors share.
 
-    The session names it in spark.checkpoint.dir; where it is unset (tests, local mode) a temporary one is made.
+    The session names it in spark.checkpoint.dir; where it is unset a temporary one is made in local mode only, as in
+    tests, and a cluster gets an error.
     """
     base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not base:
         if "dir" not in _own_dir:
             keep = tempfile.TemporaryDirectory(prefix="pathsieve-")

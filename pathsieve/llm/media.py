@@ -22,12 +22,16 @@ def padded(text: bytes) -> bytes:
 def decode_column(df: DataFrame, column: str, tensor: str = "rgb") -> DataFrame:
     """Adds {tensor}_height, {tensor}_width and {tensor} (bytes, row by row, three a pixel) of a JPEG column. Several
     images one after another in a value, as long payloads are stored, are joined along the width; so they must be of one
-    height. Null values and those with a malformed image or with images of unequal height give nulls."""
+    height. Null values and those with a malformed image or with images of unequal height give nulls. Columns of these
+    names that df already has are replaced."""
     import numpy as np
     import pyarrow as pa
 
     small_batches(df.sparkSession)
     extra = f"{tensor}_height int, {tensor}_width int, {tensor} binary"
+    if column.lower() in (f"{tensor}_height", f"{tensor}_width", tensor):
+        raise ValueError("the tensor's columns would replace the media column")
+    df = df.drop(f"{tensor}_height", f"{tensor}_width", tensor)
     from pyspark.sql.types import StructType
 
     schema = StructType([*df.schema.fields, *StructType.fromDDL(extra).fields])

@@ -150,6 +150,7 @@ class Scanner:
                     a, b = len(term) * at // k, len(term) * (at + 1) // k
                     self.halves.add((0, term[a:b]) if at == 0 else (1, term[a:b]) if at == k - 1 else (2, term[a:b]))
         self.letters = {"".join(sorted(x)) for x in self.words}
+        self.longest = max(map(len, self.words), default=0)
         self.firsts = sorted({len(x) for w, x in self.halves if w == 0})
         self.lasts = sorted({len(x) for w, x in self.halves if w == 1})
         self.middles = sorted({len(x) for w, x in self.halves if w == 2})
@@ -177,7 +178,7 @@ class Scanner:
         """A misspelled term: (name, share of its weight, weight). A swap of two neighbouring letters is one edit where
         it is the only one."""
         m = self.model
-        if len(t) < m.fuzzy_from - 1 or len(t) > 64 or t in m.ordinary:
+        if len(t) < m.fuzzy_from - 1 or len(t) > self.longest + 2 or t in m.ordinary:
             return None
         found = self.trie.near(t, 2 if len(t) >= m.two_edits_from - 2 else 1, self.edits) if self.may_be_near(t) else None
         if found is not None and found[0] == 0:
@@ -246,7 +247,7 @@ def _units(text: bytes) -> set[str]:
     """Words and beginnings of four to six letters of longer ones."""
     out = set()
     for w in {_fold(x) for x in set(text.split())}:
-        if 3 <= len(w) <= 40 and any(c.isalpha() for c in w):
+        if len(w) >= 3 and any(c.isalpha() for c in w):
             out.add("w" + w)
             out.update("s" + w[:n] for n in (4, 5, 6) if len(w) > n)
     return out
