@@ -12,8 +12,11 @@ _own: dict[str, str] = {}
 
 
 def shared_path(spark: SparkSession, label: str) -> str:
-    """A fresh path under spark.checkpoint.dir; a temporary folder only where that is unset (tests)."""
+    """A fresh path under spark.checkpoint.dir; where that is unset a temporary folder in local mode (tests), elsewhere an
+    error."""
     base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not base:
         if "dir" not in _own:
             keep = tempfile.TemporaryDirectory(prefix="pathsieve-")
