@@ -113,16 +113,53 @@ def test_warc_reading_skips_and_pushes_down(spark, tmp_path):
     reader = warc.WarcReader({"path": path})
     from pyspark.sql.datasource import EqualTo, GreaterThan
 
-    left = list(reader.pushFilters([EqualTo(("record_type",), "response"), GreaterThan(("page_id",), 2)]))
+    left = list(reader.pushFilters([EqualTo(("record_type",), "response"), GreaterThan(("page_id",), 2), EqualTo(("payload_bytes",), 3)]))
     assert len(left) == 1 and not reader.wanted({"warc-type": "revisit"})
+    assert not reader.wanted({"warc-type": "response", "warc-record-id": "<urn:pathsieve:page:2>"}) and reader.wanted({"warc-type": "response", "warc-record-id": "<urn:pathsieve:page:3>"})
+    assert {x.page_id for x in r.where("page_id >= 6").collect()} == {6, 7} and {x.page_id for x in lean.where("page_id in (1, 4)").collect()} == {1, 4}
 
 
-def test_warc_byte_ranges_read_each_record_once(spark, tmp_path):
+def test_warc_pieces_read_each_record_once(spark, tmp_path):
+    """Payloads that quote whole records are no records, wherever files are cut."""
     warc.register(spark)
     path = str(tmp_path / "r")
-    warc.write(spark.createDataFrame([(i, f"http://{i}", f"page {i} " * 20) for i in range(200)], "page_id bigint, url string, html string").coalesce(1), path)
-    ids = [r.page_id for r in spark.read.format("warc").option("splitbytes", "1000").load(path).collect()]
-    assert sorted(ids) == list(range(200))
+    quote = "x\r\n\r\n\r\n\r\nWARC/1.1\r\nWARC-Type: response\r\nWARC-Record-ID: <urn:pathsieve:page:999>\r\nContent-Length: 1\r\n\r\ny\r\n\r\n"
+    warc.write(spark.createDataFrame([(i, f"http://{i}", f"page {i} " * 20 + quote * (i % 3)) for i in range(200)], "page_id bigint, url string, html string").coalesce(1), path)
+    whole = spark.read.format("warc").load(path)
+    assert sorted(r.page_id for r in whole.collect()) == list(range(200)) and whole.rdd.getNumPartitions() == 1
+    warc.write_index(spark, path, piece=1000)
+    cut = spark.read.format("warc").load(path)
+    assert sorted(r.page_id for r in cut.collect()) == list(range(200)) and cut.rdd.getNumPartitions() > 20
+
+
+def test_warc_damage_is_told(spark, tmp_path):
+    warc.register(spark)
+    path = tmp_path / "d"
+    warc.write(spark.createDataFrame([(i, None, "abc") for i in range(3)], "page_id bigint, url string, html string").coalesce(1), str(path))
+    file = next(f for f in path.iterdir() if f.name.startswith("part"))
+    raw = file.read_bytes()
+    for bad in (raw[:-30], raw[: len(raw) // 2], raw + b"junk\r\n\r\n", b"junk" + raw):
+        file.write_bytes(bad)
+        (path / f".{file.name}.crc").unlink(missing_ok=True)
+        with pytest.raises(Exception, match="Damaged"):
+            spark.read.format("warc").load(str(path)).collect()
+
+
+def test_warc_odd_rows(spark):
+    rows = [(1, "u", "a", 0), (1, "u", "a", 0), (None, None, "a", 0), (None, None, "n", 0), (None, "v", "n", 0), (3, "w", None, 0)]
+    got = sorted(((r.page_id, r.record_type, r.refers_to) for r in warc.round_trip(spark.createDataFrame(rows, "page_id bigint, url string, html string, digest int")).collect()), key=repr)
+    assert got == sorted([(1, "response", None), (1, "response", None), (None, "revisit", 1), (None, "response", None), (None, "response", None), (3, "response", None)], key=repr)
+
+
+def test_warc_without_broadcasting_the_groups(spark):
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        df = spark.createDataFrame([(i, "u", f"body {i % 30 if i < 300 else i}") for i in range(900)], "page_id bigint, url string, html string")
+        got = {r.page_id: (r.record_type, r.refers_to) for r in warc.round_trip(df).collect()}
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    assert all(got[i] == (("response", None) if i >= 270 else ("revisit", 270 + i % 30)) for i in range(900))
 
 
 def test_base32(spark):
