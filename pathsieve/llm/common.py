@@ -98,7 +98,7 @@ def unit(x: np.ndarray) -> np.ndarray:
 class Ids:
     """Hashes of words, remembered between documents; forgets all beyond a bound, so memory stays fixed."""
 
-    def __init__(self, most: int = 1_000_000):
+    def __init__(self, most: int = 600_000):
         self.known: dict[bytes, int] = {}
         self.most = most
 
