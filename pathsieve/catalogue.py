@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import oracles as o
+from .functions import curves
 from .functions.space import GridSpec
 from .lineage import cut
 from .operators import baseline, chain, diagonals, metrics, prune, relational, store, verify
@@ -97,6 +98,24 @@ for _n, _key, _d in (("A", "events", A6), ("B", "orders", B60), ("C", "lineitem"
 for _c in ("raster", "morton", "hilbert"):
     entry(f"cells_{_c}", o.sampled("A", A6, 32, _c).select("SELECT oid, step, cell FROM sm"))(lambda spark, d, c=_c: workloads.samples(spark, d, "A", A6, GridSpec(32, c)).select("oid", "step", "cell"))
 
+    _uncell = "least(31, x * 32 // 50000) AS c, least(31, y * 32 // 50000) AS r"
+    entry(f"cells_back_{_c}", o.sampled("A", A6, 32, _c).select(f"SELECT DISTINCT cell, {_uncell} FROM sm"))(
+        lambda spark, d, c=_c: workloads.samples(spark, d, "A", A6, GridSpec(32, c)).select("cell").distinct().select("cell", *[v.alias(n) for v, n in zip(curves.col_row(c, F.col("cell"), 32), "cr", strict=True)])
+    )
+
+
+def _logs(spark, d):
+    """Carrier A written as JSON lines, a broken line among them, and read back."""
+    from .lineage import shared_path
+
+    path = shared_path(spark, "logs")
+    motion.carrier(spark, d, "A").select("oid", F.timestamp_micros("us").alias("ts"), "x", "y").write.option("timestampFormat", "yyyy-MM-dd'T'HH:mm:ss.SSSSSSXXX").json(path)
+    spark.range(1).select(F.lit('{"oid": 1, "ts": broken').alias("value")).write.mode("append").text(path)
+    read = tables.read_logs(spark, path, "json").cache()
+    return read.where("_bad is null").select("oid", F.unix_micros("ts").alias("us"), "x", "y")
+
+
+entry("logs_events", o.records("A").select("SELECT oid, us, x, y FROM rec"))(_logs)
 entry("segments_events", o.records("A").select(f"SELECT oid, us, x, y, CAST(sum(new) OVER (PARTITION BY oid ORDER BY us ROWS UNBOUNDED PRECEDING) AS BIGINT) AS trip FROM (SELECT *, CASE WHEN us - lag(us) OVER (PARTITION BY oid ORDER BY us) > {24 * o.HOUR} THEN 1 ELSE 0 END AS new FROM rec)"))(
     lambda spark, d: motion.segments(motion.carrier(spark, d, "A"), 24 * motion.HOUR)
 )
@@ -119,6 +138,21 @@ entry("store_pointers", o.sampled().add(STORE).select("SELECT a.phase, a.cell, a
     lambda spark, d: store.build(workloads.samples(spark, d)).select("phase", "cell", "oid", *store.POINTER)
 )
 
+entry("store_expired", o.sampled().add(STORE).select(f"SELECT phase, cell, bucket, slot, oid FROM store WHERE phase BETWEEN {_now - 7} AND {_now}"))(
+    lambda spark, d: store.expire(store.build(workloads.samples(spark, d)), _now, 8).select("phase", "cell", "bucket", "slot", "oid")
+)
+
+
+def _stored(spark, d):
+    """The store on disk: a folder a phase, one of them read."""
+    from .lineage import shared_path
+
+    path = shared_path(spark, "store")
+    tables.write_store(store.build(workloads.samples(spark, d)), path)
+    return store.phase(spark.read.parquet(path), _now).select(F.col("phase").cast("long").alias("phase"), "cell", "bucket", "slot", "oid")
+
+
+entry("store_phase_on_disk", o.sampled().add(STORE).select(f"SELECT phase, cell, bucket, slot, oid FROM store WHERE phase = {_now}"))(_stored)
 for _k in (1, 2, 3, 4):
     entry(f"grams_k{_k}", o.sampled().add(*o.model(_k, "sm")).select(f"SELECT {o.cols(o.st(_k + 1))}, cnt FROM c{_k}"))(lambda spark, d, k=_k: chain.count_grams(workloads.samples(spark, d), k))
     entry(f"transition_k{_k}", o.sampled().add(*o.model(_k)).select(f"SELECT {o.cols(o.st(_k + 1))}, cnt, round(p, 9) AS p FROM m{_k}"))(
@@ -131,6 +165,15 @@ def _merged(spark, d):
     return rounded(chain.merge([chain.learn(train.where(F.pmod("oid", F.lit(2)) == i), 2) for i in (0, 1)], 2), "p")
 
 
+def _saved(spark, d):
+    from .lineage import shared_path
+
+    path = shared_path(spark, "saved")
+    chain.save(_M(spark, d, 2), 2, path)
+    return rounded(chain.load(spark, path), "p")
+
+
+entry("saved_model_k2", o.sampled().add(*o.model(2)).select("SELECT s0, s1, s2, cnt, round(p, 9) AS p FROM m2"))(_saved)
 entry("merged_model_k2", o.sampled().add(*o.model(2)).select("SELECT s0, s1, s2, cnt, round(p, 9) AS p FROM m2"))(_merged)
 
 # ---- diagonals and products
@@ -490,6 +533,48 @@ def _owners(spark, d):
 entry("owners_rollup", setting_sql(1).add(o.candidates(1, 4, 0.01)).select("SELECT r_name, n_name, count(*) AS candidates FROM cand JOIN customer ON oid = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)"))(_owners)
 
 
+def _by_owner(spark, d, how):
+    t = lambda n: tables.table(spark, d, n)
+    return how(Setting(spark, d).candidates(1), t("customer"), t("nation"), t("region"))
+
+
+_OWNED = "FROM cand JOIN customer ON oid = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
+_ow = setting_sql(1).add(o.candidates(1, 4, 0.01))
+entry("owners_cube", _ow.select(f"SELECT r_name, c_mktsegment, CAST(grouping(r_name, c_mktsegment) AS BIGINT) AS level, count(*) AS candidates {_OWNED} GROUP BY CUBE (r_name, c_mktsegment)"))(lambda spark, d: _by_owner(spark, d, metrics.cube_by_owner))
+entry("owners_sets", _ow.select(f"SELECT query_id, r_name, count(*) AS candidates {_OWNED} GROUP BY GROUPING SETS ((query_id), (r_name), ())"))(lambda spark, d: _by_owner(spark, d, metrics.sets_by_owner))
+entry("owners_named", _ow.select("SELECT query_id, oid, c_name, c_mktsegment FROM cand LEFT JOIN customer ON oid = c_custkey"))(lambda spark, d: relational.with_owner(Setting(spark, d).candidates(1), tables.table(spark, d, "customer")).select("query_id", "oid", "c_name", "c_mktsegment"))
+
+
+def _returning(spark, d):
+    e = Setting(spark, d)
+    present = e.test.join(e.queries.select("query_id", F.col("step_now").alias("step")), "step").select("query_id", "oid", "x")
+    often = e.test.groupBy("oid", "cell").agg(F.count("*").alias("n")).where("n >= 20").select("oid").distinct()
+    return relational.returning(present, q.truth(e.test, e.queries), often)
+
+
+entry("subqueries_returning", setting_sql().select("SELECT p.query_id, p.oid FROM present p WHERE (EXISTS (SELECT 1 FROM truth t WHERE t.query_id = p.query_id AND t.oid = p.oid) OR p.oid IN (SELECT oid FROM test GROUP BY oid, cell HAVING count(*) >= 20)) AND p.x >= (SELECT avg(x) FROM present)"))(_returning)
+
+
+def _popular(spark, d):
+    """The candidate paths of one query from the cache of popular queries."""
+    from .lineage import shared_path
+
+    e = Setting(spark, d)
+    r = e.queries.where("query_id = 4").first()
+    region, cache = (r.x_lo, r.y_lo, r.x_hi, r.y_hi), prune.PopularCache(shared_path(spark, "popular"))
+    cache.put(prune.candidate_paths(e.rho(2), 0.01).where("query_id = 4"), region, AHEAD, 2, 0.01, "v1")
+    if cache.get(spark, region, AHEAD + 1, 2, 0.01, "v1") is not None:
+        raise AssertionError("another horizon has another key")
+    return rounded(cache.get(spark, region, AHEAD, 2, 0.01, "v1").select("s0", "s1", "p"), "p")
+
+
+entry("popular_paths", setting_sql(2).select("SELECT s0, s1, round(p, 9) AS p FROM rho2_4 WHERE query_id = 4 AND p > 0.01"))(_popular)
+entry("objects_in_circle", o.sampled().select(f"SELECT oid, step FROM sm WHERE step BETWEEN {FIRST} AND {FIRST + 9} AND (x - 25000) ** 2 + (y - 25000) ** 2 <= 81000000 AND x >= 20000 AND x < 30000 AND y >= 20000 AND y < 30000"))(
+    lambda spark, d: workloads.samples(spark, d).where(relational.at_time(FIRST, FIRST + 9) & relational.in_circle(25_000, 25_000, 9_000) & relational.in_box(20_000, 20_000, 30_000, 30_000)).select("oid", "step")
+)
+entry("sampled_objects", o.sampled().select("SELECT oid, step, cell FROM sm WHERE ('0x' || substr(md5(CAST(oid AS VARCHAR)), 1, 8))::BIGINT < 429496729"))(lambda spark, d: relational.sample_objects(workloads.samples(spark, d), 0.1).select("oid", "step", "cell"))
+
+
 def _overlap(spark, d):
     e = Setting(spark, d)
     return metrics.overlap(e.candidates(1), baseline.travel_time(e.test, e.queries, baseline.travel_times(e.train, LAG), e.grid))
@@ -541,6 +626,14 @@ _wd = setting_sql(1).add(o.candidates(1, 4, 0.01), *o.max_speed())
 entry("pruners_wide", _wd.select(f"SELECT query_id, round(a.selectivity, 9) AS markov, round(b.selectivity, 9) AS max_speed FROM ({o.score('cand')}) a JOIN ({o.score('cand_max_speed')}) b USING (query_id)"))(_wide)
 
 
+def _long(spark, d):
+    w = _wide(spark, d)
+    return metrics.narrow(w, "query_id", ["markov", "max_speed"])
+
+
+entry("pruners_long", _wd.select(f"SELECT query_id, 'markov' AS pruner, round(selectivity, 9) AS selectivity FROM ({o.score('cand')}) UNION ALL SELECT query_id, 'max_speed', round(selectivity, 9) FROM ({o.score('cand_max_speed')})"))(_long)
+
+
 def _summary(spark, d):
     e = Setting(spark, d)
     return rounded(metrics.summary(e.score(e.candidates(2))), "selectivity", "precision", "recall", "micro_precision", "micro_recall")
@@ -586,6 +679,92 @@ def _stream_store(spark, d):
     return standing.run_to_end(standing.store(_arrived(spark, d), A6), standing.SAMPLES)
 
 
+def _samples_arrive(spark, samples):
+    from .lineage import shared_path
+    from .streaming import standing
+
+    return standing.arriving(samples, shared_path(spark, "arrivals"), A6)
+
+
+@entry("stream_cell_counts", o.sampled().select(f"SELECT step * {A6} AS phase_us, cell, count(*) AS n FROM sm WHERE (step + 1) * {A6} <= (SELECT max(step) FROM sm) * {A6} - 43200000000 GROUP BY ALL"))
+def _stream_cells(spark, d):
+    from .streaming import standing
+
+    return standing.run_to_end(standing.objects_by_cell(_samples_arrive(spark, workloads.samples(spark, d).drop("x", "y"))), "phase_us bigint, cell bigint, n bigint")
+
+
+# a week's events come after those of the following weeks: too late for the phases, which stay as they were given out
+_PART = "least(3, (epoch_us(ts) // 1000000 - a) * 4 // greatest(1, b - a + 1))"
+
+
+@entry("stream_late_slice", f"SELECT phase_us, event_type, n FROM (SELECT epoch_us(ts) // {A6} * {A6} AS phase_us, event_type, count(*) AS n FROM events, (SELECT min(epoch_us(ts)) // 1000000 AS a, max(epoch_us(ts)) // 1000000 AS b FROM events) WHERE {_PART} <> 1 GROUP BY ALL) WHERE phase_us + {A6} <= {_CLOSED}")
+def _stream_late(spark, d):
+    from .lineage import shared_path
+    from .streaming import standing
+
+    path = shared_path(spark, "arrivals")
+    standing.slices(tables.table(spark, d, "events"), path, 4, [0, 2, 3, 1])
+    return standing.run_to_end(standing.phase_counts(standing.source(spark, path)), "phase_us bigint, event_type string, n bigint")
+
+
+@entry("stream_trips", f"SELECT user_id, min(us) AS from_us, max(us) + {48 * o.HOUR} AS to_us, count(*) AS n FROM (SELECT user_id, us, sum(new) OVER (PARTITION BY user_id ORDER BY us ROWS UNBOUNDED PRECEDING) AS trip FROM (SELECT user_id, epoch_us(ts) AS us, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) >= {48 * o.HOUR} THEN 1 ELSE 0 END AS new FROM events)) GROUP BY user_id, trip HAVING max(us) + {48 * o.HOUR} <= {_CLOSED}")
+def _stream_trips(spark, d):
+    from .streaming import standing
+
+    return standing.run_to_end(standing.trips(_arrived(spark, d)), "user_id bigint, from_us bigint, to_us bigint, n bigint")
+
+
+_STORED = f"SELECT oid, step, x, y FROM places WHERE step * {A6} < (SELECT max(us) FROM rec r WHERE r.oid = places.oid AND us <= {_CLOSED} // 1000 * 1000)"
+
+
+@entry("stream_speeds", o.resampled("A", A6).add(
+    ("stored", _STORED), ("legs", "SELECT step, x, y, CAST((lead(x) OVER w - x) ** 2 + (lead(y) OVER w - y) ** 2 AS BIGINT) AS v2, lead(step) OVER w AS nx FROM stored WINDOW w AS (PARTITION BY oid ORDER BY step)")
+).select(f"SELECT (step - i) * {A6} AS from_us, CAST(least(31, y * 32 // 50000) * 32 + least(31, x * 32 // 50000) AS BIGINT) AS cell, max(v2) AS v2 FROM legs, range(4) t(i) WHERE nx = step + 1 GROUP BY ALL"))
+def _stream_speeds(spark, d):
+    from .lineage import shared_path
+    from .streaming import standing
+
+    out = shared_path(spark, "legs")
+    standing.store(_arrived(spark, d), A6, legs=True).writeStream.format("parquet").option("checkpointLocation", f"{out}/state").option("path", f"{out}/rows").trigger(availableNow=True).start().awaitTermination()
+    legs = spark.readStream.schema(standing.LEGS).parquet(f"{out}/rows")
+    return standing.updates(standing.speed_histogram(legs, GRID), "from_us bigint, cell bigint, v2 bigint").groupBy("from_us", "cell").agg(F.max("v2").alias("v2"))
+
+
+@entry("stream_learn", o.sampled().add(*o.model(2, "sm")).select("SELECT s0, s1, s2, cnt, round(p, 9) AS p FROM m2"))
+def _stream_learn(spark, d):
+    from .lineage import shared_path
+    from .streaming import standing
+
+    out = shared_path(spark, "counts")
+    standing.learn_incrementally(_samples_arrive(spark, workloads.samples(spark, d)), 2, GRID, out).awaitTermination()
+    return rounded(standing.learnt(spark, out, 2), "p")
+
+
+@entry("stream_standing", _cand2)
+def _stream_standing(spark, d):
+    from .lineage import shared_path
+    from .streaming import standing
+
+    e, out = Setting(spark, d), shared_path(spark, "alerts")
+    standing.standing(_samples_arrive(spark, e.test), e.queries, cut(prune.candidate_paths(e.rho(2), 0.01), "paths"), GRID, 2, out).awaitTermination()
+    return spark.read.schema("query_id bigint, oid bigint, batch bigint").parquet(out).select("query_id", "oid")
+
+
+@entry("stream_hits", setting_sql(2).add(o.candidates(2, 4, 0.01)).select("SELECT query_id, oid FROM cand JOIN truth USING (query_id, oid)"))
+def _stream_hits(spark, d):
+    from .lineage import shared_path
+    from .streaming import standing
+
+    e, path = Setting(spark, d), shared_path(spark, "predictions")
+    at = lambda c: F.timestamp_micros(F.col(c) * A6)
+    told = e.candidates(2).join(e.queries, "query_id").select("query_id", "oid", at("step_now").alias("at"), at("step_target").alias("due"), "x_lo", "y_lo", "x_hi", "y_hi")
+    told.write.parquet(path)
+    predictions = spark.readStream.schema(told.schema).parquet(path).withWatermark("at", "1 hour")
+    seen = _samples_arrive(spark, e.test).select("oid", F.col("ts").alias("seen_at"), "x", "y").withWatermark("seen_at", "1 hour")
+    met = standing.hits(predictions, seen, f"{AHEAD * 6} hours").where("due = seen_at and x >= x_lo and x < x_hi and y >= y_lo and y < y_hi")
+    return standing.run_to_end(met.select("query_id", F.col("p.oid").alias("oid")), "query_id bigint, oid bigint")
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = Setting(spark, sf_dir)
     return scores_rounded(e.score(e.candidates(1)))

@@ -12,6 +12,9 @@ FUNCTIONS = {
     "ps_raster(x BIGINT, y BIGINT, g INT) RETURNS BIGINT": f"least(g - 1, y * g div {SIDE}) * g + least(g - 1, x * g div {SIDE})",
     "ps_fold(u BIGINT) RETURNS BIGINT": f"CASE WHEN pmod(u, {2 * SIDE}) < {SIDE} THEN pmod(u, {2 * SIDE}) ELSE {2 * SIDE - 1} - pmod(u, {2 * SIDE}) END",
     "ps_in_box(x BIGINT, y BIGINT, x_lo BIGINT, y_lo BIGINT, x_hi BIGINT, y_hi BIGINT) RETURNS BOOLEAN": "x >= x_lo AND x < x_hi AND y >= y_lo AND y < y_hi",
+    "ps_morton(c BIGINT, r BIGINT) RETURNS BIGINT": " + ".join(f"((c >> {i}) & 1L) * {1 << 2 * i}L + ((r >> {i}) & 1L) * {2 << 2 * i}L" for i in range(16)),
+    "ps_offset(state BIGINT, last BIGINT) RETURNS BIGINT": "state - last",
+    "ps_valid(offset BIGINT, position BIGINT, states BIGINT) RETURNS BOOLEAN": "position >= greatest(0, -offset) AND position < least(states, states - offset)",
     "ps_step(us BIGINT, delta_us BIGINT) RETURNS BIGINT": "us div delta_us",
 }
 

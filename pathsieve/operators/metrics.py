@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 
@@ -44,7 +44,38 @@ def linearity(rows: DataFrame, x: str = "selectivity", y: str = "verify_s") -> D
     return rows.agg(F.corr(x, y).alias("corr"), F.regr_slope(y, x).alias("slope"), F.regr_r2(y, x).alias("r2"))
 
 
+def narrow(table: DataFrame, index: str, names: list[str], pruner: str = "pruner", value: str = "selectivity") -> DataFrame:
+    """The reverse of wide: one row for each pruner again."""
+    return table.unpivot(index, names, pruner, value)
+
+
+def owned(candidates: DataFrame, customer: DataFrame, nation: DataFrame, region: DataFrame) -> DataFrame:
+    """Candidates with the region, nation and segment of the object's owner."""
+    return candidates.join(customer, F.col("oid") == F.col("c_custkey")).join(nation, F.col("c_nationkey") == F.col("n_nationkey")).join(region, F.col("n_regionkey") == F.col("r_regionkey"))
+
+
 def rollup_by_place(candidates: DataFrame, customer: DataFrame, nation: DataFrame, region: DataFrame) -> DataFrame:
     """Candidates counted by region and nation of the object's owner, with subtotals."""
-    owned = candidates.join(customer, F.col("oid") == F.col("c_custkey")).join(nation, F.col("c_nationkey") == F.col("n_nationkey")).join(region, F.col("n_regionkey") == F.col("r_regionkey"))
-    return owned.rollup("r_name", "n_name").agg(F.count("*").alias("candidates"))
+    return owned(candidates, customer, nation, region).rollup("r_name", "n_name").agg(F.count("*").alias("candidates"))
+
+
+def cube_by_owner(candidates: DataFrame, customer: DataFrame, nation: DataFrame, region: DataFrame) -> DataFrame:
+    """Candidates counted by region and segment in every combination, grouping telling totals from null names."""
+    return owned(candidates, customer, nation, region).cube("r_name", "c_mktsegment").agg(F.grouping_id().alias("level"), F.count("*").alias("candidates"))
+
+
+def sets_by_owner(candidates: DataFrame, customer: DataFrame, nation: DataFrame, region: DataFrame) -> DataFrame:
+    """Candidates counted by query, by region, and in all, in one pass."""
+    each = owned(candidates, customer, nation, region)
+    return each.groupingSets([[F.col("query_id")], [F.col("r_name")], []], F.col("query_id"), F.col("r_name")).agg(F.count("*").alias("candidates"))
+
+
+def observed(df: DataFrame, name: str) -> tuple[DataFrame, Observation]:
+    """df, and an observation that has its number of rows and their mass p once df has been computed."""
+    seen = Observation(name)
+    return df.observe(seen, F.count(F.lit(1)).alias("rows"), F.coalesce(F.sum("p"), F.lit(0.0)).alias("mass")), seen
+
+
+def plan_of(df: DataFrame) -> str:
+    """The physical plan as text, for checks of what is pushed down and shuffled."""
+    return df._jdf.queryExecution().executedPlan().toString()

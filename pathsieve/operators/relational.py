@@ -71,9 +71,24 @@ def hottest(samples: DataFrame, n: int) -> DataFrame:
 
 
 def sample_objects(samples: DataFrame, share: float) -> DataFrame:
-    """All samples of a fixed share of the objects."""
-    return samples.where(F.pmod(F.xxhash64("oid"), F.lit(1_000_000)) < int(share * 1_000_000))
+    """All samples of a fixed share of the objects, drawn by md5 of their ids, alike in every engine."""
+    drawn = F.conv(F.substring(F.md5(F.col("oid").cast("string")), 1, 8), 16, 10).cast("long")
+    return samples.where(drawn < int(share * (1 << 32)))
 
 
 def with_owner(found: DataFrame, customer: DataFrame) -> DataFrame:
     return found.join(customer.select(F.col("c_custkey").alias("oid"), "c_name", "c_mktsegment"), "oid", "left")
+
+
+#: Objects at each query's present that are in its region or come back to where it is, east of the mean: EXISTS, IN and a
+#: scalar subquery, which the planner turns into joins.
+RETURNING = """
+SELECT p.query_id, p.oid FROM {present} p
+WHERE (EXISTS (SELECT 1 FROM {truth} t WHERE t.query_id = p.query_id AND t.oid = p.oid) OR p.oid IN (SELECT oid FROM {often}))
+  AND p.x >= (SELECT avg(x) FROM {present})
+"""
+
+
+def returning(present: DataFrame, truth: DataFrame, often: DataFrame) -> DataFrame:
+    """RETURNING over DataFrames, without views."""
+    return present.sparkSession.sql(RETURNING, present=present, truth=truth, often=often)

@@ -17,13 +17,14 @@ from ..sources.tables import micros
 EVENTS = "event_id bigint, ts timestamp, user_id bigint, event_type string, value double, props string"
 
 
-def slices(events: DataFrame, path: str, n: int = 10) -> None:
-    """Copies a finished events table into a folder as n files in order of time, as if they had arrived one by one."""
+def slices(events: DataFrame, path: str, n: int = 10, order: list[int] | None = None) -> None:
+    """Copies a finished events table into a folder as n files in order of time (or in the given order of slices), as if
+    they had arrived one by one."""
     ready = events.withColumn("ts", F.timestamp_micros(micros(F.col("ts"))))
     bounds = ready.agg(F.min("ts").alias("a"), F.max("ts").alias("b")).first()
     a, b = (int(x.timestamp()) for x in bounds)
     part = F.least(F.lit(n - 1), F.floor((F.unix_seconds("ts") - a) * n / max(1, b - a + 1)))
-    for i in range(n):
+    for i in order or range(n):
         ready.where(part == i).coalesce(1).write.mode("append").parquet(path)
 
 
@@ -41,9 +42,31 @@ def phase_counts(stream: DataFrame, width: str = "6 hours") -> DataFrame:
     return stream.groupBy(F.window("ts", width).alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.unix_micros("w.start").alias("phase_us"), "event_type", "n")
 
 
-def value_histogram(stream: DataFrame, width: str = "24 hours", slide: str = "6 hours") -> DataFrame:
-    """Largest stride of each hub within sliding windows: a velocity histogram that follows the day."""
-    return stream.groupBy(F.window("ts", width, slide).alias("w"), F.pmod("user_id", F.lit(25)).alias("hub")).agg(F.max("value").alias("top")).select(F.unix_micros("w.start").alias("from_us"), "hub", "top")
+def arriving(samples: DataFrame, path: str, delta_us: int, n: int = 4) -> DataFrame:
+    """Lattice samples as a stream: copied into a folder as n files in order of step, with their time as ts."""
+    spark = samples.sparkSession
+    ready = samples.withColumn("ts", F.timestamp_micros(F.col("step") * delta_us))
+    lo, hi = samples.agg(F.min("step"), F.max("step")).first()
+    for i in range(n):
+        part = F.least(F.lit(n - 1), F.floor((F.col("step") - (lo or 0)) * n / ((hi or 0) - (lo or 0) + 1)))
+        ready.where(part == i).coalesce(1).write.mode("append").parquet(path)
+    return spark.readStream.schema(ready.schema).option("maxFilesPerTrigger", 1).parquet(path)
+
+
+def objects_by_cell(stream: DataFrame, width: str = "6 hours", lateness: str = "12 hours") -> DataFrame:
+    """(phase_us, cell, n) of a stream of samples: a phase is given out when the watermark passes its end."""
+    late = stream.withWatermark("ts", lateness)
+    return late.groupBy(F.window("ts", width).alias("w"), "cell").agg(F.count("*").alias("n")).select(F.unix_micros("w.start").alias("phase_us"), "cell", "n")
+
+
+LEGS = "oid bigint, ts timestamp, x bigint, y bigint, v2 bigint"
+
+
+def speed_histogram(legs: DataFrame, grid: GridSpec, width: str = "24 hours", slide: str = "6 hours", lateness: str = "30 days") -> DataFrame:
+    """(from_us, cell, v2): top squared speed of what leaves each cell within sliding windows, a velocity histogram that
+    follows the day. To be run in update mode: a window's top only grows, so the largest update is its last."""
+    placed = legs.withWatermark("ts", lateness).select("ts", grid.cell(F.col("x"), F.col("y")).alias("cell"), "v2")
+    return placed.groupBy(F.window("ts", width, slide).alias("w"), "cell").agg(F.max("v2").alias("v2")).select(F.unix_micros("w.start").alias("from_us"), "cell", "v2")
 
 
 def trips(stream: DataFrame, pause: str = "48 hours") -> DataFrame:
@@ -54,9 +77,10 @@ def trips(stream: DataFrame, pause: str = "48 hours") -> DataFrame:
 SAMPLES = "oid bigint, step bigint, x bigint, y bigint"
 
 
-def store(stream: DataFrame, delta_us: int, lateness_us: int = 12 * 3_600_000_000) -> DataFrame:
+def store(stream: DataFrame, delta_us: int, legs: bool = False) -> DataFrame:
     """Lattice samples (oid, step, x, y) as keyed state: dead reckoning, folding and interpolation of each object when
-    its next record arrives. Records within the lateness wait until they can be put in order."""
+    its next record arrives. Records that the stream's watermark may still let past wait until they can be put in order.
+    With legs, rows (oid, ts, x, y, v2): the squared way from each sample to the next one."""
     import json
 
     import pandas as pd
@@ -67,7 +91,7 @@ def store(stream: DataFrame, delta_us: int, lateness_us: int = 12 * 3_600_000_00
 
     def advance(key, frames, state):
         oid = int(key[0])
-        turn, ux, uy, last, held = json.loads(state.get[0]) if state.exists else [0, (oid % 25 % 5) * 10_000 + 5_000, (oid % 25 // 5) * 10_000 + 5_000, None, []]
+        turn, ux, uy, last, held, before = json.loads(state.get[0]) if state.exists else [0, (oid % 25 % 5) * 10_000 + 5_000, (oid % 25 // 5) * 10_000 + 5_000, None, [], None]
         for f in frames:
             held += [[int(a), int(b), float(c), int(d)] for a, b, c, d in zip(f["us"], f["event_id"], f["value"], f["k"], strict=True)]
         held.sort()
@@ -87,13 +111,19 @@ def store(stream: DataFrame, delta_us: int, lateness_us: int = 12 * 3_600_000_00
                     a, b, w = us - step * delta_us, step * delta_us - t0, us - t0
                     out.append((oid, step, (x0 * a + x * b) // w, (y0 * a + y * b) // w))
             last = [us, x, y]
-        state.update((json.dumps([turn, ux, uy, last, held]),))
+        samples = out if before is None else [tuple(before), *out]
+        state.update((json.dumps([turn, ux, uy, last, held, list(samples[-1]) if samples else None]),))
         if held:
             state.setTimeoutTimestamp(max(held[0][0] // 1000 + 1, state.getCurrentWatermarkMs() + 1))
-        yield pd.DataFrame(out, columns=["oid", "step", "x", "y"])
+        if legs:
+            moved = [(a[0], pd.Timestamp(a[1] * delta_us, unit="us"), a[2], a[3], (b[2] - a[2]) ** 2 + (b[3] - a[3]) ** 2) for a, b in zip(samples, samples[1:]) if b[1] == a[1] + 1]
+            if moved:
+                yield pd.DataFrame(moved, columns=["oid", "ts", "x", "y", "v2"]).astype({"ts": "datetime64[us]"})
+        elif out:
+            yield pd.DataFrame(out, columns=["oid", "step", "x", "y"])
 
     ready = stream.select("ts", "user_id", "event_id", "value", F.unix_micros("ts").alias("us"), F.get_json_object("props", "$.k").cast("int").alias("k"))
-    return ready.groupBy("user_id").applyInPandasWithState(advance, SAMPLES, "json string", "append", "EventTimeTimeout")
+    return ready.groupBy("user_id").applyInPandasWithState(advance, LEGS if legs else SAMPLES, "json string", "append", "EventTimeTimeout")
 
 
 def run_to_end(df: DataFrame, schema: str, mode: str = "append") -> DataFrame:
@@ -104,6 +134,23 @@ def run_to_end(df: DataFrame, schema: str, mode: str = "append") -> DataFrame:
     return spark.read.schema(schema).parquet(f"{out}/rows")
 
 
+def updates(df: DataFrame, schema: str) -> DataFrame:
+    """Runs a stream in update mode over all that has arrived and returns every update, a folder a batch."""
+    spark = df.sparkSession
+    out = shared_path(spark, "updates")
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{out}/rows/batch={number}")
+
+    df.writeStream.outputMode("update").foreachBatch(put).option("checkpointLocation", f"{out}/state").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(f"{schema}, batch bigint").parquet(f"{out}/rows")
+
+
+def dropped(query) -> int:
+    """What the watermark has kept out of a query's state so far: rows after the first, partial aggregation."""
+    return sum(int(op["numRowsDroppedByWatermark"]) for p in query.recentProgress for op in p["stateOperators"])
+
+
 def fresh_grams(batch: DataFrame, number: int, n: int, grid: GridSpec, log: str) -> DataFrame:
     """(oid, step, s0..s{n-1}): the paths of n states that a batch completes, whichever batches their samples came in.
 
