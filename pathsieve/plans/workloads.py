@@ -169,26 +169,29 @@ def generation_cost(spark, sf_dir, carrier="A", ks=(1, 2, 3), grids=(32,), delta
     return spark.createDataFrame(rows, "grid int, k int, delta_us bigint, layout string, seconds double, bytes double, nnz bigint, diagonals bigint")
 
 
-def response(spark, sf_dir, carrier="A", horizons=(2, 4, 6), k=1, g=32, eps=0.01, pruners=("max_speed", "velocity", "travel_time", "markov", "none")) -> DataFrame:
-    """(pruner, n, selectivity, prune_s, verify_s): response times with the hidden Markov verifier."""
+def response(spark, sf_dir, carrier="A", horizons=(2, 4, 6), k=1, g=32, eps=0.01, pruners=("max_speed", "velocity", "travel_time", "markov", "none"), spread=None) -> DataFrame:
+    """(pruner, n, selectivity, candidates, prune_s, verify_s): response times with the hidden Markov verifier. What is
+    learnt (the chain, the travel times) is learnt beforehand."""
     from ..operators.verify import HiddenMarkov
 
     grid, delta = GridSpec(g), DELTA[carrier]
     train, test = split(cut(samples(spark, sf_dir, carrier, delta, grid), "samples"))
     model = cut(learn(train, k), "model")
     first = model if k == 1 else cut(learn(train, 1), "model")
+    engine = Engine(test, train, grid, k, eps, max_lag=max(12, *horizons), layout="sparse_diagonals", _model=model)
+    engine.times  # noqa: B018  learnt here, not in the first answer
     rows = []
     for n in horizons:
-        queries = cut(batch(test, carrier, delta, n), "queries")
-        engine = Engine(test, train, grid, k, eps, max_lag=max(12, n), _model=model)
+        queries = cut(batch(test, carrier, delta, n, spread=spread), "queries")
         objects = q.population(test, queries).count()
         for p in pruners:
             t = time.perf_counter()
             found = cut(engine.candidates(queries, p), "candidates")
             prune_s = time.perf_counter() - t
-            verify_s = timed(HiddenMarkov(first, grid).apply(test, found, queries))
-            rows.append((p, n, found.count() / max(objects, 1), prune_s, verify_s))
-    return spark.createDataFrame(rows, "pruner string, n int, selectivity double, prune_s double, verify_s double")
+            verify_s = timed(HiddenMarkov(first, grid, layout="sparse_diagonals").apply(test, found, queries))
+            many = found.count()
+            rows.append((p, n, many / max(objects, 1), many, prune_s, verify_s))
+    return spark.createDataFrame(rows, "pruner string, n int, selectivity double, candidates bigint, prune_s double, verify_s double")
 
 
 def batching(spark, sf_dir, sizes=(1, 10, 50), carrier="A", k=1, g=32, ahead=4) -> DataFrame:

@@ -23,15 +23,25 @@ def test_every_oracle_belongs_to_a_query():
     assert set(catalogue.oracle_sql()) >= {"carrier_events", "multiply_rows", "candidates_join", "metrics_markov", "compare_horizon_4"}
 
 
-@pytest.mark.parametrize("name", ["carrier_orders", "transition_k2", "candidates_join", "baseline_max_speed"])
+#: One of each kind; the driver holds all of them against SQL on a larger size.
+SOME = [
+    "carrier_orders", "carrier_lineitem", "resample_events_6h", "cells_back_hilbert", "logs_events", "store_pointers", "store_phase_on_disk", "transition_k2", "saved_model_k2", "with_stays_k2", "csr_rows_k1",
+    "tiles_sparse_k2", "projection_table_k2", "multiply_sparse_diagonals", "multiply_sparse_tiles", "state_tensor_mixed_k2", "state_sizes_k2", "mask_k3", "candidates_join", "candidates_descent", "candidates_backoff_k2",
+    "metrics_by_eps_second_city", "horizons_second_city", "generation_space", "baseline_max_speed", "baseline_velocity_stepwise", "travel_time_grid", "verify_hidden_markov", "verify_pattern", "convergence_k2",
+    "owners_cube", "owners_sets", "subqueries_returning", "pruners_long", "points_in_windows", "stream_cell_counts", "stream_late_slice", "stream_trips", "stream_speeds", "stream_learn", "stream_standing", "stream_hits",
+]
+
+
+@pytest.mark.parametrize("name", SOME)
 def test_against_sql(spark, db, name):
     got = catalogue.queries()[name](spark, SF)
     cols = sorted(got.columns)
     want = db.sql(catalogue.oracle_sql()[name])
     assert sorted(want.columns) == cols
     order = ", ".join(cols)
-    mine = sorted(tuple(float(v) if v is not None else None for v in r) for r in got.select(*cols).collect())
-    theirs = sorted(tuple(float(v) if v is not None else None for v in r) for r in db.sql(f"SELECT {order} FROM ({catalogue.oracle_sql()[name]})").fetchall())
+    plain = lambda v: v if v is None or isinstance(v, str) else float(v)
+    mine = sorted((tuple(map(plain, r)) for r in got.select(*cols).collect()), key=repr)
+    theirs = sorted((tuple(map(plain, r)) for r in db.sql(f"SELECT {order} FROM ({catalogue.oracle_sql()[name]})").fetchall()), key=repr)
     assert mine == theirs
 
 
