@@ -38,8 +38,9 @@ def shared_dir(spark: SparkSession, label: str) -> str:
     return f"{base.rstrip('/')}/pathsieve-{label}-{uuid.uuid4().hex}"
 
 
-def materialise(df: DataFrame, label: str) -> DataFrame:
-    """Write to the shared folder and read again: cuts the lineage and outlives lost executors.
+def materialise(df: DataFrame, label: str, partition_by: str | None = None) -> DataFrame:
+    """Write to the shared folder and read again: cuts the lineage and outlives lost executors. With partition_by, a
+    folder for each value of that column.
 
     The shuffle files of the write go when it is done: nothing reads them again.
     """
@@ -48,10 +49,10 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     before = spark.conf.get(CLEANUP, "false")
     spark.conf.set(CLEANUP, "true")
     try:
-        df.write.parquet(path)
+        (df.write.partitionBy(partition_by) if partition_by else df.write).parquet(path)
     finally:
         spark.conf.set(CLEANUP, before)
-    return spark.read.schema(df.schema).parquet(path)
+    return spark.read.schema(df.schema).parquet(path).select(df.columns)
 
 
 def small_batches(spark: SparkSession, size: int = 8 << 20) -> None:

@@ -5,8 +5,13 @@ of its words. Whatever is known of the corpus passes through one kind of exchang
 (or contexts), sorted by hash, in pieces by hash range; a range merges the pieces of all blocks and sends each block the
 totals of what it sent, in the same order. So every n-gram crosses the network once for each block that has it, never
 once for each occurrence, no key is hot (a block sends a key once), and nothing is collected. The totals are written as
-tables of such pieces, without the n-grams themselves: they serve this corpus only, no other text can be scored from
-them. Only counts of counts reach the driver.
+tables of such pieces, a folder a level, and read back level by level for the recursion. Only counts of counts reach
+the driver. A range is merged in one task; there are as many as keep its pieces below RANGE_BYTES, and at least as many
+as shuffle partitions.
+
+Other texts. With model_path, score also writes what it has learnt: a folder a level that holds, by hash range, the
+n-grams' hashes with their counts and the contexts' hashes with divisors and backoff weights. score_texts reads such a
+model and scores any texts with it through the same exchange; the model takes part in it like one more block.
 
 The model. Counts r <= 5 are discounted by Good-Turing (where its counts of counts allow no proper discount, by 1/2).
 Level 1 gives the discounted mass to one class of unknown words. Level n gives a context's discounted mass to the
@@ -33,7 +38,9 @@ BLOCK_TOKENS = 1_500_000
 FIELDS = ["level", "part", "block", "d0", "d1", "d2", "d3", "d4"]
 DDL = "level int, part int, block bigint, d0 binary, d1 binary, d2 binary, d3 binary, d4 binary"
 END, START = np.uint64(0x1F83D9ABFB41BD6B), np.uint64(0x5BE0CD19137E2179)
-SUMMARY = -1
+SUMMARY, MODEL = -1, -2
+#: Bytes of pieces that one task merges, about.
+RANGE_BYTES = 64 << 20
 
 
 def planes(a: np.ndarray) -> bytes:
@@ -185,7 +192,8 @@ def _rows(table) -> list[tuple]:
 
 
 def _sum_counts(table):
-    """A range's n-grams of one level: total counts back to the blocks, which of them owns each n-gram, and a summary."""
+    """A range's n-grams of one level: total counts back to the blocks, which of them owns each n-gram, and a summary.
+    A model among the pieces holds the counts of all."""
     import pyarrow as pa
 
     rows = _rows(table)
@@ -201,8 +209,43 @@ def _sum_counts(table):
     return pa.Table.from_batches([_batch([*out, (rows[0][0], rows[0][1], SUMMARY, summary.tobytes())])])
 
 
-def _sum_contexts(model: "Model"):
-    """A range's contexts: how often each was seen and how its n-grams' counts are spread make divisor and backoff weight."""
+def _distinct_keys(rows: list[tuple]) -> np.ndarray:
+    return np.unique(np.concatenate([np.cumsum(unplanes(r[3], "<u8"), dtype=np.uint64) for r in rows]))
+
+
+def _kept_counts(table):
+    """A range's row of the model: its n-grams, ascending, and their counts."""
+    import pyarrow as pa
+
+    rows = _rows(table)
+    _, at, n = _merged(rows)
+    total = np.bincount(at, weights=np.concatenate([unplanes(r[4], "<u4") for r in rows]), minlength=n).astype(np.int64)
+    keys, have = _distinct_keys(rows), total > 0
+    return pa.Table.from_batches([_batch([(rows[0][0], rows[0][1], MODEL, planes(np.diff(keys[have], prepend=np.uint64(0))), planes(total[have].astype("<u4")))])])
+
+
+def _look_up(table):
+    """A range's contexts of one level: what the model says of those that blocks ask for; 1 and 1 where it knows none."""
+    import pyarrow as pa
+
+    rows = _rows(table)
+    keys, divisor, back = np.zeros(0, np.uint64), np.zeros(0, np.uint32), np.zeros(0)
+    for r in (r for r in rows if r[2] == MODEL):
+        keys, divisor, back = np.cumsum(unplanes(r[3], "<u8"), dtype=np.uint64), unplanes(r[4], "<u4"), unplanes(r[5], "<f8")
+    out = []
+    for r in (r for r in rows if r[2] != MODEL):
+        asked = np.cumsum(unplanes(r[3], "<u8"), dtype=np.uint64)
+        at = np.minimum(np.searchsorted(keys, asked), max(len(keys) - 1, 0))
+        known = keys[at] == asked if len(keys) else np.zeros(len(asked), bool)
+        d, b = np.ones(len(asked), "<u4"), np.ones(len(asked))
+        d[known], b[known] = divisor[at[known]], back[at[known]]
+        out.append((r[0], r[1], r[2], planes(d), planes(b)))
+    return pa.Table.from_batches([_batch(out)], schema=_batch([]).schema)
+
+
+def _sum_contexts(model: "Model", keep: bool = False):
+    """A range's contexts: how often each was seen and how its n-grams' counts are spread make divisor and backoff weight.
+    With keep also the range's row of the model."""
     import pyarrow as pa
 
     def run(table):
@@ -216,6 +259,9 @@ def _sum_contexts(model: "Model"):
         discounted = sum(d[r] * r * k for r, k in enumerate(kinds, 1)) + rest
         divisor, back = model.weights(seen, discounted, add(np.concatenate([unplanes(r[5], "<f8") for r in rows])))
         out = [(r[0], r[1], r[2], planes(divisor[at[a:b]].astype("<u4")), planes(back[at[a:b]])) for r, a, b in zip(rows, edge[:-1], edge[1:], strict=True)]
+        if keep:
+            keys, have = _distinct_keys(rows), seen > 0
+            out.append((rows[0][0], rows[0][1], MODEL, planes(np.diff(keys[have], prepend=np.uint64(0))), planes(divisor[have].astype("<u4")), planes(back[have])))
         return pa.Table.from_batches([_batch(out)])
 
     return run
@@ -294,17 +340,13 @@ def _probabilities(block: Block, rows: list[tuple], levels: list[Level], model:
     return p, counts
 
 
-def score(docs: DataFrame, key: str = "doc_id", text: str = "text", order: int = 2, modulus: int = 5, held_out: int = 1, block_tokens: int = BLOCK_TOKENS) -> DataFrame:
-    """(key, held_out, n_tokens, n_known, train_tokens, base_score, score) of every text, having learnt from those whose
-    crc32(key as text) mod modulus is not held_out."""
-    import pyarrow as pa
+def _ranges(spark, corpus: DataFrame, order: int, block_tokens: int) -> int:
+    """How many hash ranges: at least the shuffle partitions, and so many that a task merges about RANGE_BYTES."""
+    return max(partitions(spark), -(-corpus.count() * block_tokens * order * 12 // RANGE_BYTES))
 
-    spark = docs.sparkSession
-    parts = partitions(spark)
-    small_batches(spark)
-    corpus = tokenised(docs, key, text, modulus, held_out, block_tokens)
 
-    def counted(batches):
+def _counted(order: int, parts: int):
+    def run(batches):
         for b in batches:
             for r in _rows(b):
                 block = Block.of(r[3:])
@@ -313,13 +355,31 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", order: int =
                     for piece in pieces(n, r[2], level.hashes, [c], parts):
                         yield _batch([piece])
 
-    known = materialise(corpus.mapInArrow(counted, DDL).groupBy("level", "part").applyInArrow(_sum_counts, DDL), "ngram-totals")
+    return run
+
+
+def score(
+    docs: DataFrame, key: str = "doc_id", text: str = "text", order: int = 2, modulus: int = 5, held_out: int = 1, block_tokens: int = BLOCK_TOKENS, model_path: str | None = None,
+) -> DataFrame:
+    """(key, held_out, n_tokens, n_known, train_tokens, base_score, score) of every text, having learnt from those whose
+    crc32(key as text) mod modulus is not held_out. With model_path the model is written there, for score_texts."""
+    import pyarrow as pa
+
+    spark = docs.sparkSession
+    small_batches(spark)
+    corpus = tokenised(docs, key, text, modulus, held_out, block_tokens)
+    parts = _ranges(spark, corpus, order, block_tokens)
+    sent = corpus.mapInArrow(_counted(order, parts), DDL)
+    known = materialise(sent.groupBy("level", "part").applyInArrow(_sum_counts, DDL), "ngram-totals", "level")
     facts = {n: [0] * (MOST_DISCOUNTED + 3) for n in range(1, order + 1)}
     # a few numbers for each range: bounded by ranges times levels
     for r in known.where(F.col("block") == SUMMARY).select("level", "d0").collect():
         facts[r["level"]] = [int(a + b) for a, b in zip(facts[r["level"]], np.frombuffer(r["d0"], np.int64), strict=True)]
     model = Model(facts)
     back = known.where(F.col("block") != SUMMARY)
+    if model_path is not None:
+        sent.groupBy("level", "part").applyInArrow(_kept_counts, DDL).write.partitionBy("level").parquet(f"{model_path}/ngrams")
+        spark.createDataFrame([(n, parts, [int(x) for x in f]) for n, f in facts.items()], "level int, parts int, facts array<bigint>").coalesce(1).write.parquet(f"{model_path}/facts")
 
     def context_sums(n: int):
         def contexts(t):
@@ -344,7 +404,43 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", order: int =
 
     for n in range(2, order + 1):
         sent = corpus.unionByName(back.where(F.col("level") <= n)).groupBy("block").applyInArrow(context_sums(n), DDL)
-        back = back.unionByName(materialise(sent.groupBy("level", "part").applyInArrow(_sum_contexts(model), DDL), "context-weights"))
+        weights = materialise(sent.groupBy("level", "part").applyInArrow(_sum_contexts(model, model_path is not None), DDL), "context-weights", "level")
+        if model_path is not None:
+            weights.where(F.col("block") == MODEL).write.mode("append").partitionBy("level").parquet(f"{model_path}/contexts")
+        back = back.unionByName(weights.where(F.col("block") != MODEL))
+    return _scored(corpus, back, model, order, key)
+
+
+def score_texts(docs: DataFrame, model_path: str, key: str = "doc_id", text: str = "text", block_tokens: int = BLOCK_TOKENS) -> DataFrame:
+    """What score gives, of any texts, by a model that score has written; held_out is true of all."""
+    import pyarrow as pa
+
+    spark = docs.sparkSession
+    small_batches(spark)
+    facts = spark.read.parquet(f"{model_path}/facts").collect()  # one row a level
+    order, parts, model = max(r["level"] for r in facts), facts[0]["parts"], Model({r["level"]: r["facts"] for r in facts})
+    corpus = tokenised(docs, key, text, 1, 0, block_tokens)
+    stored = lambda name: spark.read.schema(DDL).parquet(f"{model_path}/{name}").select(FIELDS)
+    asked = corpus.mapInArrow(_counted(order, parts), DDL).unionByName(stored("ngrams"))
+    back = materialise(asked.groupBy("level", "part").applyInArrow(_sum_counts, DDL).where(F.col("block") >= 0), "ngram-totals", "level")
+
+    def contexts(batches):
+        for b in batches:
+            for r in _rows(b):
+                for n, level in enumerate(Block.of(r[3:]).levels(order), 1):
+                    if n > 1:
+                        for piece in pieces(-n, r[2], level.context_hashes[np.unique(level.context)], [], parts):
+                            yield _batch([piece])
+
+    if order > 1:
+        asked = corpus.mapInArrow(contexts, DDL).unionByName(stored("contexts"))
+        back = back.unionByName(materialise(asked.groupBy("level", "part").applyInArrow(_look_up, DDL), "context-weights", "level"))
+    return _scored(corpus, back, model, order, key)
+
+
+def _scored(corpus: DataFrame, back: DataFrame, model: Model, order: int, key: str) -> DataFrame:
+    """The scores of a corpus's texts from what the ranges sent back to its blocks."""
+    import pyarrow as pa
 
     half = 0.5
     train_tokens, kinds = model.tokens[1], model.kinds[1]
