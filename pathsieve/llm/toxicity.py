@@ -3,8 +3,10 @@
 Learning: labelled texts (a bounded sample of them) vote for words and word beginnings; those that stand in toxic
 texts far more often than chance allows become lexicon terms. Near copies of one text share one vote. Scoring: every
 distinct token of a text is looked up in the trie exactly, then, where it may be a misspelling, by running its
-Levenshtein automaton over the trie. Each hit counts by its term's weight, less in a quotation, more where the text
-addresses a reader. Two fitted numbers turn the sum into a probability.
+Levenshtein automaton over the trie. Each hit counts by its term's weight times a factor of its context (plain, spoken
+to a reader, quoted, quoted as reported speech) and one of its spelling (as it is, misspelt long or short term). The
+factors are fitted on the sample, starting from FACTORS, which stay where the sample says nothing. Two fitted numbers
+turn the sum into a probability.
 
 Defined results: null and empty texts have no hits and get the base score; whole texts are read, however long; equal
 texts get equal scores; repeated doc_ids are scored each; an empty table gives an empty result; without any labelled
@@ -27,6 +29,10 @@ EDGE = ".,;:!?\"'()[]{}<>|*_~`«»“”„‘’…-"
 QUOTES = "\"«»“”„"
 LOOKALIKE = str.maketrans({"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "@": "a", "$": "s", "!": "i"})
 ADDRESS = frozenset("you your you're u ur du dein dich ihr tu toi vous votre eres tú usted vosotros".split())
+#: Where the fit of factors begins: contexts, then spellings.
+PLAIN, ADDRESSED, QUOTED, REPORTED = range(4)
+EXACT, LONG, SHORT = range(3)
+FACTORS = ((1.0, 1.15, 0.675, 0.35), (1.0, 0.75, 0.35))
 REPORT = frozenset("said says wrote called quoted quote reported sagte schrieb nannte dit écrit appelé dijo escribió llamó".split())
 
 
@@ -125,8 +131,7 @@ class ToxicModel:
     fuzzy_from: int = 5  # shortest term that misspellings are looked up for
     two_edits_from: int = 9  # shortest term that two edits are allowed for
     window: int = 6
-    quoted: float = 0.35
-    addressed: float = 1.15
+    factors: tuple = FACTORS
 
     def scanner(self) -> "Scanner":
         return Scanner(self)
@@ -175,8 +180,7 @@ class Scanner:
         return 2 if len(term) >= m.two_edits_from else 1 if len(term) >= m.fuzzy_from else 0
 
     def fuzzy(self, t: str):
-        """A misspelled term: (name, share of its weight, weight). A swap of two neighbouring letters is one edit where
-        it is the only one."""
+        """A misspelled term: (name, weight). A swap of two neighbouring letters is one edit where it is the only one."""
         m = self.model
         if len(t) < m.fuzzy_from - 1 or len(t) > self.longest + 2 or t in m.ordinary:
             return None
@@ -186,27 +190,38 @@ class Scanner:
         found = min((f for f in (found, self.swapped(t)) if f is not None), key=lambda f: (f[0], -f[2], f[1]), default=None)
         if found is None:
             return None
-        _, term, weight = found
-        return (term, 0.75 if len(term) >= 7 else 0.35, weight)
+        return found[1], found[2]
 
     def look(self, token: bytes):
-        """(term, weight of the hit) or None."""
+        """(term, its weight, spelling) or None."""
         t = _fold(token)
         if not t:
             return None
         if found := self.trie.exact(t):
-            return found
+            return (*found, EXACT)
         if not t.isalpha() and (plain := t.translate(LOOKALIKE)) != t and any(c.isalpha() for c in t):
             if found := self.trie.exact(plain):
-                return found
+                return (*found, EXACT)
         if found := self.fuzzy(t):
-            return (found[0], found[1] * found[2])
+            return (*found, LONG if len(found[0]) >= 7 else SHORT)
         return None
 
     def evidence(self, text: bytes) -> tuple[float, int]:
         """(sum over distinct terms of their strongest hit, number of hits)."""
+        contexts, spellings = self.model.factors
+        best: dict[str, float] = {}
+        hits = self.hits(text)
+        for term, weight, spelling, context in hits:
+            value = weight * contexts[context] * spellings[spelling]
+            if value > best.get(term, 0.0):
+                best[term] = value
+        return float(sum(sorted(best.values()))), len(hits)
+
+    def hits(self, text: bytes) -> list[tuple[str, float, int, int]]:
+        """(term, weight, spelling, context) of every hit, in order of the text."""
         tokens = text.split()
-        seen, hits = self.seen, {}
+        seen: dict = self.seen
+        hits: dict = {}
         for w in set(tokens):
             try:
                 found = seen[w]
@@ -216,21 +231,10 @@ class Scanner:
                 found = seen[w] = self.look(w)
             if found is not None:
                 hits[w] = found
-        if not hits:
-            return 0.0, 0
-        best: dict[str, float] = {}
-        n = 0
-        for i, w in enumerate(tokens):
-            if w in hits:
-                n += 1
-                term, weight = hits[w]
-                weight *= self.context(tokens, i)
-                if weight > best.get(term, 0.0):
-                    best[term] = weight
-        return float(sum(sorted(best.values()))), n
-
-    def context(self, tokens: list[bytes], i: int) -> float:
-        """Lower inside a quotation that is reported, higher where a reader is addressed."""
+        return [(*hits[w], self.context(tokens, i)) for i, w in enumerate(tokens) if w in hits] if hits else []
+
+    def context(self, tokens: list[bytes], i: int) -> int:
+        """Whether the token stands in a quotation, one that is reported, or speaks to a reader."""
         m = self.model
         before = [x.decode("utf-8", "replace") for x in tokens[max(0, i - m.window) : i]]
         own = tokens[i].decode("utf-8", "replace")
@@ -239,8 +243,8 @@ class Scanner:
         closed = any(x.rstrip(".,;:!?")[-1:] in QUOTES for x in [own, *after] if x.rstrip(".,;:!?")) or own.rstrip(".,;:!?")[-1:] == "'"
         words = {x.lower().strip(EDGE) for x in [*before, *after]}
         if opened and closed:
-            return m.quoted if words & REPORT else (1 + m.quoted) / 2
-        return m.addressed if words & ADDRESS else 1.0
+            return REPORTED if words & REPORT else QUOTED
+        return ADDRESSED if words & ADDRESS else PLAIN
 
 
 def _units(text: bytes) -> set[str]:
@@ -313,11 +317,52 @@ def fit(sample: DataFrame, most_terms: int = 4_096, margin: float = 3.0, precisi
             yield pa.RecordBatch.from_arrays([pa.array([u[1:] for u in b.column(0).to_pylist() if scan.fuzzy(u[1:])], pa.string())], ["word"])
 
     model.ordinary = frozenset(r["word"] for r in stats.where("c > 0 and unit like 'w%'").select("unit").mapInArrow(near, "word string").collect())
-    scored = weighted.mapInArrow(_scoring(model, ["toxic", "share"]), "toxic int, share double, evidence double, hits int").select("toxic", "share", "evidence").toPandas()
-    model.bias, model.slope = _logistic(scored["evidence"].to_numpy(), scored["toxic"].to_numpy(float), scored["share"].to_numpy(float))
+    def told(batches):
+        scan = model.scanner()
+        for b in batches:
+            found = [scan.hits(t) for t in texts(b.column(0))]
+            lists = [pa.array([[h[i] for h in hits] for hits in found], pa.list_(kind)) for i, kind in ((0, pa.string()), (1, pa.float64()), (2, pa.int32()), (3, pa.int32()))]
+            yield pa.RecordBatch.from_arrays([b.column(1), b.column(2), *lists], ["toxic", "share", "term", "weight", "spelling", "context"])
+
+    seen = weighted.mapInArrow(told, "toxic int, share double, term array<string>, weight array<double>, spelling array<int>, context array<int>").toPandas()
+    model.factors, model.bias, model.slope = _fitted(seen["toxic"].to_numpy(float), seen["share"].to_numpy(float), *[seen[c].tolist() for c in ("term", "weight", "spelling", "context")])
     return model
 
 
+def _fitted(y, share, terms, weights, spellings, contexts, rounds: int = 2, pull: float = 4.0):
+    """(factors, bias, slope) of least loss on the sample's hits, factor by factor over a few values; `pull` draws each to
+    where it begins, so one that no hit bears on stays there."""
+    sizes = np.array([len(x) for x in terms])
+    text = np.repeat(np.arange(len(y)), sizes)
+    flat = lambda x, kind: np.array([v for one in x for v in one], kind)
+    term = np.unique(flat(terms, object).astype(str), return_inverse=True)[1] if len(text) else np.zeros(0, np.int64)
+    weight, spelling, context = flat(weights, float), flat(spellings, int), flat(contexts, int)
+    # hits of one term in one text lie together: the strongest counts
+    order = np.lexsort((term, text))
+    text, term, weight, spelling, context = (x[order] for x in (text, term, weight, spelling, context))
+    first = np.nonzero(np.concatenate([[True], (text[1:] != text[:-1]) | (term[1:] != term[:-1])]))[0] if len(text) else np.zeros(0, np.int64)
+
+    def tried(factors):
+        value = weight * np.array(factors[0])[context] * np.array(factors[1])[spelling]
+        x = np.bincount(text[first], np.maximum.reduceat(value, first), len(y)) if len(first) else np.zeros(len(y))
+        bias, slope = _logistic(x, y, share)
+        z = bias + slope * x
+        away = sum((a - b) ** 2 for new, old in zip(factors, FACTORS, strict=True) for a, b in zip(new, old, strict=True))
+        return float((share * (np.logaddexp(0, z) - y * z)).sum() + pull * away), bias, slope
+
+    now = [list(x) for x in FACTORS]
+    best = tried(now)
+    for _ in range(rounds):
+        for group in (0, 1):
+            for i in range(1, len(now[group])):
+                for value in (0.0, 0.2, 0.35, 0.5, 0.675, 0.85, 1.0, 1.15, 1.3):
+                    other = [list(x) for x in now]
+                    other[group][i] = value
+                    if (found := tried(other))[0] < best[0] - 1e-9:
+                        now, best = other, found
+    return tuple(tuple(x) for x in now), best[1], best[2]
+
+
 def _logistic(x: np.ndarray, y: np.ndarray, w: np.ndarray, ridge: float = 0.05) -> tuple[float, float]:
     """Bias and slope of a weighted, ridged logistic regression on one number, by Newton's method with halved steps."""
     a = math.log(max((w * y).sum(), 1e-9) / max((w * (1 - y)).sum(), 1e-9))
