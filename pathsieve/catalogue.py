@@ -248,15 +248,6 @@ for _l in prune.LAYOUTS:
     entry(f"multiply_{_l}", _prod)(lambda spark, d, l=_l: rounded(Setting(spark, d).rho(2, 2, l), "p"))
 
 
-def _ordinary(spark, d):
-    e = Setting(spark, d, 16)
-    vector = q.region_cells(e.queries, e.grid).where("query_id = 0").select(F.col("cell").alias("s0"), "p")
-    return rounded(diagonals.multiply_ordinary(chain.learn(e.train, 1), vector, 2, 1, e.grid.states), "p")
-
-
-entry("multiply_ordinary_k1", setting_sql(1, 1, 16).select("SELECT s0, round(p, 9) AS p FROM rho1_1 WHERE query_id = 0"))(_ordinary)
-
-
 def _ordinary_all(spark, d):
     e = Setting(spark, d)
     model = e.model(1)
@@ -267,7 +258,7 @@ def _ordinary_all(spark, d):
     return rounded(reduce(DataFrame.unionByName, each), "p")
 
 
-entry("multiply_ordinary_k1_batch", setting_sql(1, 1).select("SELECT query_id, s0, round(p, 9) AS p FROM rho1_1"))(_ordinary_all)
+entry("multiply_ordinary_k1", setting_sql(1, 1).select("SELECT query_id, s0, round(p, 9) AS p FROM rho1_1"))(_ordinary_all)
 
 # ---- pruning
 
@@ -365,7 +356,7 @@ _vh = setting_sql().add(*o.velocity())
 entry("baseline_velocity_one_shot", _vh.select("SELECT query_id, oid FROM cand_velocity"))(lambda spark, d: (lambda e: baseline.velocity_one_shot(e.test, e.queries, e.train, e.grid))(Setting(spark, d)))
 
 
-def _stepwise_sql(g: int = 16, n: int = 2) -> str:
+def _stepwise_sql(g: int = 32, n: int = AHEAD) -> str:
     sql = setting_sql(None, n, g, n).add(o.SPEEDS, ("hist", "SELECT cell, max(v2) AS v2 FROM speeds GROUP BY ALL"), ("r0", "SELECT query_id, cell FROM qv"))
     b = lambda t: [o.bound(f"{t}.cell % {g}", g), o.bound(f"{t}.cell % {g} + 1", g), o.bound(f"{t}.cell // {g}", g), o.bound(f"{t}.cell // {g} + 1", g)]
     h, r = b("h"), b("r")
@@ -374,8 +365,7 @@ def _stepwise_sql(g: int = 16, n: int = 2) -> str:
     return sql.select(f"SELECT query_id, oid FROM present SEMI JOIN r{n} USING (query_id, cell)")
 
 
-entry("baseline_velocity_stepwise", _stepwise_sql())(lambda spark, d: workloads.velocity_stepwise(spark, d))
-entry("baseline_velocity_stepwise_default", _stepwise_sql(32, 4))(lambda spark, d: workloads.velocity_stepwise(spark, d, 32, 4))
+entry("baseline_velocity_stepwise", _stepwise_sql())(lambda spark, d: (lambda e: baseline.velocity_stepwise(e.test, e.queries, e.train, e.grid, AHEAD))(Setting(spark, d)))
 entry("travel_time_grid", o.sampled().add(*o.travel_times(LAG)).select("SELECT cell_from, cell_to, round(mean_steps, 9) AS mean_steps, n FROM times"))(
     lambda spark, d: rounded(baseline.travel_times(workloads.split(workloads.samples(spark, d))[0], LAG), "mean_steps")
 )
@@ -730,6 +720,13 @@ def _stream_speeds(spark, d):
     return standing.updates(standing.speed_histogram(legs, GRID), "from_us bigint, cell bigint, v2 bigint").groupBy("from_us", "cell").agg(F.max("v2").alias("v2"))
 
 
+@entry("stream_paths_k3", o.sampled().select(o.grams(3)))
+def _stream_paths(spark, d):
+    from .streaming import standing
+
+    return standing.run_to_end(standing.paths(_samples_arrive(spark, workloads.samples(spark, d)), 3, 8, A6), "oid bigint, step bigint, s0 bigint, s1 bigint, s2 bigint")
+
+
 @entry("stream_learn", o.sampled().add(*o.model(2, "sm")).select("SELECT s0, s1, s2, cnt, round(p, 9) AS p FROM m2"))
 def _stream_learn(spark, d):
     from .lineage import shared_path

@@ -207,9 +207,3 @@ def batching(spark, sf_dir, sizes=(1, 10, 50), carrier="A", k=1, g=32, ahead=4)
         single = t if single is None else single
         rows.append((n, t, single * n))
     return spark.createDataFrame(rows, "queries int, together_s double, each_s double")
-
-
-def velocity_stepwise(spark, sf_dir, g=16, ahead=2) -> DataFrame:
-    grid = GridSpec(g)
-    train, test = split(samples(spark, sf_dir, "A", None, grid))
-    return baseline.velocity_stepwise(test, batch(test, "A", DELTA["A"], ahead), train, grid, ahead)

@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from ..functions.space import SIDE, GridSpec
 from ..lineage import shared_path
 from ..operators.chain import grams, merge, s
+from ..operators.store import check_order
 from ..sources.tables import micros
 
 EVENTS = "event_id bigint, ts timestamp, user_id bigint, event_type string, value double, props string"
@@ -126,6 +127,35 @@ def store(stream: DataFrame, delta_us: int, legs: bool = False) -> DataFrame:
     return ready.groupBy("user_id").applyInPandasWithState(advance, LEGS if legs else SAMPLES, "json string", "append", "EventTimeTimeout")
 
 
+def paths(stream: DataFrame, k: int, phases: int, delta_us: int, lateness: str = "12 hours") -> DataFrame:
+    """(oid, step, s0..s{k-1}): every path of k consecutive samples (oid, step, cell, ts), once, when its last missing one
+    has arrived. An object's state is its newest `phases` samples; it goes when the watermark is that many phases past
+    the last of them. So samples may come in any order within these phases; older ones complete no path."""
+    import pandas as pd
+
+    check_order(phases, k)
+
+    def advance(key, frames, state):
+        if state.hasTimedOut:
+            state.remove()
+            return
+        held = {int(t): int(c) for t, c in zip(*state.get, strict=True)} if state.exists else {}
+        new = {int(t): int(c) for f in frames for t, c in zip(f["step"], f["cell"], strict=True)}
+        new = {t: c for t, c in new.items() if t not in held}
+        held |= new
+        last = max(held)
+        ends = sorted({e for t in new for e in range(t, t + k)})
+        out = [(int(key[0]), e, *[held[i] for i in range(e - k + 1, e + 1)]) for e in ends if all(i in held for i in range(e - k + 1, e + 1))]
+        held = {t: c for t, c in held.items() if t > last - phases}
+        state.update((list(held), list(held.values())))
+        state.setTimeoutTimestamp(max((last + phases) * delta_us // 1000, state.getCurrentWatermarkMs() + 1))
+        if out:
+            yield pd.DataFrame(out, columns=["oid", "step", *s(k)])
+
+    ready = stream.withWatermark("ts", lateness).select("oid", "step", "cell", "ts")
+    return ready.groupBy("oid").applyInPandasWithState(advance, ", ".join(f"{c} bigint" for c in ("oid", "step", *s(k))), "steps array<bigint>, cells array<bigint>", "append", "EventTimeTimeout")
+
+
 def run_to_end(df: DataFrame, schema: str, mode: str = "append") -> DataFrame:
     """Runs a stream over all that has arrived and returns what it gave out."""
     spark = df.sparkSession

@@ -26,9 +26,9 @@ def test_every_oracle_belongs_to_a_query():
 #: One of each kind; the driver holds all of them against SQL on a larger size.
 SOME = [
     "carrier_orders", "carrier_lineitem", "resample_events_6h", "cells_back_hilbert", "logs_events", "store_pointers", "store_phase_on_disk", "transition_k2", "saved_model_k2", "with_stays_k2", "csr_rows_k1",
-    "tiles_sparse_k2", "projection_table_k2", "multiply_sparse_diagonals", "multiply_sparse_tiles", "state_tensor_mixed_k2", "state_sizes_k2", "mask_k3", "candidates_join", "candidates_descent", "candidates_backoff_k2",
+    "tiles_sparse_k2", "projection_table_k2", "multiply_sparse_diagonals", "multiply_sparse_tiles", "multiply_ordinary_k1", "state_tensor_mixed_k2", "state_sizes_k2", "mask_k3", "candidates_join", "candidates_descent", "candidates_backoff_k2",
     "metrics_by_eps_second_city", "horizons_second_city", "generation_space", "baseline_max_speed", "baseline_velocity_stepwise", "travel_time_grid", "verify_hidden_markov", "verify_pattern", "convergence_k2",
-    "owners_cube", "owners_sets", "subqueries_returning", "pruners_long", "points_in_windows", "stream_cell_counts", "stream_late_slice", "stream_trips", "stream_speeds", "stream_learn", "stream_standing", "stream_hits",
+    "owners_cube", "owners_sets", "subqueries_returning", "pruners_long", "points_in_windows", "stream_cell_counts", "stream_late_slice", "stream_trips", "stream_speeds", "stream_paths_k3", "stream_learn", "stream_standing", "stream_hits",
 ]
 
 
@@ -51,7 +51,6 @@ def test_entry(spark):
     assert out.count() == 8
 
 
-@pytest.mark.parametrize("name", ["multiply_ordinary_k1_batch", "baseline_velocity_stepwise_default"])
-def test_default_setting_against_sql(spark, db, name):
-    test_against_sql(spark, db, name)
-    assert catalogue.queries()[name](spark, SF).select("query_id").distinct().count() > 1
+def test_whole_batches_are_asked(spark):
+    for name in ("multiply_ordinary_k1", "baseline_velocity_stepwise"):
+        assert catalogue.queries()[name](spark, SF).select("query_id").distinct().count() > 1
