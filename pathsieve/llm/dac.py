@@ -159,8 +159,7 @@ def write(docs: DataFrame, folder: str, path: str, key: str = "doc_id", text: st
             return pa.RecordBatch.from_arrays([pa.array([shard]), pa.array([len(keys)]), pa.array([held])], ["shard", "documents", "ids"])
 
         for b in batches:
-            for k, t in zip(b.column(0).to_pylist(), texts(b.column(1)), strict=True):
-                one = encoder.encode(t)
+            for k, one in zip(b.column(0).to_pylist(), encoder.encode_many(texts(b.column(1))), strict=True):
                 keys.append(k)
                 ids.append(one)
                 held += len(one)

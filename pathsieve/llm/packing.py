@@ -96,8 +96,7 @@ def pack(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text", le
         encoder = Encoder.shared(path)
         for b in batches:
             cells, blobs = [], []
-            for t in texts(b.column(1)):
-                ids = encoder.encode(t)
+            for ids in encoder.encode_many(texts(b.column(1))):
                 cells.append(place(ids[:-1]))
                 blobs.append(ids.tobytes())
             curve = hilbert_key(np.array(cells).reshape(-1, DIMENSIONS), BITS)

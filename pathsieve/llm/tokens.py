@@ -12,8 +12,10 @@ import os
 import numpy as np
 
 _shared: dict[str, "Encoder"] = {}
+#: Words that are looked up together.
+TOGETHER = 100_000
 #: Closing marks, and the first character beyond those whose lower case every library agrees on.
-MARKS, PLAIN = b".,;:!?", "\u0130"
+MARKS, PLAIN = b".,;:!?#%*&", "\u0130"
 
 
 class Encoder:
@@ -22,13 +24,16 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        size = self.tokenizer.get_vocab_size(with_added_tokens=True)
-        self.kind = np.dtype("<u2" if size <= 65_536 else "<u4")
+        self.size = self.tokenizer.get_vocab_size(with_added_tokens=True)
+        self.kind = np.dtype("<u2" if self.size <= 65_536 else "<u4")
         self.end = np.array([end], self.kind).tobytes()
         self.known: dict[bytes, bytes] = {}
         # word beginnings must not matter, case neither: told by trying
         probe = [e.ids for e in self.tokenizer.encode_batch(["word", "Éword.,", "éword", ".,", "WORD!"], add_special_tokens=False)]
         self.folds = probe[1] == probe[2] + probe[3] and probe[4][:-1] == probe[0]
+        for tail in [*MARKS.decode(), ".%%%", ",***", "!?", "###", "&&&.", ":;"]:
+            one, two = (e.ids for e in self.tokenizer.encode_batch([f"éword{tail}", tail], add_special_tokens=False))
+            self.folds = self.folds and one == probe[2] + two
         special = [(i, t.content) for i, t in self.tokenizer.get_added_tokens_decoder().items() if t.special and t.content.startswith("<|")]
         self.mark_id, mark = special[0] if special else (None, None)
         self.mark = mark.encode() if mark else None
@@ -48,14 +53,25 @@ class Encoder:
         A chunk of plain Latin letters and closing marks is put together from its word in lower case and its marks,
         which this kind of tokenizer always parts; words come in several such forms.
         """
-        whole, made = set(), []
+        whole, made, known = set(), [], self.known
         for w in chunks:
+            if self.folds and w.isalpha():  # ASCII letters only
+                low = w.lower()
+                if low != w:
+                    made.append((w, low, b""))
+                    if low in known:
+                        continue
+                whole.add(low)
+                continue
             stem = w.rstrip(MARKS)
             if self.folds and stem and (letters := stem.decode("utf-8")).isalpha() and max(letters) < PLAIN:
                 low, tail = letters.lower().encode(), w[len(stem) :]
                 if low != w:
                     made.append((w, low, tail))
-                    whole.update(x for x in (low, tail) if x and x not in self.known)
+                    if low not in known:
+                        whole.add(low)
+                    if tail and tail not in known:
+                        whole.add(tail)
                     continue
             whole.add(w)
         new, odd = [], []
@@ -71,8 +87,7 @@ class Encoder:
             if len(begin) != len(part):
                 odd += part
                 continue
-            for w, a, b in zip(part, begin, stop, strict=True):
-                self.known[w] = data[a:b]
+            known.update(zip(part, [data[a:b] for a, b in zip(begin, stop, strict=True)], strict=True))
         for at in range(0, len(odd), 4096):
             part = odd[at : at + 4096]
             for w, e in zip(part, self.ids([x.decode("utf-8") for x in part]), strict=True):
@@ -86,22 +101,35 @@ class Encoder:
 
     def encode(self, text: bytes) -> np.ndarray:
         """Ids of a text and the end id."""
-        words = text.split()
+        return self.encode_many([text])[0]
+
+    def encode_many(self, texts: list[bytes]) -> list[np.ndarray]:
+        """Ids of each text and its end id. What is new in some hundred thousand words of them is learnt at once; a very
+        long text is cut into as many words, so that its chunks fit what is remembered."""
+        out: list[list[bytes]] = [[] for _ in texts]
+        group, size = [], 0
+        for i, t in enumerate(texts):
+            words = t.split()
+            for at in range(0, len(words), TOGETHER):
+                part = words[at : at + TOGETHER] if len(words) > TOGETHER else words
+                group.append((i, part))
+                size += len(part)
+                if size >= TOGETHER:
+                    self._put(group, out)
+                    group, size = [], 0
+        self._put(group, out)
+        return [np.frombuffer(b"".join(x) + self.end, self.kind) for x in out]
+
+    def _put(self, group: list[tuple[int, list[bytes]]], out: list[list[bytes]]) -> None:
         known = self.known
-        try:
-            return np.frombuffer(b"".join([known[w] for w in words]) + self.end, self.kind)
-        except KeyError:
-            # of a very long text a piece at a time, so that its chunks fit what is remembered
-            out = []
-            for at in range(0, len(words), 100_000):
-                part = words[at : at + 100_000]
-                if missing := {w for w in part if w not in known}:
-                    if len(known) + len(missing) > self.most:
-                        known.clear()
-                        missing = set(part)
-                    self.learn(missing)
-                out.append(b"".join([known[w] for w in part]))
-            return np.frombuffer(b"".join(out) + self.end, self.kind)
+        missing = set().union(*[words for _, words in group]).difference(known)
+        if missing:
+            if len(known) + len(missing) > self.most:
+                known.clear()
+                missing = set().union(*[words for _, words in group])
+            self.learn(missing)
+        for i, words in group:
+            out[i].append(b"".join(map(known.__getitem__, words)))
 
 
 def word_bpe() -> str:
