@@ -7,6 +7,7 @@ remembered is bounded. The vocabulary file's path is a parameter; it must be rea
 
 from __future__ import annotations
 
+import json
 import os
 
 import numpy as np
@@ -38,6 +39,12 @@ class Encoder:
         self.mark_id, mark = special[0] if special else (None, None)
         self.mark = mark.encode() if mark else None
         self.most = most
+        # whether an id ends a word, where the vocabulary marks that
+        suffix = (json.loads(self.tokenizer.to_str())["model"] or {}).get("end_of_word_suffix")
+        self.ends = None
+        if suffix:
+            self.ends = np.zeros(self.size, bool)
+            self.ends[[i for w, i in self.tokenizer.get_vocab(with_added_tokens=False).items() if w.endswith(suffix)]] = True
 
     @classmethod
     def shared(cls, path: str, end: int = 1) -> "Encoder":
@@ -48,53 +55,61 @@ class Encoder:
         return _shared[name]
 
     def learn(self, chunks: set[bytes]) -> None:
-        """Encodes chunks many at a time: a special token, which parts texts before all else, stands between them.
+        """Encodes chunks many at a time.
 
         A chunk of plain Latin letters and closing marks is put together from its word in lower case and its marks,
-        which this kind of tokenizer always parts; words come in several such forms.
+        which this kind of tokenizer always parts; words come in several such forms. Both are single words to the
+        tokenizer, so where its ids tell where words end, a space between them is enough. Between other chunks stands a
+        special token, which parts texts before all else.
         """
-        whole, made, known = set(), [], self.known
+        single, whole, made, known = set(), set(), [], self.known
         for w in chunks:
             if self.folds and w.isalpha():  # ASCII letters only
-                low = w.lower()
-                if low != w:
-                    made.append((w, low, b""))
-                    if low in known:
-                        continue
-                whole.add(low)
-                continue
-            stem = w.rstrip(MARKS)
-            if self.folds and stem and (letters := stem.decode("utf-8")).isalpha() and max(letters) < PLAIN:
+                low, tail = w.lower(), b""
+            elif self.folds and (stem := w.rstrip(MARKS)) and (letters := stem.decode("utf-8")).isalpha() and max(letters) < PLAIN:
                 low, tail = letters.lower().encode(), w[len(stem) :]
-                if low != w:
-                    made.append((w, low, tail))
-                    if low not in known:
-                        whole.add(low)
-                    if tail and tail not in known:
-                        whole.add(tail)
+            else:
+                whole.add(w)
+                continue
+            if low not in known:
+                single.add(low)
+            if tail and tail not in known:
+                single.add(tail)
+            if tail or low != w:
+                made.append((w, low, tail))
+        if self.ends is None:
+            whole |= single
+        else:
+            part = list(single)
+            for at in range(0, len(part), 4096):
+                some = part[at : at + 4096]
+                ids = np.array(self.ids([b" ".join(some).decode("utf-8")])[0], np.int64)
+                stop = np.flatnonzero(self.ends[ids]) + 1
+                if len(stop) != len(some):
+                    whole.update(some)
                     continue
-            whole.add(w)
+                self._cut(some, ids, np.concatenate([[0], stop[:-1]]), stop)
         new, odd = [], []
         for w in whole:
             (odd if self.mark is None or b"<|" in w else new).append(w)
         for at in range(0, len(new), 4096):
-            part = new[at : at + 4096]
-            ids = np.array(self.ids([b.decode("utf-8") for b in [self.mark.join(part)]])[0], np.int64)
+            some = new[at : at + 4096]
+            ids = np.array(self.ids([self.mark.join(some).decode("utf-8")])[0], np.int64)
             edge = np.flatnonzero(ids == self.mark_id)
-            data, size = ids.astype(self.kind).tobytes(), self.kind.itemsize
-            begin = [0, *((edge + 1) * size).tolist()]
-            stop = [*(edge * size).tolist(), len(data)]
-            if len(begin) != len(part):
-                odd += part
+            if len(edge) + 1 != len(some):
+                odd += some
                 continue
-            known.update(zip(part, [data[a:b] for a, b in zip(begin, stop, strict=True)], strict=True))
+            self._cut(some, ids, np.concatenate([[0], edge + 1]), np.append(edge, len(ids)))
         for at in range(0, len(odd), 4096):
-            part = odd[at : at + 4096]
-            for w, e in zip(part, self.ids([x.decode("utf-8") for x in part]), strict=True):
-                self.known[w] = np.array(e, self.kind).tobytes()
-
+            some = odd[at : at + 4096]
+            for w, e in zip(some, self.ids([x.decode("utf-8") for x in some]), strict=True):
+                known[w] = np.array(e, self.kind).tobytes()
         for w, low, tail in made:
-            self.known[w] = self.known[low] + (self.known[tail] if tail else b"")
+            known[w] = known[low] + known[tail] if tail else known[low]
+
+    def _cut(self, words: list[bytes], ids: np.ndarray, begin: np.ndarray, stop: np.ndarray) -> None:
+        data, size = ids.astype(self.kind).tobytes(), self.kind.itemsize
+        self.known.update(zip(words, [data[a:b] for a, b in zip((begin * size).tolist(), (stop * size).tolist(), strict=True)], strict=True))
 
     def ids(self, texts: list[str]) -> list[list[int]]:
         return [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
@@ -122,14 +137,19 @@ class Encoder:
 
     def _put(self, group: list[tuple[int, list[bytes]]], out: list[list[bytes]]) -> None:
         known = self.known
-        missing = set().union(*[words for _, words in group]).difference(known)
+        distinct = list(set().union(*[words for _, words in group]))
+        found = list(map(known.get, distinct))
+        missing = {w for w, x in zip(distinct, found, strict=True) if x is None}
         if missing:
             if len(known) + len(missing) > self.most:
                 known.clear()
-                missing = set().union(*[words for _, words in group])
+                missing = set(distinct)
             self.learn(missing)
+            found = list(map(known.__getitem__, distinct))
+        # a small table of the group's own words stays in the processor's caches
+        near = dict(zip(distinct, found, strict=True)).__getitem__
         for i, words in group:
-            out[i].append(b"".join(map(known.__getitem__, words)))
+            out[i].append(b"".join(map(near, words)))
 
 
 def word_bpe() -> str:
