@@ -53,15 +53,25 @@ def hilbert_key(cells: np.ndarray, bits: int) -> np.ndarray:
     return key
 
 
-def place(ids: np.ndarray, dimensions: int = DIMENSIONS, bits: int = BITS) -> np.ndarray:
-    """Cell of a document by the signs that the low bits of its ids' hashes give; the origin for no ids."""
-    if not len(ids):
-        return np.zeros(dimensions, np.int64)
-    kinds, counts = np.unique(ids, return_counts=True)
-    signs = 1.0 - 2.0 * (mix64(kinds)[:, None] >> np.arange(dimensions, dtype=np.uint64) & np.uint64(1)).astype(np.float64)
-    v = counts @ signs / np.sqrt((counts.astype(np.float64) ** 2).sum())
+def places(documents: list[np.ndarray], dimensions: int = DIMENSIONS, bits: int = BITS) -> np.ndarray:
+    """Cell of each document: the signs that the low bits of its ids' hashes give are summed and scaled by the length of
+    the ids' counts. Documents without ids lie at the origin."""
+    out = np.zeros((len(documents), dimensions), np.int64)
+    sizes = np.array([len(x) for x in documents], np.int64)
+    if not sizes.sum():
+        return out
+    # (document, id) as one number: one sort counts the ids of all of them
+    key = np.sort(np.repeat(np.arange(len(documents), dtype=np.uint64) << np.uint64(32), sizes) | np.concatenate(documents).astype(np.uint64))
+    first = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
+    counts = np.diff(first, append=len(key)).astype(np.float64)
+    key = key[first]
+    signs = 1.0 - 2.0 * (mix64(key & np.uint64(0xFFFFFFFF))[:, None] >> np.arange(dimensions, dtype=np.uint64) & np.uint64(1)).astype(np.float64)
+    some = np.flatnonzero(sizes)
+    starts = np.searchsorted(key >> np.uint64(32), some.astype(np.uint64))
+    v = np.add.reduceat(counts[:, None] * signs, starts) / np.sqrt(np.add.reduceat(counts * counts, starts))[:, None]
     # a logistic curve spreads what is about normal evenly over the cells
-    return np.clip((1 / (1 + np.exp(-1.702 * v)) * (1 << bits)).astype(np.int64), 0, (1 << bits) - 1)
+    out[some] = np.clip((1 / (1 + np.exp(-1.702 * v)) * (1 << bits)).astype(np.int64), 0, (1 << bits) - 1)
+    return out
 
 
 def _lay(stream, at: int, length: int):
@@ -95,11 +105,9 @@ def pack(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text", le
 
         encoder = Encoder.shared(path)
         for b in batches:
-            cells, blobs = [], []
-            for ids in encoder.encode_many(texts(b.column(1))):
-                cells.append(place(ids[:-1]))
-                blobs.append(ids.tobytes())
-            curve = hilbert_key(np.array(cells).reshape(-1, DIMENSIONS), BITS)
+            found = encoder.encode_many(texts(b.column(1)))
+            blobs = [ids.tobytes() for ids in found]
+            curve = hilbert_key(np.concatenate([places([ids[:-1] for ids in found[at : at + 512]]) for at in range(0, max(len(found), 1), 512)]), BITS)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(curve, pa.int64()), pa.array([encoder.kind.itemsize] * len(blobs), pa.int32()), pa.array(blobs, pa.binary())], ["k", "curve", "size", "ids"])
 
     encoded = materialise(docs.select(F.col(key).cast("long"), F.col(text)).mapInArrow(encode, "k bigint, curve bigint, size int, ids binary"), "packing-ids")

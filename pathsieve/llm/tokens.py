@@ -7,6 +7,7 @@ remembered is bounded. The vocabulary file's path is a parameter; it must be rea
 
 from __future__ import annotations
 
+import gc
 import json
 import os
 
@@ -14,7 +15,7 @@ import numpy as np
 
 _shared: dict[str, "Encoder"] = {}
 #: Words that are looked up together.
-TOGETHER = 100_000
+TOGETHER = 250_000
 #: Closing marks, and the first character beyond those whose lower case every library agrees on.
 MARKS, PLAIN = b".,;:!?#%*&", "\u0130"
 
@@ -63,20 +64,28 @@ class Encoder:
         special token, which parts texts before all else.
         """
         single, whole, made, known = set(), set(), [], self.known
+        one, folds, marks, plain = single.add, self.folds, MARKS, PLAIN
         for w in chunks:
-            if self.folds and w.isalpha():  # ASCII letters only
-                low, tail = w.lower(), b""
-            elif self.folds and (stem := w.rstrip(MARKS)) and (letters := stem.decode("utf-8")).isalpha() and max(letters) < PLAIN:
+            if folds and w.isalpha():  # ASCII letters only
+                low = w.lower()
+                if low == w:
+                    one(w)
+                    continue
+                tail = b""
+            elif folds and (stem := w.rstrip(marks)) and (letters := stem.decode("utf-8")).isalpha() and max(letters) < plain:
                 low, tail = letters.lower().encode(), w[len(stem) :]
+                if low == w:
+                    one(w)
+                    continue
             else:
                 whole.add(w)
                 continue
+            made.append((w, low, tail))
+        for _, low, tail in made:
             if low not in known:
-                single.add(low)
+                one(low)
             if tail and tail not in known:
-                single.add(tail)
-            if tail or low != w:
-                made.append((w, low, tail))
+                one(tail)
         if self.ends is None:
             whole |= single
         else:
@@ -123,33 +132,39 @@ class Encoder:
         long text is cut into as many words, so that its chunks fit what is remembered."""
         out: list[list[bytes]] = [[] for _ in texts]
         group, size = [], 0
-        for i, t in enumerate(texts):
-            words = t.split()
-            for at in range(0, len(words), TOGETHER):
-                part = words[at : at + TOGETHER] if len(words) > TOGETHER else words
-                group.append((i, part))
-                size += len(part)
-                if size >= TOGETHER:
-                    self._put(group, out)
-                    group, size = [], 0
-        self._put(group, out)
-        return [np.frombuffer(b"".join(x) + self.end, self.kind) for x in out]
+        # nothing here refers to itself, so looking for cycles among millions of words would be in vain
+        collecting = gc.isenabled()
+        gc.disable()
+        try:
+            for i, t in enumerate(texts):
+                words = t.split()
+                for at in range(0, len(words), TOGETHER):
+                    part = words[at : at + TOGETHER] if len(words) > TOGETHER else words
+                    group.append((i, part))
+                    size += len(part)
+                    if size >= TOGETHER:
+                        self._put(group, out)
+                        group, size = [], 0
+            self._put(group, out)
+            return [np.frombuffer(b"".join(x) + self.end, self.kind) for x in out]
+        finally:
+            if collecting:
+                gc.enable()
 
     def _put(self, group: list[tuple[int, list[bytes]]], out: list[list[bytes]]) -> None:
         known = self.known
         distinct = list(set().union(*[words for _, words in group]))
-        found = list(map(known.get, distinct))
-        missing = {w for w, x in zip(distinct, found, strict=True) if x is None}
+        # a small table of the group's own words stays in the processor's caches
+        near = dict(zip(distinct, map(known.get, distinct), strict=True))
+        missing = {w for w, x in near.items() if x is None}
         if missing:
             if len(known) + len(missing) > self.most:
                 known.clear()
                 missing = set(distinct)
             self.learn(missing)
-            found = list(map(known.__getitem__, distinct))
-        # a small table of the group's own words stays in the processor's caches
-        near = dict(zip(distinct, found, strict=True)).__getitem__
+            near.update(zip(missing, map(known.__getitem__, missing), strict=True))
         for i, words in group:
-            out[i].append(b"".join(map(near, words)))
+            out[i].append(b"".join(map(near.__getitem__, words)))
 
 
 def word_bpe() -> str:

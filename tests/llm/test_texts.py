@@ -326,4 +326,7 @@ def test_hilbert():
     k = packing.hilbert_key(pts, 3)
     order = pts[np.argsort(k)]
     assert sorted(k) == list(range(512)) and (np.abs(np.diff(order, axis=0)).sum(axis=1) == 1).all()
-    assert math.isclose(float(packing.place(np.zeros(0, np.uint64)).sum()), 0)
+    assert packing.places([]).shape == (0, 3) and not packing.places([np.zeros(0, "<u2")] * 2).any()
+    some = [np.array([5, 5, 9, 1], "<u2"), np.zeros(0, "<u2"), np.array([9], "<u2"), np.array([1, 5, 9, 5], "<u2")]
+    at = packing.places(some)
+    assert (at[0] == at[3]).all() and not at[1].any() and all((packing.places([x])[0] == y).all() for x, y in zip(some, at, strict=True))
