@@ -33,13 +33,15 @@ class Codes:
     def of(cls, ids: np.ndarray, width: int = 8) -> "Codes":
         if not 1 <= width <= 8:
             raise ValueError("chunks of one to eight bits")
-        rest, levels = ids.astype(np.uint64), []
+        # ids keep their own width, two bytes for most vocabularies
+        rest, levels = (ids if ids.dtype.itemsize > 1 else ids.astype(np.uint16)), []
+        kind = rest.dtype.type
         while True:
-            chunk = (rest & np.uint64((1 << width) - 1)).astype(np.uint8)
-            rest = rest >> np.uint64(width)
+            chunk = (rest & kind((1 << width) - 1)).astype(np.uint8)
+            rest = rest >> kind(width)
             goes_on = rest > 0
             bits = np.packbits(goes_on, bitorder="little")
-            per = np.add.reduceat(goes_on, np.arange(0, len(goes_on), STRETCH)) if len(goes_on) else np.zeros(0, np.int64)
+            per = np.bitwise_count(np.pad(bits, (0, -len(bits) % (STRETCH // 8))).reshape(-1, STRETCH // 8)).sum(axis=1, dtype=np.int64)
             ranks = np.concatenate([[0], np.cumsum(per)]).astype("<u4")
             levels.append((chunk, bits, ranks))
             rest = rest[goes_on]
