@@ -15,13 +15,13 @@ import numpy as np
 
 _shared: dict[str, "Encoder"] = {}
 #: Words that are looked up together.
-TOGETHER = 250_000
+TOGETHER = 200_000
 #: Closing marks, and the first character beyond those whose lower case every library agrees on.
 MARKS, PLAIN = b".,;:!?#%*&", "\u0130"
 
 
 class Encoder:
-    def __init__(self, path: str, end: int = 1, most: int = 1_200_000):
+    def __init__(self, path: str, end: int = 1, most: int = 1_000_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
