@@ -133,7 +133,7 @@ def signatures(some: list[bytes], ids: Ids, k: int = BANDS * ROWS, n: int = 5) -
 
 def band_keys(sigs: np.ndarray, bands: int = BANDS) -> np.ndarray:
     """One key for each signature (row) and band."""
-    parts = sigs.reshape(len(sigs), bands, -1)
+    parts = sigs.reshape(len(sigs), bands, sigs.shape[1] // bands)  # not -1: there may be no signature
     h = np.tile(np.arange(bands, dtype=np.uint64), (len(sigs), 1))
     for j in range(parts.shape[2]):
         h = mix64(h ^ mix64(parts[:, :, j]))

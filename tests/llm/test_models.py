@@ -1,6 +1,7 @@
 """Learnt models against brute force: Katz of several orders and its stored tables, toxicity's scores and factors."""
 
 import collections
+import functools
 import math
 import random
 import zlib
@@ -114,6 +115,7 @@ def test_toxicity_scores_against_brute_force(spark):
         if not beginning:
             whole[t] = w
 
+    @functools.cache
     def look(t):
         fits = [(w, term + "*" * b) for term, w, b in terms if (t.startswith(term) if b else t == term)]
         if fits:

@@ -192,6 +192,9 @@ def test_signatures_do_not_depend_on_the_batch():
     rng = random.Random(1)
     some = [" ".join(rng.choice("abcdefgh") for _ in range(rng.choice([0, 1, 3, 4, 5, 6, 40, 900]))).encode() for _ in range(60)]
     all_, has = minhash_dedup.signatures(some, Ids())
+    for none in ([], [b""], [b"", b" \n"]):  # batches without a word
+        sigs, words = minhash_dedup.signatures(none, Ids())
+        assert sigs.shape == (len(none), 120) and not words.any() and minhash_dedup.band_keys(sigs[words]).shape == (0, 24)
     for t, sig, words in zip(some, all_, has, strict=True):
         one, there = minhash_dedup.signatures([t], Ids())
         assert (one[0] == sig).all() and bool(there[0]) == bool(words) == bool(t.split())
