@@ -36,8 +36,8 @@ from .common import Ids, components, fresh, materialise, mix64, partitions, smal
 BANDS = 24
 ROWS = 5
 BLOCK = 512
-#: Words of the texts that are signed together.
-TOGETHER = 60_000
+#: Words of the texts that are signed together, and texts: each throws some 800 darts or more, however short it is.
+TOGETHER, MOST_TEXTS = 60_000, 256
 
 
 def shingles(word_ids: np.ndarray, n: int = 5) -> np.ndarray:
@@ -124,7 +124,7 @@ def signatures(some: list[bytes], ids: Ids, k: int = BANDS * ROWS, n: int = 5) -
         held.append(ids.of(t.lower().split()))
         has[i] = len(held[-1]) > 0
         size += len(held[-1])
-        if size >= TOGETHER or i == len(some) - 1:
+        if size >= TOGETHER or len(held) >= MOST_TEXTS or i == len(some) - 1:
             owner, element, weight = weighted_sets(held, n)
             out.append(darts(owner, element, weight, len(held), k) if len(owner) else np.zeros((len(held), k), np.uint64))
             held, size = [], 0
