@@ -86,7 +86,13 @@ def resample(records: DataFrame, delta_us: int, max_gap_us: int | None = None) -
         stop = F.when(F.col("us1") - F.col("us") > max_gap_us, F.when(F.pmod("us", d) == 0, up("us"))).otherwise(stop)
     spans = led.withColumns({"a": up("us"), "b": stop}).where("b >= a")
     steps = spans.withColumn("step", F.explode(F.sequence("a", "b")))
-    between = lambda v: F.expr(f"coalesce(({v} * (us1 - step * {delta_us}) + {v}1 * (step * {delta_us} - us)) div (us1 - us), {v})")
+
+    def between(v: str) -> Column:
+        weighted = lambda kind: f"cast({v} as {kind}) * cast(us1 - step * {delta_us} as {kind}) + cast({v}1 as {kind}) * cast(step * {delta_us} - us as {kind})"
+        # a place times a gap of years leaves 64 bits (50 km: 2,135 days); both weights together are one gap
+        fits = f"greatest(abs(cast({v} as double)), abs(cast({v}1 as double))) * cast(us1 - us as double) < 9e18"
+        return F.expr(f"coalesce(case when {fits} then ({weighted('bigint')}) div (us1 - us) else ({weighted('decimal(19, 0)')}) div cast(us1 - us as decimal(19, 0)) end, {v})")
+
     return steps.select("oid", "step", between("x").alias("x"), between("y").alias("y"))
 
 
