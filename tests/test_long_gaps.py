@@ -39,7 +39,10 @@ def wide(sql: str) -> str:
     return out
 
 
-NAMES = ["resample_orders_60d"]
+NAMES = [
+    "resample_orders_60d",
+    "compare_second_city",
+]
 
 
 @pytest.mark.parametrize("name", NAMES)
