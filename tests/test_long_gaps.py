@@ -42,6 +42,7 @@ def wide(sql: str) -> str:
 NAMES = [
     "resample_orders_60d",
     "compare_second_city",
+    "metrics_by_grid_16_second_city",
 ]
 
 
