@@ -43,6 +43,7 @@ NAMES = [
     "resample_orders_60d",
     "compare_second_city",
     "metrics_by_grid_16_second_city",
+    "metrics_by_interval_120d",
 ]
 
 
