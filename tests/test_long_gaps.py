@@ -44,6 +44,7 @@ NAMES = [
     "compare_second_city",
     "metrics_by_grid_16_second_city",
     "metrics_by_interval_120d",
+    "metrics_by_interval_30d",
 ]
 
 
