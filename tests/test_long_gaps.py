@@ -45,6 +45,7 @@ NAMES = [
     "metrics_by_grid_16_second_city",
     "metrics_by_interval_120d",
     "metrics_by_interval_30d",
+    "metrics_by_interval_90d",
 ]
 
 
