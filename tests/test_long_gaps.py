@@ -46,6 +46,7 @@ NAMES = [
     "metrics_by_interval_120d",
     "metrics_by_interval_30d",
     "metrics_by_interval_90d",
+    "windows_second_city",
 ]
 
 
