@@ -47,6 +47,7 @@ NAMES = [
     "metrics_by_interval_30d",
     "metrics_by_interval_90d",
     "windows_second_city",
+    "metrics_by_grid_64_second_city",
 ]
 
 
