@@ -48,6 +48,7 @@ NAMES = [
     "metrics_by_interval_90d",
     "windows_second_city",
     "metrics_by_grid_64_second_city",
+    "metrics_by_eps_second_city",
 ]
 
 
