@@ -49,6 +49,7 @@ NAMES = [
     "windows_second_city",
     "metrics_by_grid_64_second_city",
     "metrics_by_eps_second_city",
+    "occupancy_second_city",
 ]
 
 
