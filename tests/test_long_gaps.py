@@ -50,6 +50,7 @@ NAMES = [
     "metrics_by_grid_64_second_city",
     "metrics_by_eps_second_city",
     "occupancy_second_city",
+    "horizons_second_city",
 ]
 
 
