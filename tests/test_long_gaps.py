@@ -51,6 +51,7 @@ NAMES = [
     "metrics_by_eps_second_city",
     "occupancy_second_city",
     "horizons_second_city",
+    "metrics_by_order_second_city",
 ]
 
 
