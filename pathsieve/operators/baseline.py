@@ -72,7 +72,8 @@ def travel_times(learnt: DataFrame, max_lag: int) -> DataFrame:
     max_lag steps later, averaged over all arrivals.
 
     Arrivals meet departures (the last sample of a stay) of the same object in the same or the preceding stretch of
-    max_lag steps: what is shuffled is as large as the samples, whatever the lag.
+    max_lag steps: what is shuffled is as large as the samples, whatever the lag. A departure knows the object's next one
+    from that cell, so which one is the last before an arrival is told pair by pair, and no table of all pairs is held.
     """
     w = Window.partitionBy("oid").orderBy("step")
     before = F.lag("step").over(w) == F.col("step") - 1
@@ -83,10 +84,11 @@ def travel_times(learnt: DataFrame, max_lag: int) -> DataFrame:
     stretch = F.expr(f"step div {max_lag}")
     came = ends.where("arrives").select("oid", F.col("step").alias("j"), F.col("cell").alias("cell_to"), stretch.alias("_b"))
     # a stay that began before the arrival and outlasts the window's begin counts by its last sample
-    left = ends.where("departs").select("oid", "step", F.col("cell").alias("cell_from"), F.explode(F.array(stretch, stretch + 1)).alias("_b"))
-    pairs = came.join(left, ["oid", "_b"]).where(f"step < j and step >= j - {max_lag} and cell_from <> cell_to")
-    last = pairs.groupBy("oid", "_b", "j", "cell_to", "cell_from").agg((F.col("j") - F.max("step")).alias("steps"))
-    return last.groupBy("cell_from", "cell_to").agg(F.avg("steps").alias("mean_steps"), F.count("*").alias("n"))
+    again = F.lead("step").over(Window.partitionBy("oid", "cell").orderBy("step"))
+    gone = ends.where("departs").withColumn("again", again)  # before the explosion, which doubles rows
+    left = gone.select("oid", "step", F.col("cell").alias("cell_from"), "again", F.explode(F.array(stretch, stretch + 1)).alias("_b"))
+    last = came.join(left, ["oid", "_b"]).where(f"step < j and (again is null or again >= j) and step >= j - {max_lag} and cell_from <> cell_to")
+    return last.groupBy("cell_from", "cell_to").agg(F.avg(F.col("j") - F.col("step")).alias("mean_steps"), F.count("*").alias("n"))
 
 
 def close_over(times: DataFrame, rounds: int) -> DataFrame:
