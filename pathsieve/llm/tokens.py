@@ -14,8 +14,9 @@ import os
 import numpy as np
 
 _shared: dict[str, "Encoder"] = {}
-#: Words that are looked up together.
-TOGETHER = 200_000
+#: Words that are looked up together, and bytes of texts that are parted together.
+TOGETHER = 500_000
+BYTES = 3_000_000
 #: Closing marks, and the first character beyond those whose lower case every library agrees on.
 MARKS, PLAIN = b".,;:!?#%*&", "\u0130"
 
@@ -128,43 +129,66 @@ class Encoder:
         return self.encode_many([text])[0]
 
     def encode_many(self, texts: list[bytes]) -> list[np.ndarray]:
-        """Ids of each text and its end id. What is new in some hundred thousand words of them is learnt at once; a very
-        long text is cut into as many words, so that its chunks fit what is remembered."""
-        out: list[list[bytes]] = [[] for _ in texts]
+        """Ids of each text and its end id. Texts are parted and their words numbered by Arrow; only the distinct ones of
+        half a million words are looked up, and what is new among them is learnt at once. A very long text is cut
+        into as many words, so that its chunks fit what is remembered."""
+        out: list[np.ndarray] = []
         group, size = [], 0
         # nothing here refers to itself, so looking for cycles among millions of words would be in vain
         collecting = gc.isenabled()
         gc.disable()
         try:
-            for i, t in enumerate(texts):
-                words = t.split()
-                for at in range(0, len(words), TOGETHER):
-                    part = words[at : at + TOGETHER] if len(words) > TOGETHER else words
-                    group.append((i, part))
-                    size += len(part)
-                    if size >= TOGETHER:
-                        self._put(group, out)
-                        group, size = [], 0
-            self._put(group, out)
-            return [np.frombuffer(b"".join(x) + self.end, self.kind) for x in out]
+            for t in texts:
+                group.append(t)
+                size += len(t)
+                if size >= BYTES:
+                    out += self._texts(group)
+                    group, size = [], 0
+            return out + self._texts(group)
         finally:
             if collecting:
                 gc.enable()
 
-    def _put(self, group: list[tuple[int, list[bytes]]], out: list[list[bytes]]) -> None:
+    def _texts(self, group: list[bytes]) -> list[np.ndarray]:
+        import pyarrow as pa
+        import pyarrow.compute as pc
+
+        if not group:
+            return []
+        starts = np.concatenate([[0], np.cumsum([len(t) for t in group])])
+        joined = pa.LargeStringArray.from_buffers(len(group), pa.py_buffer(starts), pa.py_buffer(b"".join(group)))
+        parts = pc.ascii_split_whitespace(joined)
+        offsets, words = parts.offsets.to_numpy(), parts.values.view(pa.large_binary())
+        # white space at a text's ends leaves an empty word there
+        real = pc.greater(pc.binary_length(words), 0)
+        edge = np.concatenate([[0], np.cumsum(real.to_numpy(zero_copy_only=False))])[offsets]
+        words = words.filter(real)
+        pieces, counts = [], []
+        for at in range(0, len(words), TOGETHER):
+            one = words.slice(at, TOGETHER).dictionary_encode()
+            found, codes = self._known(one.dictionary.to_numpy(zero_copy_only=False).tolist()), one.indices.to_numpy()
+            sizes = np.fromiter(map(len, found), np.int64, len(found)) // self.kind.itemsize
+            n = sizes[codes]
+            skip = (np.cumsum(sizes) - sizes)[codes] - (np.cumsum(n) - n)
+            pieces.append(np.frombuffer(b"".join(found), self.kind)[np.arange(n.sum()) + np.repeat(skip, n)])
+            counts.append(n)
+        ids = np.concatenate(pieces) if pieces else np.zeros(0, self.kind)
+        stop = np.concatenate([[0], np.cumsum(np.concatenate(counts))] if counts else [[0]])[edge]
+        end = np.frombuffer(self.end, self.kind)
+        return [np.concatenate([ids[a:b], end]) for a, b in zip(stop[:-1].tolist(), stop[1:].tolist(), strict=True)]
+
+    def _known(self, distinct: list[bytes]) -> list[bytes]:
+        """Ids of distinct words; those not remembered are learnt."""
         known = self.known
-        distinct = list(set().union(*[words for _, words in group]))
-        # a small table of the group's own words stays in the processor's caches
-        near = dict(zip(distinct, map(known.get, distinct), strict=True))
-        missing = {w for w, x in near.items() if x is None}
-        if missing:
-            if len(known) + len(missing) > self.most:
+        found = list(map(known.get, distinct))
+        new = [i for i, x in enumerate(found) if x is None]
+        if new:
+            if len(known) + len(new) > self.most:
                 known.clear()
-                missing = set(distinct)
-            self.learn(missing)
-            near.update(zip(missing, map(known.__getitem__, missing), strict=True))
-        for i, words in group:
-            out[i].append(b"".join(map(near.__getitem__, words)))
+            self.learn({distinct[i] for i in new})
+            for i in new:
+                found[i] = known[distinct[i]]
+        return found
 
 
 def word_bpe() -> str:
