@@ -9,6 +9,8 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 _own: dict[str, str] = {}
+#: Bytes of a row group of what is cut. A writer holds one in memory, a reader its columns, in every task at a time.
+ROW_GROUP = 8 << 20
 
 
 def shared_path(spark: SparkSession, label: str) -> str:
@@ -30,5 +32,5 @@ def cut(df: DataFrame, label: str = "cut", partition_by: list[str] | None = None
     """Write df and read it again: short plans for loops, and nothing to recompute when an executor is lost."""
     path = shared_path(df.sparkSession, label)
     writer = df.write.partitionBy(*partition_by) if partition_by else df.write
-    writer.parquet(path)
+    writer.option("parquet.block.size", ROW_GROUP).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)

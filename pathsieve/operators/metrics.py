@@ -11,8 +11,26 @@ def score(candidates: DataFrame, truth: DataFrame, objects: DataFrame, queries:
     mark = lambda df, c: df.select("query_id", "oid", *[F.lit(1 if k == c else 0).alias(k) for k in ("o", "c", "t")])
     each = mark(objects, "o").unionByName(mark(candidates, "c")).unionByName(mark(truth, "t")).groupBy("query_id", "oid").agg(*[F.max(k).alias(k) for k in ("o", "c", "t")])
     sums = each.groupBy("query_id").agg(F.sum("o").alias("objects"), F.sum("c").alias("candidates"), F.sum("t").alias("truth"), F.sum(F.col("c") * F.col("t")).alias("hits"))
-    out = queries.select("query_id").join(sums, "query_id", "left").na.fill(0, ["objects", "candidates", "truth", "hits"])
-    return out.select(
+    return _rates(queries.select("query_id").join(sums, "query_id", "left"))
+
+
+def totals(truth: DataFrame, objects: DataFrame, queries: DataFrame) -> DataFrame:
+    """(query_id, objects, truth): how many there are of each, for score_distinct. Counted where they lie."""
+    each = objects.select("query_id", F.lit(0).alias("t")).unionByName(truth.select("query_id", F.lit(1).alias("t")))
+    sums = each.groupBy("query_id").agg(F.count_if(F.col("t") == 0).alias("objects"), F.count_if(F.col("t") == 1).alias("truth"))
+    return queries.select("query_id").join(sums, "query_id", "left")
+
+
+def score_distinct(candidates: DataFrame, truth: DataFrame, counts: DataFrame) -> DataFrame:
+    """The same where no (query, object) repeats in candidates, in truth or in what totals counted, which pruners keep so
+    if samples have one place an object and step. Only candidates and truth are shuffled, never the population."""
+    right = truth.select("query_id", "oid", F.lit(1).alias("_t"))
+    sums = candidates.select("query_id", "oid").join(right, ["query_id", "oid"], "left").groupBy("query_id").agg(F.count("*").alias("candidates"), F.count("_t").alias("hits"))
+    return _rates(counts.join(sums, "query_id", "left"))
+
+
+def _rates(counted: DataFrame) -> DataFrame:
+    return counted.na.fill(0, ["objects", "candidates", "truth", "hits"]).select(
         "query_id", "objects", "candidates", "truth", "hits", F.expr("try_divide(candidates, objects)").alias("selectivity"),
         F.expr("try_divide(hits, candidates)").alias("precision"), F.expr("try_divide(hits, truth)").alias("recall"),
     )

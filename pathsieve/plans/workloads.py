@@ -114,8 +114,9 @@ def compare(spark, sf_dir, carrier="A", horizons=(2, 4, 10), windows=(6_250,), k
     told = cut(sweep(test, carrier, settings, n_queries, spread), "queries")
     queries = told.drop("window_m")
     engine = Engine(test, train, grid, k, eps, max_lag=max(12, *horizons))
-    truth, objects = cut(q.truth(test, queries), "truth"), cut(q.population(test, queries), "objects")
-    out = [_report(metrics.score(engine.candidates(queries, p), truth, objects, queries), pruner=p) for p in pruners]
+    truth = cut(q.truth(test, queries), "truth")
+    counts = cut(metrics.totals(truth, q.population(test, queries), queries), "totals")
+    out = [_report(metrics.score_distinct(engine.candidates(queries, p), truth, counts), pruner=p) for p in pruners]
     of = told.select("query_id", (F.col("step_target") - F.col("step_now")).cast("int").alias("n"), "window_m")
     return reduce(DataFrame.unionByName, out).join(of, "query_id").select("pruner", "n", "window_m", *[c for c in out[0].columns if c != "pruner"])
 
