@@ -86,13 +86,15 @@ def pruning(spark, sf_dir, carrier="A", ks=(2,), grids=(32,), deltas=None, epss=
             sm = cut(samples(spark, sf_dir, carrier, delta, grid), "samples")
             train, test = split(sm)
             queries = cut(batch(test, carrier, delta, steps, n_queries, window_m), "queries")
-            truth, objects = q.truth(test, queries), q.population(test, queries)
+            truth = cut(q.truth(test, queries), "truth")
+            counts = cut(metrics.totals(truth, q.population(test, queries), queries), "totals")
             for k in ks:
-                rho = cut(prune.backward(learn(train, k), k, q.region_cells(queries, grid), steps), "state")
+                model = cut(learn(train, k), "model")  # each product reads it
+                rho = cut(prune.backward(model, k, q.region_cells(queries, grid), steps), "state")
                 base = prune.at_present(test, queries, k).join(rho, ["query_id", *[f"s{i}" for i in range(k)]])
                 for eps in epss:
                     found = base.where(F.col("p") > eps).select("query_id", "oid")
-                    out.append(_report(metrics.score(found, truth, objects, queries), k=k, grid=g, delta_us=delta, eps=float(eps)))
+                    out.append(_report(metrics.score_distinct(found, truth, counts), k=k, grid=g, delta_us=delta, eps=float(eps)))
     return reduce(DataFrame.unionByName, out)
 
 
