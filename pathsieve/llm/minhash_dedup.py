@@ -31,7 +31,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Ids, components, fresh, materialise, mix64, partitions, small_batches, texts, unit
+from .common import Ids, components, fresh, materialise, mix64, partitions, small_batches, texts, tidy, unit
 
 BANDS = 24
 ROWS = 5
@@ -196,7 +196,7 @@ def _verified(pairs: DataFrame, docs: DataFrame, reps: DataFrame, similarity: fl
             ok = [jaccard(of(x), of(y)) >= similarity for x, y in zip(texts(b.column(2)), texts(b.column(3)), strict=True)]
             yield b.select(["a", "b"]).filter(pa.array(ok, pa.bool_()))
 
-    return materialise(both.select("a", "b", "ta", "tb").mapInArrow(check, "a bigint, b bigint"), f"{label}-links")
+    return materialise(both.select("a", "b", "ta", "tb").mapInArrow(tidy(check), "a bigint, b bigint"), f"{label}-links")
 
 
 def _joined(parts: DataFrame | None, links: DataFrame) -> DataFrame:
@@ -233,7 +233,7 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", si
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.ListArray.from_arrays(pa.array(starts), pa.array(flat)), pa.array(short, pa.binary())], ["id", "print", "bands", "sig"])
 
     # texts are signed where they lie; from here on only signatures are shuffled, and the texts of likely pairs
-    signed = materialise(printed.mapInArrow(sign, "id bigint, print binary, bands array<bigint>, sig binary"), "signatures")
+    signed = materialise(printed.mapInArrow(tidy(sign), "id bigint, print binary, bands array<bigint>, sig binary"), "signatures")
     # copies of one text are counted where they lie before they are shuffled
     classes = materialise(signed.groupBy("print").agg(F.min("id").alias("rep")), "text-classes")
     reps = signed.join(classes.withColumnRenamed("rep", "id"), ["id", "print"], "left_semi").dropDuplicates(["id", "print"])
@@ -312,7 +312,7 @@ def _across(torn: DataFrame, docs: DataFrame, reps: DataFrame, similarity: float
             yield from t.filter(pa.array(some)).to_batches()
 
     kinds = "g bigint, side int, t int, rep bigint, part bigint, sig binary"
-    likely = materialise(dealt(work.join(reps.select("rep", "sig"), "rep").select("g", "side", "t", "rep", "part", "sig")).mapInArrow(mark, kinds), "likely-members")
+    likely = materialise(dealt(work.join(reps.select("rep", "sig"), "rep").select("g", "side", "t", "rep", "part", "sig")).mapInArrow(tidy(mark), kinds), "likely-members")
 
     def connect(batches):
         ids = Ids()
@@ -345,7 +345,7 @@ def _across(torn: DataFrame, docs: DataFrame, reps: DataFrame, similarity: float
             yield pa.RecordBatch.from_arrays([pa.array([int(x[y]) for x in out], pa.int64()) for y in (0, 1)], ["a", "b"])
 
     held = _texts(likely.select("rep"), docs, reps, "torn")
-    return materialise(dealt(likely.join(held, "rep")).mapInArrow(connect, "a bigint, b bigint").distinct(), "torn-links")
+    return materialise(dealt(likely.join(held, "rep")).mapInArrow(tidy(connect), "a bigint, b bigint").distinct(), "torn-links")
 
 
 def _runs(a: np.ndarray):

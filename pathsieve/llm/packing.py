@@ -18,7 +18,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, mix64, partitions, small_batches, texts
+from .common import materialise, mix64, partitions, small_batches, texts, tidy
 
 LENGTH = 2048
 DIMENSIONS = 3
@@ -110,12 +110,15 @@ def pack(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text", le
             curve = hilbert_key(np.concatenate([places([ids[:-1] for ids in found[at : at + 512]]) for at in range(0, max(len(found), 1), 512)]), BITS)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(curve, pa.int64()), pa.array([encoder.kind.itemsize] * len(blobs), pa.int32()), pa.array(blobs, pa.binary())], ["k", "curve", "size", "ids"])
 
-    encoded = materialise(docs.select(F.col(key).cast("long"), F.col(text)).mapInArrow(encode, "k bigint, curve bigint, size int, ids binary"), "packing-ids")
+    encoded = materialise(docs.select(F.col(key).cast("long"), F.col(text)).mapInArrow(tidy(encode), "k bigint, curve bigint, size int, ids binary"), "packing-ids")
     ordered = encoded.repartitionByRange(n, "curve", "k").sortWithinPartitions("curve", "k", "ids")
 
     def first(batches):
         from pyspark import TaskContext
 
+        from .tokens import Encoder
+
+        Encoder.forget()
         part = TaskContext.get().partitionId()
 
         def stream():
@@ -151,7 +154,7 @@ def pack(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text", le
         if open_:
             yield rows(open_, True)
 
-    laid = materialise(ordered.mapInArrow(first, f"part bigint, tail boolean, {OUT}, ids binary"), "packing-pieces")
+    laid = materialise(ordered.mapInArrow(tidy(first), f"part bigint, tail boolean, {OUT}, ids binary"), "packing-pieces")
     # two numbers for each task
     facts = laid.groupBy("part").agg(F.coalesce(F.max(F.when(~F.col("tail"), F.col("sequence"))) + 1, F.lit(0)).alias("full"), F.coalesce(F.sum(F.when(F.col("tail"), F.col("length"))), F.lit(0)).alias("open")).orderBy("part").collect()
     base, ends, sequences, rest = {}, {}, 0, 0

@@ -13,6 +13,8 @@ import os
 
 import numpy as np
 
+from .common import give_back
+
 _shared: dict[str, "Encoder"] = {}
 #: Words that are looked up together, and bytes of texts that are parted together.
 TOGETHER = 500_000
@@ -56,6 +58,13 @@ class Encoder:
             _shared[name] = cls(path, end)
         return _shared[name]
 
+    @staticmethod
+    def forget() -> None:
+        """Lets go of the worker's encoders; tasks that come after the last text has been encoded call it."""
+        if _shared:
+            _shared.clear()
+            give_back()
+
     def learn(self, chunks: set[bytes]) -> None:
         """Encodes chunks many at a time.
 

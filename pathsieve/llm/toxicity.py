@@ -22,7 +22,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, remainder, texts
+from .common import materialise, remainder, texts, tidy
 
 #: Marks stripped from tokens, quotation marks, digit and symbol look-alikes, cue words around a hit.
 EDGE = ".,;:!?\"'()[]{}<>|*_~`«»“”„‘’…-"
@@ -403,7 +403,7 @@ def _scoring(model: ToxicModel, keep: list[str]):
 def score(docs: DataFrame, model: ToxicModel, key: str = "doc_id") -> DataFrame:
     """(key, score, hits) of every text."""
     kind = docs.schema[key].dataType.simpleString()
-    raw = docs.select(F.col(key).alias("_x_key"), F.col("text")).mapInArrow(_scoring(model, ["_x_key"]), f"_x_key {kind}, evidence double, hits int")
+    raw = docs.select(F.col(key).alias("_x_key"), F.col("text")).mapInArrow(tidy(_scoring(model, ["_x_key"])), f"_x_key {kind}, evidence double, hits int")
     return raw.select(F.col("_x_key").alias(key), (F.lit(1.0) / (F.lit(1.0) + F.exp(-(F.lit(model.bias) + F.lit(model.slope) * F.col("evidence"))))).alias("score"), "hits")
 
 
@@ -420,4 +420,4 @@ def keep_clean(docs: DataFrame, model: ToxicModel, reject_at: float = 0.7) -> Da
             ok = [1 / (1 + math.exp(-max(-40.0, min(40.0, model.bias + model.slope * scan.evidence(t)[0])))) < reject_at for t in texts(b.column(at))]
             yield b.filter(pa.array(ok, pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tidy(run), docs.schema)
